@@ -93,6 +93,10 @@ def payload_of(doc_id: int | None, ids: bytes, width: int) -> bytes:
     return HEAD.pack(doc_id is not None, doc_id or 0, width) + ids
 
 
+def index_entry(offset: int, length: int, doc_id: int | None) -> bytes:
+    return INDEX.pack(offset, length, doc_id is not None, doc_id or 0)
+
+
 def opened(payload: bytes) -> tuple[int | None, np.ndarray]:
     """Document id and token ids (unsigned 32-bit) of a payload."""
     flag, doc_id, width = HEAD.unpack_from(payload)
@@ -151,7 +155,7 @@ def write_records(docs: DataFrame, tokenizer: str, folder: str, end_id: int = 0,
                 for doc_id, raw in zip(doc_ids[lo : lo + 500], enc.encode(texts[lo : lo + 500]), strict=True):
                     payload = payload_of(doc_id, raw + end, enc.width)
                     data.write(framed(payload))
-                    index.write(INDEX.pack(at, len(payload), doc_id is not None, doc_id or 0))
+                    index.write(index_entry(at, len(payload), doc_id))
                     at, records, ids = at + 16 + len(payload), records + 1, ids + (len(raw) + len(end)) // enc.width
         if data is not None:
             data.close()
