@@ -13,6 +13,8 @@ from __future__ import annotations
 
 import hashlib
 import json
+import sys
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -22,13 +24,24 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .. import scratch
 from . import pretokens
 
 FAR = np.int64(1 << 40)
+#: Verified pairs of tokens that a worker remembers.
+PAIRS_KNOWN = 1_000_000
 #: The pre-tokenizer pattern of the tokenizer files, with Unicode's white space spelled out.
 PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+")
 
 
+def packed(ids: list[int]) -> bytes:
+    """Little-endian unsigned 32-bit integers."""
+    out = array("I", ids)
+    if sys.byteorder == "big":
+        out.byteswap()
+    return out.tobytes()
+
+
 def byte_letters() -> dict[str, int]:
     """The printable letter that stands for each byte in the vocabulary, as letter -> byte."""
     shown = [*range(ord("!"), ord("~") + 1), *range(ord("¡"), ord("¬") + 1), *range(ord("®"), ord("ÿ") + 1)]
@@ -70,7 +83,10 @@ class Codec:
         self.size = size
         # A token that merging never yields from its own bytes can't be proposed.
         self.whole = {self.bytes_of[i]: i for i in vocab.values() if len(self.bytes_of[i]) == 1 or self.rank[i] >= 0 and self.merged(self.bytes_of[i]) == [i]}
-        self.longest = max(map(len, self.whole))
+        # The longest token for each two bytes it may begin with.
+        self.longest: dict[bytes, int] = {}
+        for t in self.whole:
+            self.longest[t[:2]] = max(self.longest.get(t[:2], 1), len(t))
         self.known = np.empty(0, np.int64)
         self.known_good = np.empty(0, bool)
         self.split_added = regex.compile("(" + "|".join(map(regex.escape, self.added)) + ")") if self.added else None
@@ -159,22 +175,21 @@ class Codec:
         fresh = codes[~old]
         good[~old] = found = self.compatible(fresh // self.size, fresh % self.size)
         if len(fresh):
-            if len(self.known) > 3_000_000:
+            if len(self.known) > PAIRS_KNOWN:
                 self.known, self.known_good = np.empty(0, np.int64), np.empty(0, bool)
-            joined = np.concatenate([self.known, fresh])
-            order = np.argsort(joined, kind="stable")
-            self.known, self.known_good = joined[order], np.concatenate([self.known_good, found])[order]
+            place = np.searchsorted(self.known, fresh)
+            self.known, self.known_good = np.insert(self.known, place, fresh), np.insert(self.known_good, place, found)
         return good[back]
 
     def speculate(self, piece: bytes) -> list[int]:
         """Greedy longest match."""
-        out, at, n, whole, longest = [], 0, len(piece), self.whole, self.longest
+        out, at, n, whole, longest = [], 0, len(piece), self.whole.get, self.longest.get
         while at < n:
-            end = min(n, at + longest)
-            while (i := whole.get(piece[at:end])) is None:
+            end = at + longest(piece[at : at + 2], 1)
+            while (i := whole(piece[at:end])) is None:
                 end -= 1
             out.append(i)
-            at = end
+            at = min(end, n)
         return out
 
     def encode_pieces(self, pieces: list[bytes]) -> list[list[int]]:
@@ -198,7 +213,7 @@ class Codec:
         cut = [PIECES.findall(s) for s in stretches]
         parts = list({p for x in cut for p in x})
         ids = dict(zip(parts, self.encode_pieces([p.encode() for p in parts]), strict=True))
-        return [np.array([i for p in x for i in ids[p]], "<u4").tobytes() for x in cut]
+        return [packed(ids[x[0]] if len(x) == 1 else [i for p in x for i in ids[p]]) for x in cut]
 
     def exact(self, text: str) -> bytes:
         """A text with added tokens or unusual white space: cut by the pattern as a whole."""
@@ -223,7 +238,7 @@ def codec(path: str) -> Codec:
     return Codec(path)
 
 
-def _groups(texts: list[str], chars: int = 4_000_000) -> Iterator[list[str]]:
+def _groups(texts: list[str], chars: int = 1_500_000) -> Iterator[list[str]]:
     """Runs of texts of about so many characters, so that no batch needs more memory than its longest text."""
     part, held = [], 0
     for t in texts:
@@ -261,6 +276,7 @@ def encode_documents(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", te
             out = pd.DataFrame({"doc_id": pdf["doc_id"], "n_tokens": np.array(n, np.int64), "ids_sha256": sha, "decoded_sha256": back, "same": np.array(same, bool)})
             yield out.assign(ids=kept) if keep_ids else out
 
+    scratch.lean_batches(docs.sparkSession)
     kind = docs.schema[id_col].dataType.simpleString()
     schema = f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string, same boolean" + ", ids binary" * keep_ids
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInPandas(rows, schema)

@@ -40,7 +40,7 @@ WORDS, THRESHOLD = 5, 0.8
 TREES, LONGEST, RECALL, SEED = 20, 8, 0.99999, 7
 #: Shingles of one block of a node; each member counts MEMBER more, which bounds the members too.
 BLOCK, MEMBER = 400_000, 200
-REMEMBERED = 500_000
+REMEMBERED = 120_000
 
 
 def prefix_length(trees: int = TREES, longest: int = LONGEST, threshold: float = THRESHOLD, recall: float = RECALL) -> int:
@@ -175,6 +175,7 @@ def _summed(i: np.ndarray, j: np.ndarray, keys: list[str], copies: np.ndarray) -
 
 def near_duplicates(docs: DataFrame, words: int = WORDS, threshold: float = THRESHOLD, trees: int = TREES, recall: float = RECALL, seed: int = SEED, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     spark = docs.sparkSession
+    scratch.lean_batches(spark)
     make = Shingler(words, trees, prefix_length(trees, LONGEST, threshold, recall), seed)
     signed, _ = scratch.written(signatures(docs, make, id_col, text_col), "signatures")
     texts, _ = scratch.written(signed.groupBy("key").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("copies"), F.max("n").alias("n"), F.first("nodes").alias("nodes")), "texts")

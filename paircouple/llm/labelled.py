@@ -9,6 +9,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .. import scratch
+
 FOLDS = 5
 
 
@@ -22,6 +24,7 @@ def sample(docs: DataFrame, labels: DataFrame, label: str, rows: int, id_col: st
     digest = F.md5(F.col(id_col).cast("string"))
     known = labels.filter(F.col(label).isNotNull() & F.col(id_col).isNotNull() & ~held_out(id_col)).groupBy(id_col).agg(F.max(label).cast("int").alias("y"))
     chosen = known.orderBy(digest, id_col).limit(rows).withColumn("turn", F.pmod(F.xxhash64(id_col), F.lit(2)).cast("int"))
+    scratch.lean_batches(docs.sparkSession)
     own = docs.select(F.col(id_col), F.col(text_col).cast("string").alias("text"))
     return own.join(F.broadcast(chosen), id_col).select(F.col(id_col).alias("id"), "text", "y", "turn")
 
@@ -48,6 +51,7 @@ def scored(docs: DataFrame, features: Callable[[str], list[float]], predict: Cal
             score = predict(x) if len(x) else np.empty(0)
             yield pdf.drop(columns="__text").assign(**{f"{front}score": score, f"{front}predicted": (score >= at).astype(np.int32)})
 
+    scratch.lean_batches(docs.sparkSession)
     own = docs.drop("__score", "__predicted", "__text") if keep else docs.select(F.col(id_col).alias("doc_id"), held_out(id_col).alias("held_out"), F.col(text_col))
     own = own.withColumn("__text", F.col(text_col).cast("string"))
     own = own if keep else own.select("doc_id", "held_out", "__text")

@@ -37,7 +37,13 @@ def line_table(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     """doc, n (from 0), h (128-bit digest of the line), w (its words); a row for each line."""
     text = F.col(text_col).cast("string")
     lines = docs.filter(text.isNotNull()).select(_key(id_col, text_col).alias("doc"), F.posexplode(F.split(text, "\n")).alias("n", "line"))
-    return lines.select("doc", "n", F.unhex(F.md5("line")).alias("h"), F.regexp_count("line", F.lit(r"\S+")).alias("w")).dropDuplicates(["doc", "n"])
+    return lines.select("doc", "n", F.unhex(F.md5("line")).alias("h"), word_count(F.col("line")).alias("w"))
+
+
+def word_count(line: Column) -> Column:
+    """Words of a line: what its spaces part, without those at its ends."""
+    inner = F.trim(line)
+    return F.when(inner == "", 0).otherwise(F.length(inner) - F.length(F.replace(inner, F.lit(" "), F.lit(""))) + 1)
 
 
 def _ranked(keys: DataFrame, by: list[str]) -> DataFrame:
@@ -50,7 +56,8 @@ def repeated_islands(lines: DataFrame, min_words: int) -> DataFrame:
     keys = _ranked(lines.groupBy("h").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("h"), ["h"])
     in_doc = Window.partitionBy("doc").orderBy("n")
     isle = Window.partitionBy("doc", "isle")
-    kept = lines.join(keys, "h").withColumn("isle", F.col("n") - F.row_number().over(in_doc))
+    # Keys are distinct, so a line that is everywhere is still one row of the table that is hashed.
+    kept = lines.join(keys.hint("shuffle_hash"), "h").select("doc", "n", "rank", "w").repartition("doc").dropDuplicates(["doc", "n"]).withColumn("isle", F.col("n") - F.row_number().over(in_doc))
     return kept.withColumn("words", F.sum("w").over(isle)).filter(F.col("words") >= min_words).select("doc", "n", "rank", "w", "isle")
 
 
@@ -120,5 +127,5 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc_
     runs, _ = scratch.written(repeated_runs(found).withColumnsRenamed({"doc": KEY, "runs": "dedup_runs"}), "line-runs")
     lines = F.split(F.col(text_col).cast("string"), "\n")
     kept = F.array_join(F.filter(lines, lambda _, n: ~F.exists("dedup_runs", lambda r: (r["start"] <= n) & (n < r["end"]))), "\n")
-    joined = docs.drop("dedup_runs", "dedup_lines").withColumn(KEY, _key(id_col, text_col)).join(runs, KEY, "left").drop(KEY)
+    joined = docs.drop("dedup_runs", "dedup_lines").withColumn(KEY, _key(id_col, text_col)).join(runs.hint("shuffle_hash"), KEY, "left").drop(KEY)
     return joined.withColumn("dedup_lines", F.when(F.col(text_col).isNull(), 0).otherwise(F.size(lines))).withColumn(text_col, F.when(F.col("dedup_runs").isNull(), F.col(text_col)).otherwise(kept))

@@ -7,84 +7,83 @@ stands between two other characters. A text whose white space is all of that kin
 
 from __future__ import annotations
 
-from collections.abc import Callable
+import gc
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
-#: Entries one Python worker remembers before it starts afresh; bounds its memory, not the result.
-REMEMBERED = 700_000
+#: Entries of one generation that a Python worker remembers. When it is full it becomes the old one, which
+#: is asked before a piece is made anew, and the one before it is forgotten; this bounds memory, not the result.
+REMEMBERED = 300_000
+#: Begins the key of a word that has no space before it. Not printable, so no plain text has it.
+BARE = "\x00"
+
+
+def plain(text: str) -> bool:
+    """True only if every white-space character is a lone space or line feed between two others."""
+    if not text or text[0] in " \n" or text[-1] in " \n" or "  " in text or "\n\n" in text or " \n" in text or "\n " in text:
+        return False
+    return text.replace("\n", "").isprintable()  # a space is the only printable white space
+
+
+def keys(text: str) -> list[str]:
+    """Keys of the pieces of a ``plain`` text: words after a space, BARE and word, line feeds."""
+    return text.replace("\n", f" \n {BARE}").split(" ")
+
+
+def piece(key: str) -> str:
+    return key[1:] if key[0] == BARE else key if key == "\n" else " " + key
+
+
+@contextmanager
+def uncollected() -> Iterator[None]:
+    """Without the cycle collector: millions of small lists are made here, and no cycles."""
+    on = gc.isenabled()
+    gc.disable()
+    try:
+        yield
+    finally:
+        if on:
+            gc.enable()
 
 
 class Remembered(dict):
-    """piece -> value, filled by ``make`` on first sight. ``spaced`` pieces are looked up without their space."""
+    """key -> value, made by ``make`` from the piece on first sight."""
 
-    def __init__(self, make: Callable[[str], object], spaced: bool) -> None:
+    def __init__(self, make: Callable[[str], object]) -> None:
         super().__init__()
-        self.make, self.front = make, " " if spaced else ""
+        self.make = make
+        self.old: dict = {}
 
-    def __missing__(self, piece: str) -> object:
+    def __missing__(self, key: str) -> object:
         if len(self) >= REMEMBERED:
+            self.old = dict(self)
             self.clear()
-        value = self.make(self.front + piece)
-        if len(piece) <= 64:
-            self[piece] = value
+        value = self.old.get(key)
+        if value is None:
+            value = self.make(piece(key))
+        if len(key) <= 64:
+            self[key] = value
         return value
 
 
-def plain(text: str) -> bool:
-    """True only if every white-space character is a lone space or line feed between two others."""
-    if not text or text[0] in " \n" or text[-1] in " \n" or "  " in text or "\n\n" in text or " \n" in text or "\n " in text:
-        return False
-    return text.replace("\n", "").isprintable()  # a space is the only printable white space
-
-
 class Memo:
-    """Encoded stretches of plain texts. New ones of a batch are encoded together by ``learn``."""
+    """Encoded pieces of plain texts. New ones of a batch are encoded together by ``learn``."""
 
     def __init__(self, learn: Callable[[list[str]], list[bytes]], added: list[str]) -> None:
         self.learn, self.added = learn, added
-        self.first: dict[str, bytes] = {}
-        self.spaced: dict[str, bytes] = {}
+        self.now: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
 
     def encode(self, texts: list[str], exact: Callable[[str], bytes]) -> list[bytes]:
         """Each text's ids as bytes; ``exact`` encodes those that can't be cut safely."""
-        if len(self.first) + len(self.spaced) > REMEMBERED:
-            self.first.clear()
-            self.spaced.clear()
-        out: list[list[bytes]] = []
-        holes: list[tuple[list, int, dict, str]] = []
-        for text in texts:
-            if not plain(text) or any(s in text for s in self.added):
-                out.append([exact(text)] if text else [])
-                continue
-            values: list = []
-            for n, line in enumerate(text.split("\n")):
-                if n:
-                    values.append(self.first.get("\n"))
-                    if values[-1] is None:
-                        holes.append((values, len(values) - 1, self.first, "\n"))
-                words = line.split(" ")
-                at = len(values)
-                values.append(self.first.get(words[0]))
-                if len(words) > 1:
-                    values.extend(map(self.spaced.get, words[1:]))
-                if None in values[at:]:
-                    holes.extend((values, at + k, self.spaced if k else self.first, w) for k, w in enumerate(words) if values[at + k] is None)
-            out.append(values)
-        if holes:
-            fresh = list(dict.fromkeys((" " + w if d is self.spaced else w) for _, _, d, w in holes))
-            found = dict(zip(fresh, self.learn(fresh), strict=True))
-            for values, k, d, w in holes:
-                values[k] = d[w] = found[" " + w if d is self.spaced else w]
-        return [b"".join(v) for v in out]
-
-
-def looked_up(text: str, first: Remembered, spaced: Remembered, line_feed: object) -> list:
-    """The values of the pieces of a ``plain`` text, in order."""
-    out: list = []
-    for n, line in enumerate(text.split("\n")):
-        words = line.split(" ")
-        if n:
-            out.append(line_feed)
-        out.append(first[words[0]])
-        if len(words) > 1:
-            out.extend(map(spaced.__getitem__, words[1:]))
-    return out
+        with uncollected():
+            if len(self.now) > REMEMBERED:
+                self.now, self.old = {}, self.now
+            cut = [keys(BARE + t) if plain(t) and not any(s in t for s in self.added) else None for t in texts]
+            fresh = set().union(*[x for x in cut if x is not None]) - self.now.keys()
+            known = fresh & self.old.keys()
+            self.now.update(zip(known, map(self.old.__getitem__, known), strict=True))
+            new = list(fresh - known)
+            self.now.update(zip(new, self.learn([piece(k) for k in new]), strict=True))
+            get = self.now.__getitem__
+            return [b"".join(map(get, x)) if x is not None else exact(t) if t else b"" for t, x in zip(texts, cut, strict=True)]

@@ -82,7 +82,8 @@ _OP1 = f"""
 WITH l AS (
   SELECT doc_id, unnest(generate_series(1, len(a))) AS n, unnest(a) AS line FROM (SELECT doc_id, string_split(text, chr(10)) AS a FROM documents)
 ), c AS (
-  SELECT *, len(regexp_extract_all(line, '\\S+')) AS w, sum(len(regexp_extract_all(line, '\\S+'))) OVER (PARTITION BY doc_id ORDER BY n) AS upto FROM l
+  SELECT *, sum(w) OVER (PARTITION BY doc_id ORDER BY n) AS upto
+  FROM (SELECT *, CASE WHEN trim(line) = '' THEN 0 ELSE length(trim(line)) - length(replace(trim(line), ' ', '')) + 1 END AS w FROM l)
 ), s AS (
   SELECT a.doc_id, a.n AS lo, min(b.n) AS hi FROM c a JOIN c b ON a.doc_id = b.doc_id AND b.n >= a.n AND b.upto >= a.upto - a.w + {line_dedup.MIN_WORDS} GROUP BY ALL
   UNION

@@ -18,8 +18,10 @@ from __future__ import annotations
 
 import os
 import struct
+import sys
 import uuid
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -117,7 +119,10 @@ class LibraryEncoder:
         self.memo = pretokens.Memo(self.learn, [t.content for t in self.tokenizer.get_added_tokens_decoder().values()])
 
     def packed(self, ids: list[int]) -> bytes:
-        return np.array(ids, f"<u{self.width}").tobytes()
+        packed = array("H" if self.width == 2 else "I", ids)
+        if sys.byteorder == "big":
+            packed.byteswap()
+        return packed.tobytes()
 
     def learn(self, stretches: list[str]) -> list[bytes]:
         return [self.packed(e.ids) for e in self.tokenizer.encode_batch_fast(stretches, add_special_tokens=False)]
@@ -162,6 +167,7 @@ def write_records(docs: DataFrame, tokenizer: str, folder: str, end_id: int = 0,
             index.close()
             yield pd.DataFrame({"part": [part], "data": [f"{name}.records"], "index": [f"{name}.index"], "records": [records], "ids": [ids]})
 
+    scratch.lean_batches(docs.sparkSession)
     ordered = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
     return scratch.written(ordered.mapInPandas(write, MANIFEST), "record-files")[0]
 

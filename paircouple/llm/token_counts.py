@@ -24,6 +24,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .. import scratch
 from . import pretokens
 
 MARK = "▁"
@@ -44,7 +45,7 @@ class Counter:
         self.byte_pieces = byte_pieces
         if any(MARK in p.lstrip(MARK) for p in pieces):
             raise ValueError("a piece has a word mark after another character: words can't be counted alone")
-        self.first, self.spaced = pretokens.Remembered(self.count_run, False), pretokens.Remembered(lambda w: self.count_run(MARK + w[1:]), True)
+        self.known = pretokens.Remembered(lambda p: self.count_run(p.replace(" ", MARK)))
 
     def count_run(self, run: str) -> int:
         n = len(run)
@@ -72,17 +73,7 @@ class Counter:
             return 0
         if MARK in text or not pretokens.plain(text):
             return sum(map(self.count_run, RUNS.findall(MARK + text.replace(" ", MARK))))
-        head, _, rest = text.partition(" ")
-        line, feed, tail = head.partition("\n")
-        total = self.spaced[line]
-        if feed:
-            total += self.first["\n"] + sum(pretokens.looked_up(tail + (" " + rest) * bool(rest), self.first, self.spaced, self.first["\n"]))
-        elif rest:
-            lines = rest.split("\n", 1)
-            total += sum(map(self.spaced.__getitem__, lines[0].split(" ")))
-            if len(lines) > 1:
-                total += self.first["\n"] + sum(pretokens.looked_up(lines[1], self.first, self.spaced, self.first["\n"]))
-        return total
+        return sum(map(self.known.__getitem__, pretokens.keys(text)))
 
 
 @lru_cache(maxsize=2)
@@ -101,7 +92,10 @@ def count_tokens(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_
     def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         c = counter(vocabulary)
         for pdf in batches:
-            yield pd.DataFrame({"doc_id": pdf["doc_id"], "n_tokens": np.fromiter((c.count(t or "") for t in pdf["text"].tolist()), np.int64, len(pdf))})
+            with pretokens.uncollected():
+                n = np.fromiter((c.count(t or "") for t in pdf["text"].tolist()), np.int64, len(pdf))
+            yield pd.DataFrame({"doc_id": pdf["doc_id"], "n_tokens": n})
 
+    scratch.lean_batches(docs.sparkSession)
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInPandas(rows, f"doc_id {kind}, n_tokens long")

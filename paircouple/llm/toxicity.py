@@ -36,6 +36,7 @@ EDGES = re.compile(r"^\W+|\W+$")
 HIDDEN = re.compile(r"[^\W\d_]+[\d$@*#!]+[^\W\d_]+")
 SWAPPED = str.maketrans("013457$@!", "oieastsai")
 NEAR, STEMS = 3, (4, 5)
+UNKNOWN = (0.0, False)
 
 
 def words_of(text: str) -> list[str]:
@@ -82,8 +83,8 @@ class Features:
         if got is None:
             w = self.whole.get(word, 0.0)
             stem = 0.0 if w else max((self.stems.get(word[:n], 0.0) for n in STEMS if len(word) > n), default=0.0)
-            got = (w or stem, not w and stem > 0)
-            if len(self.known) > 400_000:
+            got = (w or stem, not w) if w or stem else UNKNOWN
+            if len(self.known) > 100_000:
                 self.known.clear()
             self.known[word] = got
         return got
