@@ -41,3 +41,11 @@ def dropped(spark: SparkSession, *paths: str) -> None:
     for path in paths:
         where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
         where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def lean_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Hand whole texts to Python at most so many at a time (a setting of the session that may change while it runs)."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(name, "10000"))
+    if now <= 0 or now > rows:
+        spark.conf.set(name, str(rows))
