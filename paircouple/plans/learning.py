@@ -330,6 +330,7 @@ def language_gold(s: SparkSession, d: str, min_count: int = 20, per_kind: int =
 
 
 def _swept(s, d, sources, base, name, alphas=(0.0, 0.02, 0.1)) -> DataFrame:
+    base = dataclasses.replace(base, passes=3, rounds_per_pass=4, batch=32)
     gold, _ = scratch.written(language_gold(s, d), "gold")
     v, _ = scratch.written(vocab(s, d, base.min_count), "sweep-vocabulary")
     mined = {k: scratch.written(p, "sweep-pairs")[0] for k, p in sources.items()}
