@@ -35,6 +35,8 @@ from . import pretokens
 
 MASK = 0xA282EAD8  # fixed value: added after rotating a checksum right by 15 bits
 HEAD, INDEX = struct.Struct("<BqB"), struct.Struct("<QQQq")
+#: Pieces in one call of the library.
+TOGETHER = 400
 MANIFEST = "part int, data string, index string, records long, ids long"
 
 
@@ -116,6 +118,8 @@ class LibraryEncoder:
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
         self.width = 2 if self.tokenizer.get_vocab_size() <= 1 << 16 else 4
+        # Letters of a token of byte-level BPE stand for its bytes.
+        self.bytes_of = np.array([len(self.tokenizer.id_to_token(i) or "") for i in range(self.tokenizer.get_vocab_size())])
         self.memo = pretokens.Memo(self.learn, [t.content for t in self.tokenizer.get_added_tokens_decoder().values()])
 
     def packed(self, ids: list[int]) -> bytes:
@@ -124,8 +128,25 @@ class LibraryEncoder:
             packed.byteswap()
         return packed.tobytes()
 
-    def learn(self, stretches: list[str]) -> list[bytes]:
-        return [self.packed(e.ids) for e in self.tokenizer.encode_batch_fast(stretches, add_special_tokens=False)]
+    def learn(self, pieces: list[str]) -> list[bytes]:
+        """Ids of each piece. Pieces that begin with a space are encoded many at a time, as the text they
+        make together, which the pre-tokenizer cuts before each of them; the bytes of the tokens tell whose they are."""
+        spaced = [k for k, p in enumerate(pieces) if p[0] == " "]
+        out: list[bytes] = [b""] * len(pieces)
+        groups = [spaced[lo : lo + TOGETHER] for lo in range(0, len(spaced), TOGETHER)]
+        for group, e in zip(groups, self.tokenizer.encode_batch_fast(["".join([pieces[k] for k in g]) for g in groups], add_special_tokens=False), strict=True):
+            ids = e.ids
+            ends = np.cumsum(self.bytes_of[ids])
+            cut = np.searchsorted(ends, np.cumsum([len(pieces[k].encode()) for k in group])) + 1
+            if cut[-1] != len(ids):
+                raise ValueError("the tokens do not cover their text")
+            raw, lo = self.packed(ids), 0
+            for k, hi in zip(group, (cut * self.width).tolist(), strict=True):
+                out[k], lo = raw[lo:hi], hi
+        alone = [k for k, p in enumerate(pieces) if p[0] != " "]
+        for k, e in zip(alone, self.tokenizer.encode_batch_fast([pieces[k] for k in alone], add_special_tokens=False), strict=True):
+            out[k] = self.packed(e.ids)
+        return out
 
     def encode(self, texts: list[str]) -> list[bytes]:
         return self.memo.encode(texts, lambda t: self.packed(self.tokenizer.encode(t, add_special_tokens=False).ids))
