@@ -1 +1,129 @@
+"""Queries: the relational operators around the methods, and the streams against their batches."""
 
+from __future__ import annotations
+
+from pyspark.sql import Window
+from pyspark.sql import functions as F
+
+from ..functions import numbers
+from ..sources.tables import table
+from ..streaming import streams
+from .mining import docs, vocab
+from .registry import SENTENCES, query, sql_vocab, sql_words
+
+_V = f"WITH {sql_vocab(5)}"
+
+
+def tokens(s, d):
+    from ..operators import corpus
+
+    return corpus.tokens(docs(s, d))
+
+
+@query("Q_semi", f"{_V} SELECT doc_id, count(*) AS n FROM tok SEMI JOIN voc USING (word) GROUP BY doc_id")
+def _(s, d):
+    return tokens(s, d).join(vocab(s, d), "word", "left_semi").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("Q_anti", f"{_V} SELECT doc_id, count(*) AS n FROM tok ANTI JOIN voc USING (word) GROUP BY doc_id")
+def _(s, d):
+    return tokens(s, d).join(vocab(s, d), "word", "left_anti").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("Q_merge_join", f"{_V} SELECT lang, count(*) AS n, sum(word_id)::BIGINT AS ids FROM tok JOIN voc USING (word) JOIN documents USING (doc_id) GROUP BY lang")
+def _(s, d):
+    return tokens(s, d).join(vocab(s, d).hint("merge"), "word").join(docs(s, d).select("doc_id", "lang"), "doc_id").groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.sum("word_id").alias("ids"))
+
+
+@query("Q_grouping_sets", "SELECT lang, source, count(*) AS docs, sum(n_chars)::BIGINT AS chars FROM documents GROUP BY GROUPING SETS ((lang), (source), ())")
+def _(s, d):
+    x = docs(s, d)
+    return x.groupingSets([[F.col("lang")], [F.col("source")], []], "lang", "source").agg(F.count(F.lit(1)).alias("docs"), F.sum("n_chars").alias("chars"))
+
+
+@query("Q_rollup", "SELECT lang, source, count(*) AS docs FROM documents GROUP BY ROLLUP (lang, source)")
+def _(s, d):
+    return docs(s, d).rollup("lang", "source").agg(F.count(F.lit(1)).alias("docs"))
+
+
+@query("Q_pivot_lang", "SELECT source, count(*) FILTER (WHERE lang = 'en') AS en, count(*) FILTER (WHERE lang = 'de') AS de, count(*) FILTER (WHERE lang = 'fr') AS fr, count(*) FILTER (WHERE lang = 'es') AS es FROM documents GROUP BY source")
+def _(s, d):
+    return docs(s, d).groupBy("source").pivot("lang", ["en", "de", "fr", "es"]).count().na.fill(0)
+
+
+@query("Q_topk_per_lang", f"WITH w AS (SELECT lang, unnest({sql_words('text')}) AS word FROM documents), c AS (SELECT lang, word, count(*) AS n FROM w GROUP BY ALL) SELECT lang, row_number() OVER (PARTITION BY lang ORDER BY n DESC, word)::INT AS rank, word, n FROM c QUALIFY rank <= 10")
+def _(s, d):
+    from ..functions import text
+
+    c = docs(s, d).select("lang", F.explode(text.words(F.col("text"))).alias("word")).groupBy("lang", "word").agg(F.count(F.lit(1)).alias("n"))
+    return c.withColumn("rank", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "word"))).filter("rank <= 10")
+
+
+@query("Q_lag_lead", "SELECT conv_id, turn, lag(role) OVER w AS before, lead(role) OVER w AS after FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn, role, text)")
+def _(s, d):
+    w = Window.partitionBy("conv_id").orderBy("turn", "role", "text")
+    return table(s, d, "conversations").select("conv_id", "turn", F.lag("role").over(w).alias("before"), F.lead("role").over(w).alias("after"))
+
+
+@query("Q_except", "SELECT unnest(string_split(p_name, ' ')) AS word FROM part EXCEPT SELECT list_last(string_split(p_name, ' ')) FROM part")
+def _(s, d):
+    p = table(s, d, "part")
+    return p.select(F.explode(F.split("p_name", " ")).alias("word")).subtract(p.select(F.element_at(F.split("p_name", " "), -1)))
+
+
+@query("Q_interval_overlap", f"WITH {SENTENCES}, a AS (SELECT doc_id, sent_no, strpos(sent, ',') AS lo, strpos(sent, ',') + 20 AS hi FROM sen WHERE contains(sent, ',')), b AS (SELECT doc_id, sent_no, strpos(sent, ' and ') AS lo, strpos(sent, ' and ') + 5 AS hi FROM sen WHERE contains(sent, ' and ')) SELECT a.doc_id, a.sent_no FROM a JOIN b ON a.doc_id = b.doc_id AND a.sent_no = b.sent_no AND a.lo < b.hi AND b.lo < a.hi")
+def _(s, d):
+    from .mining import sents
+
+    x = sents(s, d)
+    a = x.filter(F.col("sent").contains(",")).select("doc_id", "sent_no", F.instr("sent", ",").alias("lo")).withColumn("hi", F.col("lo") + 20)
+    b = x.filter(F.col("sent").contains(" and ")).select("doc_id", "sent_no", F.instr("sent", " and ").alias("lo2")).withColumn("hi2", F.col("lo2") + 5)
+    return a.join(b, ["doc_id", "sent_no"]).filter("lo < hi2 and lo2 < hi").select("doc_id", "sent_no")
+
+
+@query("Q_dates", "SELECT date_trunc('month', o_orderdate)::TIMESTAMP AS month, count(*) AS orders, round(sum(o_totalprice), 2) AS total FROM orders GROUP BY 1")
+def _(s, d):
+    return table(s, d, "orders").groupBy(F.date_trunc("month", "o_orderdate").alias("month")).agg(F.count(F.lit(1)).alias("orders"), F.round(F.sum("o_totalprice"), 2).alias("total"))
+
+
+@query("Q_sample_md5", "SELECT doc_id FROM documents WHERE ('0x' || substr(md5('sample|' || doc_id), 1, 8))::BIGINT % 100 < 10")
+def _(s, d):
+    return docs(s, d).filter(numbers.draw("sample", F.col("doc_id")) % 100 < 10).select("doc_id")
+
+
+@query("Q_approx_distinct")
+def _(s, d):
+    return tokens(s, d).agg(F.approx_count_distinct("word").alias("words"))
+
+
+@query("Q_percentile")
+def _(s, d):
+    return docs(s, d).groupBy("lang").agg(F.percentile_approx("n_chars", [0.5, 0.9]).alias("p")).select("lang", F.col("p")[0].alias("median"), F.col("p")[1].alias("p90"))
+
+
+_SLIDE = f"WITH a AS (SELECT ts, len({sql_words('text')}) AS n FROM documents JOIN events ON doc_id = event_id), w AS (SELECT time_bucket(INTERVAL '6 hours', ts) - k * INTERVAL '6 hours' AS start, n FROM a, (SELECT unnest([0, 1, 2, 3]) AS k))"
+
+
+@query("S2_sliding_tokens", f"{_SLIDE} SELECT start, sum(n)::BIGINT AS tokens FROM w GROUP BY start")
+def _(s, d):
+    return streams.token_counts(streams.arriving(s, d))
+
+
+@query("S1_tumbling_lists")
+def _(s, d):
+    return streams.replayed(streams.arriving(s, d).coalesce(1), streams.list_counts)
+
+
+@query("S3_sessions")
+def _(s, d):
+    return streams.replayed(table(s, d, "events").select("user_id", "ts").coalesce(1), streams.sessions)
+
+
+@query("S5_stateful_vocab", f"WITH {sql_vocab(5)} SELECT word FROM voc")
+def _(s, d):
+    return streams.replayed(docs(s, d).select("doc_id", "text").coalesce(1), streams.growing_vocabulary).select("word")
+
+
+@query("S6_dedupe", "SELECT sha256(text) AS digest FROM documents JOIN events ON doc_id = event_id GROUP BY 1")
+def _(s, d):
+    return streams.replayed(streams.arriving(s, d).coalesce(1), lambda x: streams.without_copies(x, "1000 days")).select(F.sha2("text", 256).alias("digest"))
