@@ -20,7 +20,8 @@ def average_rank(col: str, *part: str) -> Column:
 def spearman(scores: DataFrame, a: str, b: str, *part: str) -> DataFrame:
     """One row for each part: rho (null where one side is constant) and covered (pairs)."""
     r = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull()).withColumns({"__a": average_rank(a, *part), "__b": average_rank(b, *part)})
-    return r.groupBy(*part).agg(F.corr("__a", "__b").alias("rho"), F.count(F.lit(1)).alias("covered"))
+    spread = F.stddev_pop("__a") * F.stddev_pop("__b")
+    return r.groupBy(*part).agg((F.covar_pop("__a", "__b") / F.nullif(spread, F.lit(0.0))).alias("rho"), F.count(F.lit(1)).alias("covered"))
 
 
 def judged(vectors: DataFrame, gold: DataFrame, oov: str = "skip") -> DataFrame:
