@@ -61,12 +61,14 @@ def test_spearman_with_ties_and_constants(spark):
 
 @pytest.fixture(scope="module")
 def planted(spark):
+    """96 words: a topic (8) that half of each sentence keeps to, and a type (4) that only pairs show, 5 % of them wrong."""
     rng = np.random.default_rng(3)
-    text = [(k, " ".join(f"w{t * 6 + rng.integers(6)}" if rng.random() < 0.8 else f"w{rng.integers(24)}" for _ in range(12))) for k, t in enumerate(rng.integers(0, 4, 300).tolist())]
+    text = [(k, " ".join(f"w{t * 12 + rng.integers(12)}" if rng.random() < 0.5 else f"w{rng.integers(96)}" for _ in range(12))) for k, t in enumerate(rng.integers(0, 8, 600).tolist())]
     docs = spark.createDataFrame(text, "doc_id long, text string").cache()
-    p = spark.createDataFrame([(f"w{a}", f"w{b}") for a in range(24) for b in range(24) if a != b and a % 3 == b % 3], "wt string, wr string").cache()
-    gold = spark.createDataFrame([(f"w{a}", f"w{b}", 2.0 * (a // 6 == b // 6) + (a % 3 == b % 3)) for a in range(24) for b in range(a)], "w1 string, w2 string, gold double").cache()
-    cfg = trainer.Config(dim=8, window=4, min_count=1, negatives=5, passes=3, shards=2, rounds_per_pass=2, batch=16, ratios={"list": 1.0})
+    mined = [(a := int(rng.integers(96)), int(rng.integers(96)) if rng.random() < 0.05 else int(rng.integers(24)) * 4 + a % 4) for _ in range(1500)]
+    p = spark.createDataFrame([(f"w{a}", f"w{b}") for a, b in mined if a != b], "wt string, wr string").cache()
+    gold = spark.createDataFrame([(f"w{a}", f"w{b}", 2.0 * (a // 12 == b // 12) + (a % 4 == b % 4)) for a in range(96) for b in range(a)], "w1 string, w2 string, gold double").cache()
+    cfg = trainer.Config(dim=16, window=8, min_count=1, negatives=10, passes=3, shards=2, rounds_per_pass=2, batch=16, ratios={"list": 1.0})
     return docs, {"list": p}, gold, cfg
 
 
