@@ -80,10 +80,11 @@ class Memo:
             if len(self.now) > REMEMBERED:
                 self.now, self.old = {}, self.now
             cut = [keys(BARE + t) if plain(t) and not any(s in t for s in self.added) else None for t in texts]
-            fresh = set().union(*[x for x in cut if x is not None]) - self.now.keys()
-            known = fresh & self.old.keys()
+            # Against a dict itself, difference() looks up what is in the batch; an operator would go through the dict.
+            fresh = set().union(*[x for x in cut if x is not None]).difference(self.now)
+            known = [k for k in fresh if k in self.old]
             self.now.update(zip(known, map(self.old.__getitem__, known), strict=True))
-            new = list(fresh - known)
+            new = list(fresh.difference(known))
             self.now.update(zip(new, self.learn([piece(k) for k in new]), strict=True))
             get = self.now.__getitem__
             return [b"".join(map(get, x)) if x is not None else exact(t) if t else b"" for t, x in zip(texts, cut, strict=True)]
