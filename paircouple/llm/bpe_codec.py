@@ -90,7 +90,7 @@ class Codec:
         self.known = np.empty(0, np.int64)
         self.known_good = np.empty(0, bool)
         self.split_added = regex.compile("(" + "|".join(map(regex.escape, self.added)) + ")") if self.added else None
-        self.memo = pretokens.Memo(self.learn, list(self.added))
+        self.memo = pretokens.Memo(self.learn, list(self.added), "<u4")
         self.failed = self.proposed = 0
 
     def merged(self, piece: bytes) -> list[int]:

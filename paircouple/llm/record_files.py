@@ -37,6 +37,8 @@ MASK = 0xA282EAD8  # fixed value: added after rotating a checksum right by 15 bi
 HEAD, INDEX = struct.Struct("<BqB"), struct.Struct("<QQQq")
 #: Pieces in one call of the library.
 TOGETHER = 400
+#: Characters of the texts that are encoded together.
+CHARS = 6_000_000
 MANIFEST = "part int, data string, index string, records long, ids long"
 
 
@@ -120,7 +122,7 @@ class LibraryEncoder:
         self.width = 2 if self.tokenizer.get_vocab_size() <= 1 << 16 else 4
         # Letters of a token of byte-level BPE stand for its bytes.
         self.bytes_of = np.array([len(self.tokenizer.id_to_token(i) or "") for i in range(self.tokenizer.get_vocab_size())])
-        self.memo = pretokens.Memo(self.learn, [t.content for t in self.tokenizer.get_added_tokens_decoder().values()])
+        self.memo = pretokens.Memo(self.learn, [t.content for t in self.tokenizer.get_added_tokens_decoder().values()], f"<u{self.width}")
 
     def packed(self, ids: list[int]) -> bytes:
         packed = array("H" if self.width == 2 else "I", ids)
@@ -157,6 +159,21 @@ def encoder(path: str) -> LibraryEncoder:
     return LibraryEncoder(path)
 
 
+def _blocks(batches: Iterator[pd.DataFrame]) -> Iterator[tuple[list[int | None], list[str]]]:
+    """Ids and texts in runs of CHARS characters or a little more, so that few words are asked for twice."""
+    ids, texts, held = [], [], 0
+    for pdf in batches:
+        for doc_id, none, text in zip(pdf["doc_id"].tolist(), pdf["doc_id"].isna().tolist(), pdf["text"].tolist(), strict=True):
+            ids.append(None if none else int(doc_id))
+            texts.append(text or "")
+            held += len(texts[-1])
+            if held >= CHARS:
+                yield ids, texts
+                ids, texts, held = [], [], 0
+    if ids:
+        yield ids, texts
+
+
 def write_records(docs: DataFrame, tokenizer: str, folder: str, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Encode every whole text, append ``end_id`` and write the files below ``folder``; returns their table.
 
@@ -171,18 +188,15 @@ def write_records(docs: DataFrame, tokenizer: str, folder: str, end_id: int = 0,
         store, base = fs.FileSystem.from_uri(folder)
         name = f"{base}/part-{part:06d}-{uuid.uuid4().hex}"
         end, data, index, at, records, ids = enc.packed([end_id]), None, None, 0, 0, 0
-        for pdf in batches:
-            texts = ["" if t is None else t for t in pdf["text"].tolist()]
-            doc_ids = [None if n else int(v) for v, n in zip(pdf["doc_id"].tolist(), pdf["doc_id"].isna().tolist(), strict=True)]
-            if texts and data is None:
+        for doc_ids, texts in _blocks(batches):
+            if data is None:
                 store.create_dir(base, recursive=True)
                 data, index = store.open_output_stream(f"{name}.records"), store.open_output_stream(f"{name}.index")
-            for lo in range(0, len(texts), 500):
-                for doc_id, raw in zip(doc_ids[lo : lo + 500], enc.encode(texts[lo : lo + 500]), strict=True):
-                    payload = payload_of(doc_id, raw + end, enc.width)
-                    data.write(framed(payload))
-                    index.write(index_entry(at, len(payload), doc_id))
-                    at, records, ids = at + 16 + len(payload), records + 1, ids + (len(raw) + len(end)) // enc.width
+            for doc_id, raw in zip(doc_ids, enc.encode(texts), strict=True):
+                payload = payload_of(doc_id, raw + end, enc.width)
+                data.write(framed(payload))
+                index.write(index_entry(at, len(payload), doc_id))
+                at, records, ids = at + 16 + len(payload), records + 1, ids + (len(raw) + len(end)) // enc.width
         if data is not None:
             data.close()
             index.close()
