@@ -1,15 +1,17 @@
-"""Methods named as background: one-hot, latent semantics, topics, PPMI vectors, retrofitting, Spark's own skip-gram, projections."""
+"""Methods named as background: one-hot, latent semantics, topics, PPMI vectors, class trees, typed contexts, graph relations, retrofitting, Spark's own skip-gram, projections."""
 
 from __future__ import annotations
 
+import dataclasses
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .. import scratch
-from ..functions import text
-from . import contexts
+from ..functions import numbers, text
+from . import contexts, corpus, trainer
 
 
 def one_hot(vocab: DataFrame) -> DataFrame:
@@ -86,6 +88,107 @@ def retrofit(vectors: DataFrame, edges: DataFrame, iters: int = 10, alpha: float
     return now
 
 
+def typed_contexts(triples: DataFrame, size: int = 4000) -> tuple[DataFrame, DataFrame]:
+    """Of (word, rel, ctx): encoded runs of word, context, word, context ... and the vocabulary of both.
+
+    A context is its relation and its word in one. Words have the count 0, so only contexts are drawn as negatives.
+    Runs of about ``size`` triples are dealt by md5, whatever the word.
+    """
+    t = triples.filter("word IS NOT NULL AND rel IS NOT NULL AND ctx IS NOT NULL").select("word", F.concat("rel", F.lit(":"), "ctx").alias("context"))
+    words = t.select("word").distinct().select("word", F.lit(0).cast("long").alias("n"))
+    contexts_ = t.groupBy(F.col("context").alias("word")).agg(F.count(F.lit(1)).alias("n"))
+    vocab = corpus.dense_ids(words.unionByName(contexts_), [F.desc("n"), F.asc("word")], "word_id").select("word", F.col("word_id").cast("long").alias("word_id"), "n")
+    vocab, _ = scratch.written(vocab, "typed-vocabulary")
+    ids = vocab.select("word", "word_id")
+    runs = max(1, t.count() // size)
+    pairs_ = t.join(ids.toDF("word", "a"), "word").join(ids.toDF("context", "b"), "context").groupBy("a", "b").agg(F.count(F.lit(1)).alias("n"))
+    each = pairs_.select("a", "b", F.explode(F.sequence(F.lit(1), F.col("n").cast("int"))).alias("k")).withColumn("order", numbers.draw("typed", F.col("a"), F.col("b"), F.col("k")))
+    text_ = each.groupBy((F.col("order") % runs).alias("doc_id")).agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("order", "a", "b", "k"))), lambda s: F.array(s["a"], s["b"]))).alias("ids"))
+    return text_, vocab
+
+
+def typed_context_vectors(triples: DataFrame, cfg: trainer.Config) -> DataFrame:
+    """word, vec: each word predicts its typed contexts."""
+    runs, vocab = typed_contexts(triples)
+    m = trainer.fit_joint(runs, {}, dataclasses.replace(cfg, arch="typed"), vocab, runs)
+    return m.vectors().join(triples.select("word").distinct(), "word", "left_semi").select("word", "vec")
+
+
+def graph_joint(docs: DataFrame, triples: DataFrame, cfg: trainer.Config, rate: float = 0.02, ratio: float = 0.2) -> DataFrame:
+    """word, vec: windows of text and graph triples (word, rel, ctx) train the same vectors; relations have vectors too."""
+    t = triples.select(F.col("word").alias("wt"), F.concat(F.lit("rel:"), "rel").alias("rel"), F.col("ctx").alias("wr"))
+    vocab, _ = scratch.written(corpus.vocabulary(docs, cfg.min_count), "graph-vocabulary")
+    both = trainer.with_relations(vocab, t)
+    return trainer.fit_joint(docs, {"graph": t}, dataclasses.replace(cfg, rates={"graph": rate}, ratios={"graph": ratio}), both).vectors().select("word", "vec")
+
+
+#: Words that the class tree takes: its merges are cubic in the classes, so it is built for the frequent words alone.
+TREE_WORDS = 2000
+
+
+def merged_classes(n: np.ndarray) -> list[tuple[int, int]]:
+    """Merges of classes, best first, by the least loss of mutual information between neighbouring classes; n counts bigrams."""
+    p = n / max(n.sum(), 1.0)
+    live, merges = list(range(len(p))), []
+
+    def part(joint: np.ndarray, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        return np.where(joint > 0, joint * np.log2(np.where(joint > 0, joint, 1) / np.maximum(left * right, 1e-300)), 0.0)
+
+    while len(live) > 1:
+        q = p[np.ix_(live, live)]
+        left, right = q.sum(axis=1), q.sum(axis=0)
+        w = part(q, left[:, None], right[None, :])
+        alone = w.sum(axis=1) + w.sum(axis=0) - np.diag(w)
+        best = None
+        for i in range(len(live) - 1):
+            j = np.arange(i + 1, len(live))
+            rows, cols = q[i] + q[j], (q[:, i][:, None] + q[:, j]).T
+            gl, gr = left[i] + left[j], right[i] + right[j]
+            wr, wc = part(rows, gl[:, None], right[None, :]), part(cols, left[None, :], gr[:, None])
+            own = q[i, i] + q[i, j] + q[j, i] + q[j, j]
+            k = np.arange(len(j))
+            new = wr.sum(axis=1) - wr[:, i] - wr[k, j] + wc.sum(axis=1) - wc[:, i] - wc[k, j] + part(own, gl, gr)
+            lost = alone[i] + alone[j] - w[i, j] - w[j, i] - new
+            m = int(lost.argmin())
+            if best is None or lost[m] < best[0] - 1e-15:
+                best = lost[m], i, i + 1 + m
+        _, i, j = best
+        a, b = live[i], live[j]
+        p[a] += p[b]
+        p[:, a] += p[:, b]
+        merges.append((a, b))
+        del live[j]
+    return merges
+
+
+def class_tree(encoded: DataFrame, vocab: DataFrame, words: int = 100) -> DataFrame:
+    """word, path: the way from the root of a binary tree of word classes; words of like neighbours share a beginning.
+
+    Bigrams are counted in Spark over all text; the tree of the ``words`` most frequent words is made in one task.
+    """
+    if words > TREE_WORDS:
+        raise ValueError(f"more than {TREE_WORDS} words")
+    ids = F.col("ids")
+    two = F.transform(F.sequence(F.lit(0), F.size(ids) - 2), lambda i: F.struct(F.get(ids, i).alias("a"), F.get(ids, i + 1).alias("b")))
+    counts = encoded.filter(F.size(ids) > 1).select(F.inline(two)).filter((F.col("a") < words) & (F.col("b") < words)).groupBy("a", "b").agg(F.count(F.lit(1)).alias("n"))
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        size = int(pdf[["a", "b"]].to_numpy().max()) + 1
+        n = np.zeros((size, size))
+        n[pdf["a"], pdf["b"]] = pdf["n"]
+        below: dict[int, list[int]] = {k: [k] for k in range(size)}
+        paths = [""] * size
+        for a, b in merged_classes(n):
+            for bit, side in (("0", a), ("1", b)):
+                for k in below[side]:
+                    paths[k] = bit + paths[k]
+            below[a] += below.pop(b)
+        return pd.DataFrame({"word_id": range(size), "path": paths})
+
+    tree = counts.withColumn("all", F.lit(1)).groupBy("all").applyInPandas(run, "word_id long, path string")
+    return vocab.select("word", "word_id").join(tree, "word_id").select("word", "path")
+
+
 def affinities(distances: np.ndarray, perplexity: float) -> np.ndarray:
     """Row by row the shares of the other points, with the bandwidth that gives the perplexity."""
     n = len(distances)

@@ -69,12 +69,18 @@ def pair_agreement(pairs: DataFrame, vectors: DataFrame) -> DataFrame:
     return pairs.join(a, "wt").join(b, "wr").agg(F.avg(numbers.cosine(F.col("vt"), F.col("vr"))).alias("mean_cosine"), F.count(F.lit(1)).alias("pairs"))
 
 
-def neighbours(vectors: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "word") -> DataFrame:
-    """query, rank, neighbour, cosine: a stated set of queries against all vectors; queries are few and sent to every task."""
-    q = queries.join(vectors, id_col).select(F.col(id_col).alias("query"), F.col("vec").alias("qv"))
-    met = vectors.join(F.broadcast(q), F.col(id_col) != F.col("query")).select("query", F.col(id_col).alias("neighbour"), numbers.cosine(F.col("vec"), F.col("qv")).alias("cosine"))
-    w = Window.partitionBy("query").orderBy(F.desc("cosine"), "neighbour")
-    return met.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)
+def neighbours(vectors: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "word", shards: int = 32) -> DataFrame:
+    """query, rank, neighbour, cosine: a stated set of queries against all vectors.
+
+    Vectors are dealt to shards and each query visits each shard, so that a shard's best k are chosen where
+    they are found and only these are shuffled. Neither side is broadcast.
+    """
+    unit = vectors.select(F.col(id_col).alias("neighbour"), F.col("vec"), F.pmod(F.xxhash64(id_col), F.lit(shards)).alias("shard"))
+    q = queries.join(vectors, id_col).select(F.col(id_col).alias("query"), F.col("vec").alias("qv"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long"))).alias("shard"))
+    met = unit.join(q, "shard").filter("neighbour <> query").select("shard", "query", "neighbour", numbers.cosine(F.col("vec"), F.col("qv")).alias("cosine"))
+    best = [F.desc("cosine"), F.asc("neighbour")]
+    here = met.withColumn("rank", F.row_number().over(Window.partitionBy("shard", "query").orderBy(*best))).filter(F.col("rank") <= k)
+    return here.withColumn("rank", F.row_number().over(Window.partitionBy("query").orderBy(*best))).filter(F.col("rank") <= k).select("query", "neighbour", "cosine", "rank")
 
 
 def analogy(vectors: DataFrame, a: str, b: str, c: str, k: int = 5) -> DataFrame:
@@ -82,3 +88,47 @@ def analogy(vectors: DataFrame, a: str, b: str, c: str, k: int = 5) -> DataFrame
     got = {r["word"]: r["vec"] for r in vectors.filter(F.col("word").isin(a, b, c)).collect()}  # three rows
     aim = F.array(*[F.lit(float(y) - float(x) + float(z)) for x, y, z in zip(got[a], got[b], got[c], strict=True)])
     return vectors.filter(~F.col("word").isin(a, b, c)).select("word", numbers.cosine(F.col("vec"), aim).alias("cosine")).orderBy(F.desc("cosine"), "word").limit(k)
+
+
+def pearson(scores: DataFrame, a: str, b: str) -> DataFrame:
+    """r (null where one side is constant) and covered."""
+    held = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull())
+    return held.agg((F.covar_pop(a, b) / F.nullif(F.stddev_pop(a) * F.stddev_pop(b), F.lit(0.0))).alias("r"), F.count(F.lit(1)).alias("covered"))
+
+
+def kendall(scores: DataFrame, a: str, b: str, most: int = 20_000) -> DataFrame:
+    """tau_b of the judged pairs: agreeing less disagreeing pairs, ties taken out of the norm on their own side.
+
+    It compares every two rows of a gold set, which people judge and so is small: more than ``most`` rows are an error.
+    """
+    held = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull()).select(F.col(a).cast("double").alias("a"), F.col(b).cast("double").alias("b"))
+    n = held.limit(most + 1).count()
+    if n > most:
+        raise ValueError(f"more than {most} judged pairs: take spearman")
+    each = F.array_agg(F.struct("a", "b"))
+    row = held.crossJoin(F.broadcast(held.agg(each.alias("every")))) if n else held.withColumn("every", F.array(F.struct("a", "b")))
+    one = lambda f: F.aggregate("every", F.lit(0).cast("long"), lambda s, y: s + f(y))
+    sign = lambda y: (F.signum(F.col("a") - y["a"]) * F.signum(F.col("b") - y["b"])).cast("long")
+    differs = lambda c: one(lambda y: (F.col(c) != y[c]).cast("long"))
+    sums = row.select(one(sign).alias("s"), differs("a").alias("x"), differs("b").alias("y")).agg(F.sum("s").alias("s"), F.sum("x").alias("x"), F.sum("y").alias("y"), F.count(F.lit(1)).alias("covered"))
+    return sums.select((F.col("s") / F.nullif(F.sqrt(F.col("x").cast("double") * F.col("y")), F.lit(0.0))).alias("tau"), "covered")
+
+
+def bootstrap(scores: DataFrame, a: str, b: str, *key: str, draws: int = 200, level: float = 0.95, seed: int = 42) -> DataFrame:
+    """low, high: an interval of the rank correlation, from resamples in which each pair counts a Poisson number of times.
+
+    Ranks are those of the whole set. Each pair draws its own counts from its ``key``, so no row meets another.
+    """
+    held = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull()).withColumns({"__a": average_rank(a), "__b": average_rank(b)})
+    counted = held.select(F.col("__a").alias("x"), F.col("__b").alias("y"), F.explode(F.sequence(F.lit(1), F.lit(draws))).alias("draw"), F.concat_ws("|", *[F.col(c).cast("string") for c in key]).alias("own"))
+    u = numbers.uniform(seed, F.col("own"), F.col("draw"))
+    # The Poisson law of mean 1, summed.
+    upto = [0.36787944, 0.73575888, 0.91969860, 0.98101184, 0.99634015, 0.99940582]
+    times = sum((u >= c).cast("int") for c in upto)
+    w = counted.withColumn("w", times.cast("double")).filter("w > 0")
+    m = lambda c: F.sum(F.col("w") * c) / F.sum("w")
+    x, y = F.col("x"), F.col("y")
+    cov = m(x * y) - m(x) * m(y)
+    rho = cov / F.nullif(F.sqrt((m(x * x) - m(x) * m(x)) * (m(y * y) - m(y) * m(y))), F.lit(0.0))
+    edge = (1 - level) / 2
+    return w.groupBy("draw").agg(rho.alias("rho")).agg(F.percentile("rho", F.lit(edge)).alias("low"), F.percentile("rho", F.lit(1 - edge)).alias("high"))

@@ -61,8 +61,14 @@ def pair_step(instances: DataFrame, vectors: DataFrame, rate: float) -> DataFram
     return vectors.join(g, "word_id", "left").select("word_id", F.when(F.col("g").isNull(), F.col("vec")).otherwise(F.transform("vec", lambda x, d: x - rate * F.coalesce(F.col("g")[d], F.lit(0.0)))).alias("vec"))
 
 
+#: Words that the exact softmax may send to every task: it is a test of the sampled objective, not a way to train.
+SOFTMAX_WORDS = 100_000
+
+
 def softmax(pairs: DataFrame, vectors: DataFrame) -> DataFrame:
     """wt, wr, log_p: the exact log probability of wr given wt over the whole vocabulary - for small vocabularies, as a test."""
+    if vectors.limit(SOFTMAX_WORDS + 1).count() > SOFTMAX_WORDS:
+        raise ValueError(f"more than {SOFTMAX_WORDS} words: take the sampled loss")
     heads = pairs.select("wt").distinct().join(vectors.toDF("wt", "vt"), "wt")
     every = heads.join(F.broadcast(vectors.toDF("v", "vv"))).select("wt", numbers.dot(F.col("vt"), F.col("vv")).alias("s"))
     top = every.groupBy("wt").agg(F.max("s").alias("top"))
@@ -110,3 +116,10 @@ def nce_loss(instances: DataFrame, vectors: DataFrame, k: int, size: int) -> Dat
     import math
 
     return with_vectors(instances, vectors).withColumn("loss", numbers.logistic_loss(F.col("x") - math.log(k / size), F.col("label"))).drop("vt", "vr", "x")
+
+
+def ranking_loss(instances: DataFrame, vectors: DataFrame, margin: float = 1.0) -> DataFrame:
+    """inst_id, loss: by how much each drawn word fails to score a margin less than the true one, summed."""
+    x = with_vectors(instances, vectors).select("inst_id", "label", "x")
+    true = x.filter("label = 1").select("inst_id", F.col("x").alias("t"))
+    return x.filter("label = 0").join(true, "inst_id").groupBy("inst_id").agg(F.sum(F.greatest(margin - F.col("t") + F.col("x"), F.lit(0.0))).alias("loss"))

@@ -16,7 +16,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .. import scratch
@@ -48,7 +48,9 @@ class Config:
     shards: int = 4
     rounds_per_pass: int = 4
     seed: int = 42
+    #: 'cbow', 'skipgram', 'ranking' (windows by margin) or 'typed' (encoded text is word, context, word, context ...).
     arch: str = "cbow"
+    margin: float = 1.0
 
 
 def preset(kind: str, **changes) -> Config:
@@ -72,14 +74,23 @@ def _scatter(m: np.ndarray, rows: np.ndarray, change: np.ndarray) -> None:
     m[at] += np.add.reduceat(change[order], first, axis=0) * np.minimum(1.0, STEPS / times)[:, None].astype(change.dtype)
 
 
-def window_step(w: np.ndarray, o: np.ndarray, ctx: np.ndarray, has: np.ndarray, target: np.ndarray, noise: np.ndarray, rate: float) -> None:
-    """A mini-batch of the window objective: the mean of the neighbours predicts the word and not the drawn ones."""
+def window_step(w: np.ndarray, o: np.ndarray, ctx: np.ndarray, has: np.ndarray, target: np.ndarray, noise: np.ndarray, rate: float, margin: float | None = None) -> None:
+    """A mini-batch of the window objective: the mean of the neighbours predicts the word and not the drawn ones.
+
+    With ``margin`` it ranks instead: the word must score so much more than each drawn word, or both are moved.
+    """
     n = np.maximum(has.sum(axis=1), 1)[:, None]
     h = (w[ctx] * has[:, :, None]).sum(axis=1) / n
     words = np.concatenate([target[:, None], noise], axis=1)
     v = o[words]
-    e = -_sigmoid(np.einsum("bd,bkd->bk", h, v))
-    e[:, 0] += 1.0
+    x = np.einsum("bd,bkd->bk", h, v)
+    if margin is None:
+        e = -_sigmoid(x)
+        e[:, 0] += 1.0
+    else:
+        e = -(margin + x - x[:, :1] > 0).astype(x.dtype)
+        e[:, 0] = -e[:, 1:].sum(axis=1)
+        e /= noise.shape[1]
     gh = np.einsum("bk,bkd->bd", e, v) * rate
     _scatter(o, words.ravel(), ((e * rate)[:, :, None] * h[:, None, :]).reshape(-1, h.shape[1]))
     spread = (gh / n)[:, None, :] * has[:, :, None]
@@ -98,6 +109,25 @@ def pair_step(w: np.ndarray, wt: np.ndarray, wr: np.ndarray, noise: np.ndarray,
     _scatter(w, wt, ga)
 
 
+def translation_step(w: np.ndarray, head: np.ndarray, rel: np.ndarray, tail: np.ndarray, noise: np.ndarray, rate: float, margin: float) -> None:
+    """A mini-batch of graph triples: head plus relation must be nearer to the tail than to a drawn word, by a margin."""
+    aim = w[head] + w[rel]
+    near, far = (aim - w[tail])[:, None, :], aim[:, None, :] - w[noise]
+    on = (margin + (near**2).sum(axis=2) - (far**2).sum(axis=2) > 0).astype(w.dtype) * (2 * rate / noise.shape[1])
+    ga = (on[:, :, None] * (far - near)).sum(axis=1)
+    rows = np.concatenate([head, rel, tail, noise.ravel()])
+    change = np.concatenate([ga, ga, near[:, 0] * on.sum(axis=1)[:, None], (-on[:, :, None] * far).reshape(-1, w.shape[1])])
+    _scatter(w, rows, change)
+
+
+def with_relations(vocab: DataFrame, triples: DataFrame) -> DataFrame:
+    """The vocabulary and, behind it, the relations of the triples, which count as words that are never drawn."""
+    names = triples.select(F.col("rel").alias("word")).distinct().join(vocab.select("word"), "word", "left_anti")
+    first = vocab.agg(F.coalesce(F.max("word_id") + 1, F.lit(0)).alias("first"))
+    at = F.row_number().over(Window.orderBy("word")) - 1  # relations are few
+    return vocab.select("word", "word_id", "n").unionByName(names.join(F.broadcast(first)).select("word", (F.col("first") + at).cast("long").alias("word_id"), F.lit(0).cast("long").alias("n")))
+
+
 def _windows(ids: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
     offsets = np.array([*range(-window, 0), *range(1, window + 1)])
     at = np.arange(len(ids))[:, None] + offsets
@@ -106,8 +136,12 @@ def _windows(ids: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Model:
-    def __init__(self, vectors: DataFrame, vocab: DataFrame, log: list[dict]) -> None:
-        self.frame, self.vocab, self.log = vectors, vocab, log
+    def __init__(self, state: DataFrame, vocab: DataFrame, log: list[dict]) -> None:
+        self.frame, self.state, self.vocab, self.log = state.select("word_id", "vec"), state, vocab, log
+
+    def both(self) -> DataFrame:
+        """word, vec, out: what a warm start needs."""
+        return self.state.join(self.vocab.select("word", "word_id"), "word_id").select("word", "vec", "out")
 
     def vectors(self) -> DataFrame:
         """word, word_id, vec."""
@@ -123,8 +157,14 @@ class Model:
         return means.groupBy("doc_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("d", "x"))), lambda s: s["x"]).alias("vec"))
 
 
-def fit_joint(docs: DataFrame, sources: dict[str, DataFrame] | None = None, cfg: Config = Config(), vocab: DataFrame | None = None) -> Model:
-    """sources: name -> pairs of words (wt, wr). A source of rate 0 is left out, draws and all, so rate 0 is the baseline to the bit."""
+def fit_joint(docs: DataFrame, sources: dict[str, DataFrame] | None = None, cfg: Config = Config(), vocab: DataFrame | None = None, text: DataFrame | None = None, start: DataFrame | None = None, run_dir: str | None = None) -> Model:
+    """sources: name -> pairs of words (wt, wr), or triples (wt, rel, wr) whose relations are in the vocabulary.
+
+    A source of rate 0 is left out, draws and all, so rate 0 is the baseline to the bit. ``text`` (doc_id, ids)
+    takes the place of the encoded documents. ``start`` (word, vec, out) is a warm start: words it lacks begin
+    as they would without it. With ``run_dir`` each round stays there, and a run that was cut off goes on after
+    its last whole round; it must be called with the same arguments.
+    """
     spark = docs.sparkSession
     live = sorted(n for n in (sources or {}) if cfg.rates.get(n, 0.0) > 0 and cfg.ratios.get(n, 0.0) > 0)
     vocab, _ = scratch.written(corpus.vocabulary(docs, cfg.min_count) if vocab is None else vocab, "vocabulary")
@@ -132,26 +172,39 @@ def fit_joint(docs: DataFrame, sources: dict[str, DataFrame] | None = None, cfg:
     if size * cfg.dim * 8 > REPLICA_BYTES:
         raise ValueError(f"{size} words of {cfg.dim} dimensions exceed a replica of {REPLICA_BYTES} bytes")
     slices = cfg.shards * cfg.rounds_per_pass
-    text = corpus.encoded(docs, vocab).withColumn("slice", F.pmod(numbers.draw("slice", F.col("doc_id")), F.lit(slices)).cast("int"))
+    text = (corpus.encoded(docs, vocab) if text is None else text.select("doc_id", "ids")).withColumn("slice", F.pmod(numbers.draw("slice", F.col("doc_id")), F.lit(slices)).cast("int"))
     text, _ = scratch.written(text.repartition(slices, "slice").sortWithinPartitions("slice", "doc_id"), "train-text")
     mined = None
     if live:
-        mined = pairs.encoded(pairs.mixed({n: sources[n].select("wt", "wr") for n in live}), vocab)
+        mined = pairs.encoded(pairs.mixed({n: sources[n].select("wt", "wr", *[c for c in ("rel",) if c in sources[n].columns]) for n in live}), vocab)
+        if "rel" in mined.columns:
+            known = vocab.select(F.col("word").alias("rel"), F.col("word_id").alias("rel_id"))
+            mined = mined.join(known, "rel", "left").filter("rel IS NULL OR rel_id IS NOT NULL").withColumn("rel", F.col("rel_id")).drop("rel_id")
         mined = mined.withColumn("slice", F.pmod(numbers.draw("pair", F.col("source"), F.col("wt"), F.col("wr")), F.lit(slices)).cast("int"))
         mined, _ = scratch.written(mined, "train-pairs")
-    start = vocab.select("word_id", numbers.initial(F.col("word_id"), cfg.dim).cast("array<float>").alias("vec"), F.transform(F.sequence(F.lit(1), F.lit(cfg.dim)), lambda _: F.lit(0.0).cast("float")).alias("out"), F.col("n").alias("count"))
-    state, state_path = scratch.written(start, "vectors-0")
+    begin = vocab.select("word", "word_id", numbers.initial(F.col("word_id"), cfg.dim).cast("array<float>").alias("vec"), F.transform(F.sequence(F.lit(1), F.lit(cfg.dim)), lambda _: F.lit(0.0).cast("float")).alias("out"), F.col("n").alias("count"))
+    if start is not None:
+        held = start.select("word", F.col("vec").cast("array<float>").alias("v0"), F.col("out").cast("array<float>").alias("o0"))
+        begin = begin.join(held, "word", "left").withColumns({"vec": F.coalesce("v0", "vec"), "out": F.coalesce("o0", "out")}).drop("v0", "o0")
+    begin, first = begin.drop("word"), 0
+    if run_dir:
+        first = max((r for r in range(cfg.passes * cfg.rounds_per_pass + 1) if scratch.exists(spark, f"{run_dir}/vectors-{r}/_SUCCESS")), default=0)
+    if first:
+        state, state_path = spark.read.schema(begin.schema).parquet(f"{run_dir}/vectors-{first}"), None
+    else:
+        state, state_path = scratch.written(begin, "vectors-0")
     log: list[dict] = []
     steps, rounds = max(1, cfg.passes * total), cfg.passes * cfg.rounds_per_pass
-    for r in range(rounds):
+    for r in range(first, rounds):
         part = r % cfg.rounds_per_pass
         done = r / rounds
         rate = cfg.base_rate * (max(1 - done, 1e-4) if cfg.decay == "linear" else 1.0)
         scale = rate / cfg.base_rate
         mine = F.floor(F.col("slice") / cfg.shards) == part
         rows = text.filter(mine).select((F.col("slice") % cfg.shards).alias("shard"), F.lit("").alias("source"), F.col("doc_id").alias("at"), "ids")
+        triple = None if mined is None else F.array_compact(F.array("wt", "rel", "wr")) if "rel" in mined.columns else F.array("wt", "wr")
         if mined is not None and (cfg.until == "cbow_done" or r < cfg.pair_iters * cfg.rounds_per_pass):
-            rows = rows.unionByName(mined.filter(mine).select((F.col("slice") % cfg.shards).alias("shard"), "source", F.lit(0).cast("long").alias("at"), F.array("wt", "wr").alias("ids")))
+            rows = rows.unionByName(mined.filter(mine).select((F.col("slice") % cfg.shards).alias("shard"), "source", F.lit(0).cast("long").alias("at"), triple.alias("ids")))
         now = state.select(F.lit(-1).alias("shard"), "word_id", "vec", "out", "count")
         changed = _round(rows, now, cfg, size, r, rate, {n: cfg.rates[n] * scale for n in live})
         merged = changed.groupBy("word_id").agg(F.sum("touched").alias("t"), F.sum("touched_out").alias("to"), *[_summed(c, cfg.dim) for c in ("vec", "out")])
@@ -161,14 +214,20 @@ def fit_joint(docs: DataFrame, sources: dict[str, DataFrame] | None = None, cfg:
             F.when(F.col("to") > 0, F.zip_with("out", "do", lambda x, d: (x + d / F.col("to")).cast("float"))).otherwise(F.col("out")).alias("out"),
             "count",
         )
-        state, new_path = scratch.written(new, f"vectors-{r + 1}")
+        if run_dir:
+            new_path = f"{run_dir}/vectors-{r + 1}"
+            new.write.mode("overwrite").parquet(new_path)
+            state = spark.read.schema(begin.schema).parquet(new_path)
+        else:
+            state, new_path = scratch.written(new, f"vectors-{r + 1}")
         largest = state.agg(F.max(numbers.norm(F.col("vec"))).alias("m")).first()[0]
         log.append({"round": r, "rate": rate, "targets": steps // rounds, "largest_norm": largest})
         if largest is not None and not largest < 1e3:
             raise ValueError(f"the vectors diverge in round {r}: largest norm {largest}")
-        scratch.dropped(spark, state_path)
+        if state_path and not run_dir:
+            scratch.dropped(spark, state_path)
         state_path = new_path
-    return Model(state.select("word_id", "vec"), vocab, log)
+    return Model(state, vocab, log)
 
 
 def _summed(col: str, dim: int):
@@ -183,7 +242,8 @@ def _round(rows: DataFrame, state: DataFrame, cfg: Config, size: int, r: int, ra
 
     def train(key: tuple, work: pd.DataFrame, vectors: pd.DataFrame) -> pd.DataFrame:
         if not len(work) or not len(vectors):
-            return pd.DataFrame({"word_id": [], "vec": [], "out": [], "touched": [], "touched_out": []})
+            kinds = {"word_id": np.int64, "vec": object, "out": object, "touched": np.int32, "touched_out": np.int32}
+            return pd.DataFrame({c: pd.Series(dtype=t) for c, t in kinds.items()})
         vectors = vectors.sort_values("word_id")
         w0, o0 = (np.array(vectors[c].tolist(), np.float32).reshape(size, cfg.dim) for c in ("vec", "out"))
         w, o = w0.copy(), o0.copy()
@@ -194,8 +254,9 @@ def _round(rows: DataFrame, state: DataFrame, cfg: Config, size: int, r: int, ra
         texts = work[work["source"] == ""].sort_values("at", kind="stable")["ids"].tolist()
         mined, place, due = {}, {}, dict.fromkeys(rates, 0.0)
         for n in rates:
-            p = np.array(work[work["source"] == n]["ids"].tolist(), np.int64).reshape(-1, 2)
-            mined[n], place[n] = p[np.lexsort((p[:, 1], p[:, 0]))], 0
+            p = work[work["source"] == n]["ids"].tolist()
+            p = np.array(p, np.int64).reshape(-1, len(p[0]) if len(p) else 2)
+            mined[n], place[n] = p[np.lexsort(p.T[::-1])], 0
             own = np.random.default_rng([cfg.seed + 1, r, int(key[0])])
             mined[n] = mined[n][own.permutation(len(mined[n]))]
         pair_draw = np.random.default_rng([cfg.seed + 2, r, int(key[0])])
@@ -203,7 +264,7 @@ def _round(rows: DataFrame, state: DataFrame, cfg: Config, size: int, r: int, ra
             ids = np.array(ids, np.int64)
             if len(ids) < 2:
                 continue
-            for lo in range(0, len(ids), cfg.batch):
+            for lo in range(0, len(ids), cfg.batch - cfg.batch % 2 if cfg.arch == "typed" else cfg.batch):
                 left, right = max(0, lo - cfg.window), min(len(ids), lo + cfg.batch + cfg.window)
                 ctx, has = _windows(ids[left:right], cfg.window)
                 own = slice(lo - left, min(lo + cfg.batch, len(ids)) - left)
@@ -211,7 +272,12 @@ def _round(rows: DataFrame, state: DataFrame, cfg: Config, size: int, r: int, ra
                 if cfg.arch == "skipgram":
                     at = np.nonzero(has)
                     ctx, target, has = ctx[at][:, None], target[at[0]], np.ones((len(at[0]), 1), bool)
-                window_step(w, o, ctx, has, target, drawn(len(target)), rate)
+                if cfg.arch == "typed":
+                    own = slice(lo, lo + cfg.batch - cfg.batch % 2)
+                    own = slice(lo, min(own.stop, len(ids)))
+                    ctx, target = ids[own][0::2][:, None], ids[own][1::2]
+                    has = np.ones((len(target), 1), bool)
+                window_step(w, o, ctx, has, target, drawn(len(target)), rate, cfg.margin if cfg.arch == "ranking" else None)
                 for n, alpha in rates.items():
                     due[n] += cfg.ratios[n] * (own.stop - own.start)
                     take, due[n] = int(due[n]), due[n] % 1
@@ -219,11 +285,15 @@ def _round(rows: DataFrame, state: DataFrame, cfg: Config, size: int, r: int, ra
                         at = (place[n] + np.arange(take)) % len(mined[n])  # the source begins again until the text ends
                         place[n] += take
                         p = mined[n][at]
-                        pair_step(w, p[:, 0], p[:, 1], pair_draw.integers(0, size, (take, cfg.negatives)), alpha)
+                        noisy = pair_draw.integers(0, size, (take, cfg.negatives))
+                        if p.shape[1] == 3:
+                            translation_step(w, *p.T, noisy, alpha, cfg.margin)
+                        else:
+                            pair_step(w, p[:, 0], p[:, 1], noisy, alpha)
         dw, do = w - w0, o - o0
         on, on_out = np.abs(dw).max(axis=1) > 0, np.abs(do).max(axis=1) > 0
         at = np.flatnonzero(on | on_out)
-        return pd.DataFrame({"word_id": vectors["word_id"].to_numpy()[at], "vec": list(dw[at]), "out": list(do[at]), "touched": on[at].astype(np.int32), "touched_out": on_out[at].astype(np.int32)})
+        return pd.DataFrame({"word_id": vectors["word_id"].to_numpy()[at], "vec": pd.Series(list(dw[at]), dtype=object), "out": pd.Series(list(do[at]), dtype=object), "touched": on[at].astype(np.int32), "touched_out": on_out[at].astype(np.int32)})
 
     return rows.groupBy("shard").cogroup(spread.groupBy("shard")).applyInPandas(train, kind)
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import learning, mining, relational  # noqa: F401
+from . import learning, mining, relational, variants  # noqa: F401
 from .registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES"]

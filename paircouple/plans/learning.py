@@ -55,30 +55,34 @@ def _(s, d):
     return contexts.ngram_model(bench(s, d)[0]).select(F.col("history")[0].alias("history"), "word", F.round("p", 6).alias("p"))
 
 
-# ---- objectives, on fixed vectors: the table `embeddings`; pairs (i, i+1) -------------------------------------------
+# ---- objectives, on fixed vectors: the table `embeddings`; pairs (i, i+1), the last with the first -------------------------------------------
 
-N, K = 60, 10
-EMB = f"e AS (SELECT vec_id AS word_id, embedding::DOUBLE[] AS vec FROM embeddings WHERE vec_id < {N}), pr AS (SELECT word_id AS inst_id, word_id AS wt, (word_id + 1) % {N} AS wr FROM e)"
-NEG = f"{EMB}, ins AS (SELECT inst_id, wt, wr, 1 AS label FROM pr UNION ALL SELECT inst_id, wt, {sql_draw("'42|' || inst_id || '|' || j")} % {N} AS wr, 0 AS label FROM pr, (SELECT unnest(generate_series(1, {K})) AS j))"
+K = 10
+EMB = f"e AS (SELECT vec_id AS word_id, embedding::DOUBLE[] AS vec FROM embeddings), sz AS (SELECT count(*) AS size FROM e), pr AS (SELECT word_id AS inst_id, word_id AS wt, (word_id + 1) % size AS wr FROM e, sz)"
+NEG = f"{EMB}, ins AS (SELECT inst_id, wt, wr, 1 AS label FROM pr UNION ALL SELECT inst_id, wt, {sql_draw("'42|' || inst_id || '|' || j")} % size AS wr, 0 AS label FROM pr, sz, (SELECT unnest(generate_series(1, {K})) AS j))"
 DOT = f"{NEG}, dt AS (SELECT ins.*, a.vec AS vt, b.vec AS vr, list_inner_product(a.vec, b.vec) AS x FROM ins JOIN e a ON a.word_id = wt JOIN e b ON b.word_id = wr)"
 
 
 def fixed_vectors(s, d) -> DataFrame:
-    return table(s, d, "embeddings").filter(F.col("vec_id") < N).select(F.col("vec_id").alias("word_id"), F.col("embedding").cast("array<double>").alias("vec"))
+    return table(s, d, "embeddings").select(F.col("vec_id").alias("word_id"), F.col("embedding").cast("array<double>").alias("vec"))
+
+
+def fixed_size(s, d) -> int:
+    return table(s, d, "embeddings").count()
 
 
 def fixed_pairs(s, d) -> DataFrame:
-    return fixed_vectors(s, d).select(F.col("word_id").alias("inst_id"), F.col("word_id").alias("wt"), ((F.col("word_id") + 1) % N).alias("wr"))
+    return fixed_vectors(s, d).select(F.col("word_id").alias("inst_id"), F.col("word_id").alias("wt"), ((F.col("word_id") + 1) % fixed_size(s, d)).alias("wr"))
 
 
 def instances(s, d) -> DataFrame:
-    return objective.negatives(fixed_pairs(s, d), N, K)
+    return objective.negatives(fixed_pairs(s, d), fixed_size(s, d), K)
 
 
 _Z = f"{EMB}, z AS (SELECT a.word_id AS wt, ln(sum(exp(list_inner_product(a.vec, b.vec)))) AS z FROM e a, e b GROUP BY 1), sm AS (SELECT wt, wr, list_inner_product(a.vec, b.vec) - z AS log_p FROM pr JOIN z USING (wt) JOIN e a ON a.word_id = wt JOIN e b ON b.word_id = wr)"
 
 
-@query("O1_log_likelihood", f"WITH {_Z} SELECT round(sum(log_p) / {N}, 6) AS log_likelihood FROM sm")
+@query("O1_log_likelihood", f"WITH {_Z} SELECT round(sum(log_p) / (SELECT size FROM sz), 6) AS log_likelihood FROM sm")
 def _(s, d):
     return objective.log_likelihood(fixed_pairs(s, d).drop("inst_id"), fixed_vectors(s, d)).select(F.round("log_likelihood", 6).alias("log_likelihood"))
 
@@ -120,9 +124,9 @@ def _(s, d):
     return objective.pair_gradients(instances(s, d), fixed_vectors(s, d)).select("word_id", "dim", F.round("g", 6).alias("g"))
 
 
-@query("O11_nce", f"WITH {DOT}, y AS (SELECT *, x - ln({K} / {float(N)}) AS y FROM dt) SELECT inst_id, wt, wr, label, round(-label * ln(1 / (1 + exp(-y))) - (1 - label) * ln(1 - 1 / (1 + exp(-y))), 6) AS loss FROM y")
+@query("O11_nce", f"WITH {DOT}, y AS (SELECT *, x - ln({K} / size::DOUBLE) AS y FROM dt, sz) SELECT inst_id, wt, wr, label, round(-label * ln(1 / (1 + exp(-y))) - (1 - label) * ln(1 - 1 / (1 + exp(-y))), 6) AS loss FROM y")
 def _(s, d):
-    return objective.nce_loss(instances(s, d), fixed_vectors(s, d), K, N).select("inst_id", "wt", "wr", "label", F.round("loss", 6).alias("loss"))
+    return objective.nce_loss(instances(s, d), fixed_vectors(s, d), K, fixed_size(s, d)).select("inst_id", "wt", "wr", "label", F.round("loss", 6).alias("loss"))
 
 
 @query("E10_dot_count", f"WITH {BENCH} SELECT (SELECT count(*) FROM enc) * 11 AS sampled, (SELECT count(*) FROM enc) * (SELECT count(*) FROM voc) AS softmax")
@@ -205,13 +209,19 @@ def _(s, d):
 
 # ---- measures -------------------------------------------------------------------------------------------------------
 
-_COS = "p AS (SELECT a.vec_id AS i, b.vec_id AS j, (a.label = b.label)::INT::DOUBLE AS gold, list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) AS c FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id AND b.vec_id < 100)"
+#: Each vector with eight others drawn by md5, each pair once.
+_COS = f"""dr AS (
+  SELECT DISTINCT least(vec_id, o) AS i, greatest(vec_id, o) AS j
+  FROM (SELECT vec_id, {sql_draw("'judged|' || vec_id || '|' || k")} % (SELECT count(*) FROM embeddings) AS o FROM embeddings, (SELECT unnest(generate_series(1, 8)) AS k)) WHERE o <> vec_id
+), p AS (SELECT i, j, a.label AS li, b.label AS lj, (a.label = b.label)::INT::DOUBLE AS gold, list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) AS c FROM dr JOIN embeddings a ON a.vec_id = i JOIN embeddings b ON b.vec_id = j)"""
 
 
 def judged_embeddings(s, d) -> DataFrame:
-    e = table(s, d, "embeddings").filter("vec_id < 100").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("v"))
+    e = table(s, d, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("v"))
+    other = F.explode(F.transform(F.sequence(F.lit(1), F.lit(8)), lambda k: numbers.draw("judged", F.col("vec_id"), k) % fixed_size(s, d)))
+    met = e.select("vec_id", other.alias("o")).filter("o <> vec_id").select(F.least("vec_id", "o").alias("i"), F.greatest("vec_id", "o").alias("j")).distinct()
     a, b = e.toDF("i", "li", "vi"), e.toDF("j", "lj", "vj")
-    return a.join(F.broadcast(b), F.col("i") < F.col("j")).select("i", "j", (F.col("li") == F.col("lj")).cast("double").alias("gold"), numbers.cosine(F.col("vi"), F.col("vj")).alias("c"))
+    return met.join(a, "i").join(b, "j").select("i", "j", "li", "lj", (F.col("li") == F.col("lj")).cast("double").alias("gold"), numbers.cosine(F.col("vi"), F.col("vj")).alias("c"))
 
 
 @query("E1_cosine", f"WITH {_COS} SELECT i, j, round(c, 6) AS cosine FROM p")
@@ -227,9 +237,10 @@ def _(s, d):
     return evaluate.spearman(judged_embeddings(s, d).withColumn("c", F.round("c", 12)), "gold", "c").select(F.round("rho", 6).alias("rho"), "covered")
 
 
-@query("E3_evaluate", f"WITH {_COS}, q AS (SELECT * FROM p WHERE i < 50 AND j < 50), r AS (SELECT {_RANK('gold')} AS a, {_RANK('round(c, 12)')} AS b FROM q) SELECT round(corr(a, b), 6) AS rho, count(*) AS covered FROM r")
+@query("E3_evaluate", f"WITH {_COS}, q AS (SELECT * FROM p WHERE li < 5 AND lj < 5), r AS (SELECT {_RANK('gold')} AS a, {_RANK('round(c, 12)')} AS b FROM q) SELECT round(corr(a, b), 6) AS rho, count(*) AS covered FROM r")
 def _(s, d):
-    v = table(s, d, "embeddings").filter("vec_id < 50").select(F.col("vec_id").cast("string").alias("word"), F.col("embedding").alias("vec"))
+    """The words known are those of the labels below 5; pairs with another word are skipped."""
+    v = table(s, d, "embeddings").filter("label < 5").select(F.col("vec_id").cast("string").alias("word"), F.col("embedding").alias("vec"))
     gold = judged_embeddings(s, d).select(F.col("i").cast("string").alias("w1"), F.col("j").cast("string").alias("w2"), "gold")
     return evaluate.spearman(evaluate.judged(v, gold).withColumn("cosine", F.round("cosine", 12)), "gold", "cosine").select(F.round("rho", 6).alias("rho"), "covered")
 
@@ -264,13 +275,13 @@ def _(s, d):
     return evaluate.pair_agreement(fixed_pairs(s, d), fixed_vectors(s, d)).select(F.round("mean_cosine", 6).alias("mean_cosine"), "pairs")
 
 
-_KNN = "m AS (SELECT q.vec_id AS query, e.vec_id AS neighbour, list_cosine_similarity(q.embedding::DOUBLE[], e.embedding::DOUBLE[]) AS c FROM embeddings q JOIN embeddings e ON q.vec_id < 5 AND q.vec_id <> e.vec_id)"
+_KNN = "m AS (SELECT q.vec_id AS query, e.vec_id AS neighbour, list_cosine_similarity(q.embedding::DOUBLE[], e.embedding::DOUBLE[]) AS c FROM embeddings q JOIN embeddings e ON q.vec_id % 20 = 0 AND q.vec_id <> e.vec_id)"
 
 
 @query("W13_neighbours", f"WITH {_KNN} SELECT query, row_number() OVER (PARTITION BY query ORDER BY c DESC, neighbour)::INT AS rank, neighbour, round(c, 6) AS cosine FROM m QUALIFY rank <= 10")
 def _(s, d):
     v = table(s, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("vec"))
-    return evaluate.neighbours(v, v.filter("vec_id < 5").select("vec_id"), 10, "vec_id").withColumn("cosine", F.round("cosine", 6))
+    return evaluate.neighbours(v, v.filter("vec_id % 20 = 0").select("vec_id"), 10, "vec_id").withColumn("cosine", F.round("cosine", 6))
 
 
 _RETRO = f"{EMB}, ed AS (SELECT wt AS a, wr AS b FROM pr UNION SELECT wr, wt FROM pr), r0 AS (SELECT word_id, k, vec[k] AS x FROM e, (SELECT unnest(generate_series(1, 64)) AS k)), m1 AS (SELECT a, k, avg(x) AS m FROM ed JOIN r0 ON word_id = b GROUP BY ALL), r1 AS (SELECT r0.word_id, r0.k, (x + m) / 2 AS x FROM r0 JOIN m1 ON a = word_id AND m1.k = r0.k), m2 AS (SELECT a, k, avg(x) AS m FROM ed JOIN r1 ON word_id = b GROUP BY ALL), r2 AS (SELECT r0.word_id, r0.k, (x + m) / 2 AS x FROM r0 JOIN m2 ON a = word_id AND m2.k = r0.k)"
@@ -343,8 +354,9 @@ query("E4_sweep_gloss_synonym")(lambda s, d: _swept(s, d, gloss_sources(s, d), G
 
 
 def _points(s, d, method: str) -> DataFrame:
-    v = table(s, d, "embeddings").filter("vec_id < 26").select(F.col("vec_id").cast("string").alias("word"), F.col("embedding").alias("vec"))
-    return baselines.project(v, method)
+    """t-SNE shows 26 words, as the reference does: those first by md5."""
+    v = table(s, d, "embeddings").select(F.col("vec_id").cast("string").alias("word"), F.col("embedding").alias("vec"))
+    return baselines.project(v.orderBy(F.md5("word")).limit(26) if method == "tsne" else v, method)
 
 
 query("W10_tsne")(lambda s, d: _points(s, d, "tsne"))

@@ -43,6 +43,11 @@ def dropped(spark: SparkSession, *paths: str) -> None:
         where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def exists(spark: SparkSession, path: str) -> bool:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(where)
+
+
 def lean_batches(spark: SparkSession, rows: int = 1000) -> None:
     """Hand whole texts to Python at most so many at a time (a setting of the session that may change while it runs)."""
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"

@@ -94,3 +94,102 @@ def test_projection_meets_the_perplexity():
     assert np.allclose(entropy, math.log2(15), atol=1e-4)
     _, losses = baselines.tsne_points(x, 15, 200)
     assert losses[-1] < losses[0]
+
+
+def test_shards_without_text_and_odd_rows(spark):
+    docs = spark.createDataFrame([(1, "a b c a b c"), (2, None), (3, ""), (4, "a")], "doc_id long, text string")
+    cfg = trainer.Config(dim=4, min_count=1, passes=1, shards=6, rounds_per_pass=2)
+    assert trainer.fit_cbow(docs, cfg).vectors().count() == 3
+
+
+def test_a_run_that_was_cut_off_goes_on(spark, planted, tmp_path):
+    docs, sources, gold, cfg = planted
+    cfg = dataclasses.replace(cfg, passes=1, rates={"list": 0.05})
+    rows = lambda m: sorted((r["word"], tuple(r["vec"])) for r in m.vectors().collect())
+    whole = rows(trainer.fit_joint(docs, sources, cfg, run_dir=f"file://{tmp_path}/a"))
+    import shutil
+
+    shutil.rmtree(tmp_path / "a" / "vectors-2")
+    again = trainer.fit_joint(docs, sources, cfg, run_dir=f"file://{tmp_path}/a")
+    assert rows(again) == whole and [x["round"] for x in again.log] == [1]
+    assert whole == rows(trainer.fit_joint(docs, sources, cfg))
+
+
+def test_warm_start_keeps_known_words(spark, planted):
+    docs, _, _, cfg = planted
+    cfg = dataclasses.replace(cfg, passes=1, rounds_per_pass=1)
+    first = trainer.fit_cbow(docs, cfg)
+    more = spark.createDataFrame([(1, "w1 fresh")], "doc_id long, text string")
+    still = dataclasses.replace(cfg, base_rate=1e-9)
+    old = {r["word"]: r["vec"] for r in first.vectors().collect()}
+    new = {r["word"]: r["vec"] for r in trainer.fit_joint(more, {}, still, start=first.both()).vectors().collect()}
+    assert set(new) == {"w1", "fresh"} and np.allclose(new["w1"], old["w1"], atol=1e-5)
+
+
+def test_translation_and_ranking_steps_go_down():
+    rng = np.random.default_rng(5)
+    w = rng.normal(size=(8, 3))
+    h, r, t, n = np.array([0]), np.array([1]), np.array([2]), np.array([[3, 4]])
+    lost = lambda m: sum(max(0.0, 5 + ((m[0] + m[1] - m[2]) ** 2).sum() - ((m[0] + m[1] - m[k]) ** 2).sum()) for k in (3, 4)) / 2
+    slope = np.zeros_like(w)
+    for i in np.ndindex(w.shape):
+        up, down = w.copy(), w.copy()
+        up[i] += 1e-6
+        down[i] -= 1e-6
+        slope[i] = (lost(up) - lost(down)) / 2e-6
+    moved = w.copy()
+    trainer.translation_step(moved, h, r, t, n, 1e-3, 5.0)
+    assert np.allclose(moved - w, -1e-3 * slope, atol=1e-7)
+    o = rng.normal(size=(8, 3))
+    ctx, has, target, noise = np.array([[0, 1]]), np.ones((1, 2), bool), np.array([2]), np.array([[3, 4]])
+    rank = lambda a, b: sum(max(0.0, 9 + (b[k] - b[2]) @ (a[0] + a[1]) / 2) for k in (3, 4)) / 2
+    a, b = w.copy(), o.copy()
+    trainer.window_step(a, b, ctx, has, target, noise, 1e-2, 9.0)
+    assert rank(a, b) < rank(w, o)
+
+
+def test_typed_contexts_and_graph_relations(spark):
+    t = spark.createDataFrame([(f"n{k % 6}", "has" if k % 2 else "is", f"c{k % 3}") for k in range(60)] + [(None, "is", "c1")], "word string, rel string, ctx string")
+    cfg = trainer.Config(dim=4, min_count=1, passes=2, shards=2, rounds_per_pass=1)
+    assert {r["word"] for r in baselines.typed_context_vectors(t, cfg).collect()} == {f"n{k}" for k in range(6)}
+    docs = spark.createDataFrame([(k, f"n{k % 6} c{k % 3} n{k % 2}") for k in range(20)], "doc_id long, text string")
+    got = {r["word"] for r in baselines.graph_joint(docs, t, cfg).collect()}
+    assert got == {f"n{k}" for k in range(6)} | {f"c{k}" for k in range(3)} | {"rel:has", "rel:is"}
+
+
+def test_class_merges_are_the_least_losses():
+    n = np.array([[0, 9, 8, 1], [5, 0, 1, 7], [4, 1, 0, 8], [2, 6, 7, 0.0]])
+
+    def information(groups):
+        q = np.array([[sum(n[a, b] for a in x for b in y) for y in groups] for x in groups]) / n.sum()
+        e = q.sum(1)[:, None] * q.sum(0)[None]
+        return (q[q > 0] * np.log2(q[q > 0] / e[q > 0])).sum()
+
+    groups = [[k] for k in range(4)]
+    for a, b in baselines.merged_classes(n):
+        i, j = (next(k for k, g in enumerate(groups) if x in g) for x in (a, b))
+        made = lambda i, j: [g for k, g in enumerate(groups) if k not in (i, j)] + [groups[i] + groups[j]]
+        best = max(information(made(x, y)) for x in range(len(groups)) for y in range(x + 1, len(groups)))
+        assert information(made(i, j)) == pytest.approx(best)
+        groups = made(i, j)
+
+
+def test_as_of_spans_ties_and_nulls(spark):
+    from paircouple.operators import asof
+
+    left = spark.createDataFrame([(1, "a", 100), (2, "a", 100_000), (3, "b", 5), (4, None, 5), (5, "a", 50), (6, "c", None)], "id int, k string, s long").withColumn("t", F.timestamp_seconds("s"))
+    right = spark.createDataFrame([("a", 60, 1), ("a", 100, 2), ("a", 100, 3), ("b", 9, 4), (None, 1, 5)], "k string, s long, v int").withColumn("u", F.timestamp_seconds("s")).drop("s")
+    got = {r["id"]: r["v"] for r in asof.as_of(left, right, "k", "t", "u", ["v"], 1000).collect()}
+    assert got == {1: 3, 2: 3, 3: None, 4: None, 5: None, 6: None}
+
+
+def test_kendall_and_bootstrap(spark):
+    rng = np.random.default_rng(4)
+    x = rng.integers(0, 9, 60).astype(float)
+    y = x + rng.normal(0, 4, 60)
+    df = spark.createDataFrame([(k, float(a), float(b)) for k, (a, b) in enumerate(zip(x, y))], "id int, a double, b double")
+    s = np.sign(x[:, None] - x) * np.sign(y[:, None] - y)
+    tau = s.sum() / np.sqrt((x[:, None] != x).sum() * (y[:, None] != y).sum())
+    assert evaluate.kendall(df, "a", "b").first()["tau"] == pytest.approx(tau)
+    r, i = evaluate.spearman(df, "a", "b").first()["rho"], evaluate.bootstrap(df, "a", "b", "id").first()
+    assert i["low"] < r < i["high"] and i["high"] - i["low"] < 0.6
