@@ -1,12 +1,16 @@
 """Approximate nearest neighbours by vantage-point trees, one for each shard.
 
 The largest inner product is the nearest point once every vector has one more component that makes
-all of a shard equally long. A tree node has a vantage point; its rows are halved by their distance
-to it and each half keeps the least and greatest of these. A search first walks to one leaf for a
-radius (the distance of the k-th best so far), then visits the tree: by the triangle inequality a
-half is out of reach if its distances lie further from the query's own than the radius. ``factor``
-times the radius is used; 1 is exact search, less prunes more and may miss. Many queries walk a tree
-together, each node with those that still reach it.
+all of them equally long. A shard has a tree for each band of like norms (the longest at most
+``BAND`` times the shortest), so that this component is small whatever the longest vector of the
+shard, and a query is brought to the length of the band, which leaves the order of its products. A
+tree node has a vantage point; its rows are halved by their distance to it and each half keeps the
+least and greatest of these. A search takes the bands from the longest on. It first walks to one leaf
+for a radius (the distance of the k-th best so far), then visits the tree: by the triangle inequality
+a half is out of reach if its distances lie further from the query's own than the radius. ``factor``
+times the radius is used; 1 is exact search, less prunes more and may miss. A band whose norm times
+the query's is below the k-th best product holds nothing. Many queries walk a tree together, each
+node with those that still reach it.
 
 Equal vectors of a shard are one point with its smallest ids. Scores are recomputed for the points
 kept, each in the same way, so equal vectors tie and smaller ids win.
@@ -25,18 +29,33 @@ from . import blocks
 
 K, FACTOR = 20, 0.2
 LEAF, SHARD_ROWS, PACK_ROWS, SPARE = 128, 16_384, 256, 8
+BAND = 1.05
+
+
+def banded(norms: np.ndarray) -> list[tuple[int, int]]:
+    """Slices of descending norms, each as long as its longest is at most BAND times its shortest."""
+    out, lo = [], 0
+    while lo < len(norms):
+        hi = lo + int(np.searchsorted(-norms[lo:], -norms[lo] / BAND, "right"))
+        out.append((lo, max(hi, lo + 1)))
+        lo = out[-1][1]
+    return out
 
 
 def grown(ids: np.ndarray, v: np.ndarray, k: int = K, leaf: int = LEAF, seed: int = 5) -> dict:
-    """A shard's tree; ids ascend. Rows are reordered so that every node is a slice of them."""
+    """A shard's trees; ids ascend. Rows are reordered so that every node is a slice of them; roots: (node, norm) of each band."""
     points, first, back, times = np.unique(v, axis=0, return_index=True, return_inverse=True, return_counts=True)
     order = np.argsort(back, kind="stable")
     start = np.concatenate([[0], np.cumsum(times)])
     owners = [ids[order[start[p] : min(start[p + 1], start[p] + k + 1)]] for p in range(len(points))]
-    norm2 = (points**2).sum(axis=1)
-    far2 = float(norm2.max())
-    space = np.column_stack([points, np.sqrt(np.maximum(far2 - norm2, 0.0))])
-    draw, place, nodes = np.random.default_rng(seed), np.arange(len(points)), []
+    norm = np.sqrt((points**2).sum(axis=1))
+    place = np.argsort(-norm, kind="stable")
+    bands = banded(norm[place])
+    far = np.empty(len(points))
+    for lo, hi in bands:
+        far[place[lo:hi]] = norm[place[lo]]
+    space = np.column_stack([points, np.sqrt(np.maximum(far**2 - norm**2, 0.0))])
+    draw, nodes = np.random.default_rng(seed), []
 
     def grow(lo: int, hi: int) -> int:
         me = len(nodes)
@@ -52,18 +71,20 @@ def grown(ids: np.ndarray, v: np.ndarray, k: int = K, leaf: int = LEAF, seed: in
         nodes[me] = (lo, hi, (vantage, *bounds), (grow(lo, lo + mid), grow(lo + mid, hi)))
         return me
 
-    grow(0, len(points))
+    longest = [float(norm[place[lo]]) for lo, _ in bands]
+    roots = [(grow(lo, hi), r) for (lo, hi), r in zip(bands, longest, strict=True)]
     rank = np.empty(len(points), np.int64)
     rank[place] = np.arange(len(points))
     nodes = [(lo, hi, cut and (int(rank[cut[0]]), *cut[1:]), kids) for lo, hi, cut, kids in nodes]
-    return {"points": points[place], "space": space[place], "far2": far2, "owners": [owners[p] for p in place], "nodes": nodes}
+    return {"points": points[place], "space": space[place], "owners": [owners[p] for p in place], "nodes": nodes, "roots": roots}
 
 
 class Walk:
     def __init__(self, tree: dict, queries: np.ndarray, k: int, factor: float) -> None:
         self.tree, self.q, self.factor = tree, queries, factor
         self.k = min(k + 1 + SPARE, len(tree["points"]))
-        self.norm2 = (queries**2).sum(axis=1)
+        self.norm = np.sqrt((queries**2).sum(axis=1))
+        self.far, self.scale = 0.0, np.ones(len(queries))
         self.best = np.full((len(queries), self.k), -np.inf)
         self.at = np.full((len(queries), self.k), -1, np.int64)
         self.radius = np.full(len(queries), np.inf)
@@ -73,7 +94,20 @@ class Walk:
 
     def distance(self, who: np.ndarray, point: int) -> np.ndarray:
         s = self.q[who] @ self.tree["points"][point]
-        return np.sqrt(np.maximum(self.norm2[who] + self.tree["far2"] - 2 * s, 0.0))
+        return self.apart(s, who)
+
+    def apart(self, scores: np.ndarray, who: np.ndarray) -> np.ndarray:
+        """Distance in the band, where query and point are ``far`` long, of an inner product."""
+        return np.sqrt(np.maximum(2 * self.far**2 - 2 * scores * self.scale[who], 0.0))
+
+    def enter(self, node: int, far: float) -> None:
+        """Searches a band for all queries that it can still serve."""
+        who = np.flatnonzero(~(self.best[:, self.kth] > self.norm * far * (1 + 1e-9)))
+        self.far, self.scale = far, far / self.norm
+        self.radius[who] = self.apart(self.best[who, self.kth], who)
+        self.home[:] = -1
+        self.first(node, who)
+        self.visit(node, who)
 
     def meet(self, node: int, who: np.ndarray) -> None:
         lo, hi, _, _ = self.tree["nodes"][node]
@@ -89,8 +123,7 @@ class Walk:
         every, place = np.take_along_axis(every, part, 1), np.take_along_axis(place, part, 1)
         by = np.argsort(-every, axis=1, kind="stable")
         self.best[who], self.at[who] = np.take_along_axis(every, by, 1), np.take_along_axis(place, by, 1)
-        with np.errstate(invalid="ignore"):
-            self.radius[who] = np.sqrt(np.maximum(self.norm2[who] + self.tree["far2"] - 2 * self.best[who, self.kth], 0.0))
+        self.radius[who] = self.apart(self.best[who, self.kth], who)
 
     def first(self, node: int, who: np.ndarray) -> None:
         """Each query's nearest leaf."""
@@ -120,16 +153,15 @@ class Walk:
                 mine = near == (half == turn)
                 lo, hi = cut[1 + 2 * half], cut[2 + 2 * half]
                 gap = np.maximum(lo - d, d - hi)
-                go = who[mine & (gap <= self.factor * self.radius[who] + 1e-9)]
+                go = who[mine & (gap <= self.factor * self.radius[who] + 1e-9 * self.far)]
                 if len(go):
                     self.visit(kids[half], go)
 
 
 def nearest(tree: dict, ids: np.ndarray, queries: np.ndarray, k: int = K, factor: float = FACTOR) -> list[tuple[int, np.ndarray, np.ndarray]]:
     walk = Walk(tree, queries, k, factor)
-    everyone = np.arange(len(queries))
-    walk.first(0, everyone)
-    walk.visit(0, everyone)
+    for root, far in tree["roots"]:
+        walk.enter(root, far)
     out = []
     for own, q, at in zip(ids.tolist(), queries, walk.at, strict=True):
         at = at[at >= 0]

@@ -194,6 +194,20 @@ def test_vantage_point_trees_with_factor_one_are_exact(spark):
         assert np.allclose([got[q][k][1] for k in range(1, 21)], s[order])
 
 
+@pytest.mark.parametrize("sigma, outlier", [(0.0, 1.0), (0.0, 3.0), (0.0, 10.0), (0.5, 1.0), (0.5, 30.0)])
+def test_vantage_point_trees_find_most_neighbours_whatever_the_norms(sigma, outlier):
+    draw, n = np.random.default_rng(0), 4000
+    v = draw.normal(size=(n, 64))
+    v *= (np.exp(sigma * draw.normal(size=n)) / np.linalg.norm(v, axis=1))[:, None]
+    v[17] *= outlier
+    asked = np.arange(0, n, 80)
+    scores = v[asked] @ v.T
+    scores[np.arange(len(asked)), asked] = -np.inf
+    found = vptree.nearest(vptree.grown(np.arange(n), v), asked, v[asked])
+    hits = [len(set(i.tolist()) & set(np.argsort(-s)[:20].tolist())) for (_, i, _), s in zip(found, scores, strict=True)]
+    assert np.mean(hits) / 20 >= 0.9
+
+
 def test_vectors_of_an_empty_table(spark):
     none = spark.createDataFrame([], "vec_id long, embedding array<float>")
     assert bitslice_topk.exact_top_k(none, F.col("id") % 50 == 0).count() == 0
