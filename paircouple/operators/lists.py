@@ -109,10 +109,14 @@ def html_lists(pages: DataFrame, min_entries: int = 2) -> DataFrame:
     return out.select("page_id", "run", items.alias("entries")).filter(F.size("entries") >= min_entries)
 
 
-def extracted(docs_sentences: DataFrame, most: int = MAX_ENTRIES) -> DataFrame:
-    """All patterns, as doc_id, sent_no, pattern, run, entries: filtered comma runs, coordinations and phrase patterns."""
+def extracted(docs_sentences: DataFrame, most: int | None = None) -> DataFrame:
+    """All patterns, as doc_id, sent_no, pattern, run, entries: filtered comma runs, coordinations and phrase patterns.
+
+    ``most`` drops comma runs of more entries; without it none goes.
+    """
     base = ["doc_id", "sent_no", "pattern", "run", "entries"]
-    runs = capped(uniform_length(comma_runs(docs_sentences)), most).withColumn("pattern", F.lit("comma"))
+    runs = uniform_length(comma_runs(docs_sentences))
+    runs = (runs if most is None else capped(runs, most)).withColumn("pattern", F.lit("comma"))
     pairs = coordinations(docs_sentences).withColumn("pattern", F.lit("coordination"))
     out = runs.select(base).unionByName(pairs.select(base))
     for p in PATTERNS:

@@ -7,6 +7,9 @@ from pyspark.sql import functions as F
 
 from ..functions import text
 
+#: Words of a block: the pairs of two blocks are what one row may hold.
+BLOCK = 64
+
 
 def from_definitions(defs: DataFrame, stop: list[str] | None = None) -> DataFrame:
     """wt, wr: the headword with each word of its gloss."""
@@ -20,16 +23,24 @@ def from_synonyms(syns: DataFrame) -> DataFrame:
 
 
 def from_lists(lists: DataFrame, entry_words: str = "all", directed: str = "both") -> DataFrame:
-    """wt, wr: words of any two entries of one list, made inside its row.
+    """wt, wr: words of any two entries of one list, however long.
 
+    A list is dealt out in blocks of its words, each of which meets the list block by block: no row holds the
+    pairs of more than two blocks, and the pairs of a long list are made by many tasks.
     entry_words: all words of an entry, its last one ('head') or the entry as one ('phrase').
     directed: both ways, or 'once' with the earlier entry first.
     """
     words = {"all": lambda e: F.split(e, " "), "head": lambda e: F.array(F.element_at(F.split(e, " "), -1)), "phrase": lambda e: F.array(F.replace(e, F.lit(" "), F.lit("_")))}[entry_words]
     each = F.flatten(F.transform("entries", lambda e, i: F.transform(words(e), lambda w: F.struct(i.alias("i"), w.alias("w")))))
     meet = (lambda a, b: a["i"] < b["i"]) if directed == "once" else (lambda a, b: a["i"] != b["i"])
-    made = F.flatten(F.transform("each", lambda a: F.transform(F.filter("each", lambda b: meet(a, b)), lambda b: F.struct(a["w"].alias("wt"), b["w"].alias("wr")))))
-    return lists.select(each.alias("each")).select(F.inline(made))
+    last = F.floor((F.size("each") - 1) / BLOCK).cast("int")
+    block = lambda c: F.slice("each", F.col(c) * BLOCK + 1, F.lit(BLOCK))
+    # A given number of partitions: by their bytes, which are few, adaptive execution would make them one.
+    tasks = int(lists.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = lists.select(each.alias("each")).filter(F.size("each") > 0).select("each", F.explode(F.sequence(F.lit(0), last)).alias("a")).repartition(tasks)
+    met = dealt.select("each", "a", F.explode(F.sequence(F.col("a") if directed == "once" else F.lit(0), last)).alias("b")).select(block("a").alias("left"), block("b").alias("right"))
+    made = F.flatten(F.transform("left", lambda a: F.transform(F.filter("right", lambda b: meet(a, b)), lambda b: F.struct(a["w"].alias("wt"), b["w"].alias("wr")))))
+    return met.select(F.inline(made))
 
 
 def cleaned(pairs: DataFrame, vocab: DataFrame | None = None, drop_self: bool = True, weigh: bool = True) -> DataFrame:

@@ -26,7 +26,8 @@ def vocab(spark: SparkSession, d: str, n: int = MIN_COUNT) -> DataFrame:
 
 
 def document_lists(spark: SparkSession, d: str) -> DataFrame:
-    return lists.capped(lists.uniform_length(lists.comma_runs(sents(spark, d))))
+    """Lists of any length; the SQL of the queries over them leaves out those of more than 50 entries."""
+    return lists.uniform_length(lists.comma_runs(sents(spark, d)))
 
 
 def joined(df: DataFrame) -> DataFrame:

@@ -1,9 +1,12 @@
 """Miners on sentences of our own."""
 
+from collections import Counter
+
 import pytest
 from pyspark.sql import functions as F
 
 from paircouple.operators import corpus, entries, lists, pairs
+from paircouple.plans import catalogue
 
 
 def sents(spark, *texts):
@@ -56,6 +59,22 @@ def test_list_pairs_are_all_directed_pairs(spark):
     assert pairs.from_lists(one, directed="once").count() == 6
 
 
+@pytest.mark.parametrize("directed", ["both", "once"])
+def test_pairs_of_long_lists_are_whole(spark, directed):
+    some = [[f"{k}x{i} {i % 7}" for i in range(n)] for k, n in enumerate((1, 2, 32, 33, 64, 65, 473))] + [[]]
+    want = Counter((a, b) for e in some for i, x in enumerate(e) for j, y in enumerate(e) if (i < j if directed == "once" else i != j) for a in x.split() for b in y.split())
+    got = pairs.from_lists(spark.createDataFrame([(e,) for e in some], "entries array<string>"), directed=directed)
+    assert {(r["wt"], r["wr"]): r["count"] for r in got.groupBy("wt", "wr").count().collect()} == want
+
+
+def test_list_queries_keep_long_lists(spark, tmp_path):
+    entries_ = [f"w{i}" for i in range(60)]
+    spark.createDataFrame([(1, "en", ", ".join(entries_))], "doc_id long, lang string, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    weights = {(r["wt"], r["wr"]): r["weight"] for r in catalogue.QUERIES["P3_list_pairs"](spark, str(tmp_path)).collect()}
+    assert weights == {(a, b): 1 for a in entries_ for b in entries_ if a != b}
+    assert [(r["pattern"], r["n"]) for r in catalogue.QUERIES["LM12_union"](spark, str(tmp_path)).collect()] == [("comma", 1)]
+
+
 def test_tagged_entries(spark):
     one = spark.createDataFrame([("<entry><hw>Mend</hw><def>to put right <note>old use</note></def><def>to sew up</def><syn>repair, mend, fix</syn></entry>",)], "entry string")
     kept, cut = (entries.tagged_entries(one, inner=i).first() for i in ("unwrap", "delete"))
