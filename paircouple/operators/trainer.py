@@ -41,6 +41,7 @@ class Config:
     rates: dict[str, float] = dataclasses.field(default_factory=dict)
     ratios: dict[str, float] = dataclasses.field(default_factory=dict)
     decay: str = "linear"
+    #: 'cbow_done': pairs by ratio until the text ends; 'fixed_iters': each pair pair_iters times, whatever the ratio.
     until: str = "cbow_done"
     pair_iters: int = 1
     power: float = 0.75
@@ -128,6 +129,12 @@ def with_relations(vocab: DataFrame, triples: DataFrame) -> DataFrame:
     return vocab.select("word", "word_id", "n").unionByName(names.join(F.broadcast(first)).select("word", (F.col("first") + at).cast("long").alias("word_id"), F.lit(0).cast("long").alias("n")))
 
 
+def _visits(pairs_: int, iters: int, passes: int, now: int) -> np.ndarray:
+    """How often each pair of a slice is due in pass ``now``: ``iters`` times over all passes, as evenly as can be."""
+    start = np.arange(pairs_) % passes
+    return (iters * (now + 1) + start) // passes - (iters * now + start) // passes
+
+
 def _windows(ids: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
     offsets = np.array([*range(-window, 0), *range(1, window + 1)])
     at = np.arange(len(ids))[:, None] + offsets
@@ -203,7 +210,7 @@ def fit_joint(docs: DataFrame, sources: dict[str, DataFrame] | None = None, cfg:
         mine = F.floor(F.col("slice") / cfg.shards) == part
         rows = text.filter(mine).select((F.col("slice") % cfg.shards).alias("shard"), F.lit("").alias("source"), F.col("doc_id").alias("at"), "ids")
         triple = None if mined is None else F.array_compact(F.array("wt", "rel", "wr")) if "rel" in mined.columns else F.array("wt", "wr")
-        if mined is not None and (cfg.until == "cbow_done" or r < cfg.pair_iters * cfg.rounds_per_pass):
+        if mined is not None:
             rows = rows.unionByName(mined.filter(mine).select((F.col("slice") % cfg.shards).alias("shard"), "source", F.lit(0).cast("long").alias("at"), triple.alias("ids")))
         now = state.select(F.lit(-1).alias("shard"), "word_id", "vec", "out", "count")
         changed = _round(rows, now, cfg, size, r, rate, {n: cfg.rates[n] * scale for n in live})
@@ -257,9 +264,28 @@ def _round(rows: DataFrame, state: DataFrame, cfg: Config, size: int, r: int, ra
             p = work[work["source"] == n]["ids"].tolist()
             p = np.array(p, np.int64).reshape(-1, len(p[0]) if len(p) else 2)
             mined[n], place[n] = p[np.lexsort(p.T[::-1])], 0
+            if cfg.until == "fixed_iters":
+                mined[n] = np.repeat(mined[n], _visits(len(p), cfg.pair_iters, cfg.passes, r // cfg.rounds_per_pass), axis=0)
             own = np.random.default_rng([cfg.seed + 1, r, int(key[0])])
             mined[n] = mined[n][own.permutation(len(mined[n]))]
         pair_draw = np.random.default_rng([cfg.seed + 2, r, int(key[0])])
+
+        def pair_steps(n: str, take: int) -> None:
+            at = (place[n] + np.arange(take)) % len(mined[n])  # the source begins again until the text ends
+            place[n] += take
+            p = mined[n][at]
+            noisy = pair_draw.integers(0, size, (take, cfg.negatives))
+            if p.shape[1] == 3:
+                translation_step(w, *p.T, noisy, rates[n], cfg.margin)
+            else:
+                pair_step(w, p[:, 0], p[:, 1], noisy, rates[n])
+
+        def visited(n: str, upto: int) -> None:
+            """Pair steps in mini-batches until so many are made."""
+            while place[n] < upto:
+                pair_steps(n, min(cfg.batch, upto - place[n]))
+
+        seen, targets = 0, sum(len(t) for t in texts if len(t) >= 2)
         for ids in texts:
             ids = np.array(ids, np.int64)
             if len(ids) < 2:
@@ -278,18 +304,18 @@ def _round(rows: DataFrame, state: DataFrame, cfg: Config, size: int, r: int, ra
                     ctx, target = ids[own][0::2][:, None], ids[own][1::2]
                     has = np.ones((len(target), 1), bool)
                 window_step(w, o, ctx, has, target, drawn(len(target)), rate, cfg.margin if cfg.arch == "ranking" else None)
-                for n, alpha in rates.items():
+                seen += own.stop - own.start
+                for n in rates:
+                    if cfg.until == "fixed_iters":
+                        visited(n, len(mined[n]) * seen // targets)
+                        continue
                     due[n] += cfg.ratios[n] * (own.stop - own.start)
                     take, due[n] = int(due[n]), due[n] % 1
                     if take and len(mined[n]):
-                        at = (place[n] + np.arange(take)) % len(mined[n])  # the source begins again until the text ends
-                        place[n] += take
-                        p = mined[n][at]
-                        noisy = pair_draw.integers(0, size, (take, cfg.negatives))
-                        if p.shape[1] == 3:
-                            translation_step(w, *p.T, noisy, alpha, cfg.margin)
-                        else:
-                            pair_step(w, p[:, 0], p[:, 1], noisy, alpha)
+                        pair_steps(n, take)
+        if cfg.until == "fixed_iters":
+            for n in rates:  # where the shard has no text
+                visited(n, len(mined[n]))
         dw, do = w - w0, o - o0
         on, on_out = np.abs(dw).max(axis=1) > 0, np.abs(do).max(axis=1) > 0
         at = np.flatnonzero(on | on_out)

@@ -86,6 +86,28 @@ def test_pairs_raise_the_correlation(spark, planted):
     assert rho(0.05) > rho(0.0)
 
 
+@pytest.mark.parametrize("iters", [1, 2, 3, 5])
+def test_fixed_iterations_visit_each_pair_so_often(spark, iters):
+    """Pairs of words of their own, drawn without negatives at a small rate: a visit moves a word by half the rate times the other."""
+    docs = spark.createDataFrame([(k, " ".join(f"{s}{i}" for i in range(40) for s in "ab")) for k in range(5)], "doc_id long, text string")
+    some = spark.createDataFrame([(f"a{i}", f"b{i}") for i in range(40)], "wt string, wr string")
+    cfg = trainer.Config(dim=16, window=2, min_count=1, negatives=0, passes=3, base_rate=1e-12, decay="none", until="fixed_iters", pair_iters=iters, batch=16, shards=2, rounds_per_pass=2, ratios={"list": 0.01})
+    rows = lambda m: {r["word"]: np.array(r["vec"], np.float64) for r in m.vectors().collect()}
+    start, end = rows(trainer.fit_cbow(docs, cfg)), rows(trainer.fit_joint(docs, {"list": some}, dataclasses.replace(cfg, rates={"list": 1e-3})))
+    made = [(end[f"a{i}"] - start[f"a{i}"]) @ start[f"b{i}"] / (0.5e-3 * start[f"b{i}"] @ start[f"b{i}"]) for i in range(40)]
+    assert np.allclose(made, iters, atol=0.1)
+
+
+def test_stop_rules_differ_as_queries(spark, tmp_path):
+    from paircouple.plans import catalogue
+
+    text = [(k, "en", ". ".join(", ".join(f"w{(k * 7 + i * j) % 24}" for i in range(6)) for j in range(1, 6))) for k in range(60)]
+    spark.createDataFrame(text, "doc_id long, lang string, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    joint, fixed = (sorted(map(tuple, catalogue.QUERIES[q](spark, str(tmp_path)).collect())) for q in ("J1_joint_lists", "J8_fixed_iters"))
+    assert len(joint) == len(fixed) > 0
+    assert joint != fixed
+
+
 def test_projection_meets_the_perplexity():
     x = np.random.default_rng(0).normal(size=(40, 5))
     d = ((x[:, None] - x[None]) ** 2).sum(axis=2)
