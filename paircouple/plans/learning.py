@@ -14,7 +14,8 @@ from ..sources.tables import table
 from .mining import docs, document_lists, vocab
 from .registry import query, sql_draw, sql_vocab, sql_words
 
-# ---- contexts, over the small table `benchmark` (words of 2 occurrences or more) -------------------------------------
+# ---- contexts: over `documents` (words of 5 occurrences or more) under names that end in _documents, without SQL, which is
+# too slow there; and over the small table `benchmark` (words of 2 or more) as the fixture that SQL checks -------------------------------------
 
 BENCH = f"""tok AS (SELECT item_id, i, w[i] AS word FROM (SELECT item_id, w, unnest(generate_series(1, len(w))) AS i FROM (SELECT item_id, {sql_words('text')} AS w FROM benchmark))
 ), cnt AS (SELECT word, count(*) AS n FROM tok GROUP BY word
@@ -30,29 +31,46 @@ def bench(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
     return corpus.encoded(items, v, "item_id"), v
 
 
-@query("G1_windows", f"WITH {WIN(8)} SELECT item_id AS doc_id, pos::INT AS pos, target, string_agg(ctx::VARCHAR, ' ' ORDER BY beside) AS ctx FROM win GROUP BY ALL")
-def _(s, d):
-    return contexts.cbow_windows(bench(s, d)[0]).select("doc_id", "pos", "target", F.array_join(F.col("ctx").cast("array<string>"), " ").alias("ctx"))
+def whole_text(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """Encoded documents and their vocabulary."""
+    v, _ = scratch.written(vocab(s, d), "text-vocabulary")
+    return corpus.encoded(docs(s, d), v), v
 
 
-@query("G2_skipgrams", f"WITH {WIN(8)} SELECT item_id AS doc_id, pos::INT AS pos, target, ctx FROM win")
-def _(s, d):
-    return contexts.skipgram_pairs(bench(s, d)[0])
+def of_text(name: str, sql: str | None = None):
+    """Registers a query of a text: ``name`` over the fixture and, over all documents, ``name`` with _documents."""
 
+    def put(f):
+        query(name, sql)(lambda s, d: f(s, d, bench))
+        query(f"{name}_documents")(lambda s, d: f(s, d, whole_text))
+        return f
 
-@query("G4_cooccurrence", f"WITH {WIN(4)} SELECT target AS a, ctx AS b, count(*) AS n FROM win GROUP BY ALL")
-def _(s, d):
-    return contexts.cooccurrence(bench(s, d)[0], 4)
+    return put
 
 
-@query("G5_ppmi", f"WITH {WIN(4)}, c AS (SELECT target AS a, ctx AS b, count(*) AS n FROM win GROUP BY ALL), v AS (SELECT a, b, log2(n * (sum(n) OVER ())::DOUBLE / ((sum(n) OVER (PARTITION BY a))::DOUBLE * sum(n) OVER (PARTITION BY b))) AS p FROM c) SELECT a, b, round(p, 6) AS ppmi FROM v WHERE p > 0.0000001")
-def _(s, d):
-    return contexts.ppmi(contexts.cooccurrence(bench(s, d)[0], 4)).filter("ppmi > 0.0000001").select("a", "b", F.round("ppmi", 6).alias("ppmi"))
+@of_text("G1_windows", f"WITH {WIN(8)} SELECT item_id AS doc_id, pos::INT AS pos, target, string_agg(ctx::VARCHAR, ' ' ORDER BY beside) AS ctx FROM win GROUP BY ALL")
+def _(s, d, of):
+    return contexts.cbow_windows(of(s, d)[0]).select("doc_id", "pos", "target", F.array_join(F.col("ctx").cast("array<string>"), " ").alias("ctx"))
 
 
-@query("G6_ngram", f"WITH {BENCH}, g AS (SELECT word_id AS h, lead(word_id) OVER (PARTITION BY item_id ORDER BY pos) AS w FROM enc), c AS (SELECT h, w, count(*) AS n FROM g WHERE w IS NOT NULL GROUP BY ALL) SELECT h AS history, w AS word, round(n / sum(n) OVER (PARTITION BY h), 6) AS p FROM c")
-def _(s, d):
-    return contexts.ngram_model(bench(s, d)[0]).select(F.col("history")[0].alias("history"), "word", F.round("p", 6).alias("p"))
+@of_text("G2_skipgrams", f"WITH {WIN(8)} SELECT item_id AS doc_id, pos::INT AS pos, target, ctx FROM win")
+def _(s, d, of):
+    return contexts.skipgram_pairs(of(s, d)[0])
+
+
+@of_text("G4_cooccurrence", f"WITH {WIN(4)} SELECT target AS a, ctx AS b, count(*) AS n FROM win GROUP BY ALL")
+def _(s, d, of):
+    return contexts.cooccurrence(of(s, d)[0], 4)
+
+
+@of_text("G5_ppmi", f"WITH {WIN(4)}, c AS (SELECT target AS a, ctx AS b, count(*) AS n FROM win GROUP BY ALL), v AS (SELECT a, b, log2(n * (sum(n) OVER ())::DOUBLE / ((sum(n) OVER (PARTITION BY a))::DOUBLE * sum(n) OVER (PARTITION BY b))) AS p FROM c) SELECT a, b, round(p, 6) AS ppmi FROM v WHERE p > 0.0000001")
+def _(s, d, of):
+    return contexts.ppmi(contexts.cooccurrence(of(s, d)[0], 4)).filter("ppmi > 0.0000001").select("a", "b", F.round("ppmi", 6).alias("ppmi"))
+
+
+@of_text("G6_ngram", f"WITH {BENCH}, g AS (SELECT word_id AS h, lead(word_id) OVER (PARTITION BY item_id ORDER BY pos) AS w FROM enc), c AS (SELECT h, w, count(*) AS n FROM g WHERE w IS NOT NULL GROUP BY ALL) SELECT h AS history, w AS word, round(n / sum(n) OVER (PARTITION BY h), 6) AS p FROM c")
+def _(s, d, of):
+    return contexts.ngram_model(of(s, d)[0]).select(F.col("history")[0].alias("history"), "word", F.round("p", 6).alias("p"))
 
 
 # ---- objectives, on fixed vectors: the table `embeddings`; pairs (i, i+1), the last with the first -------------------------------------------
@@ -100,10 +118,12 @@ def _(s, d):
 _RANGES = f"{BENCH}, pw AS (SELECT word_id, pow(n, 0.75) AS w FROM voc), rg AS (SELECT word_id, (sum(w) OVER (ORDER BY word_id) - w) / sum(w) OVER () AS lo, sum(w) OVER (ORDER BY word_id) / sum(w) OVER () AS hi FROM pw)"
 
 
-@query("O3_negatives_powered", f"WITH {_RANGES}, q AS (SELECT i AS inst_id, i AS wt, j::INT AS j, {sql_draw("'42|' || i || '|' || j")} / 4294967296.0 AS u FROM (SELECT unnest(generate_series(0, 199)) AS i), (SELECT unnest(generate_series(1, 10)) AS j)) SELECT inst_id, j, wt, word_id AS wr FROM q JOIN rg ON u >= lo AND u < hi")
-def _(s, d):
-    asked = s.range(200).select(F.col("id").alias("inst_id"), F.col("id").alias("wt"))
-    return objective.powered_negatives(asked, objective.noise_ranges(bench(s, d)[1]))
+@of_text("O3_negatives_powered", f"WITH {_RANGES}, q AS (SELECT i AS inst_id, i AS wt, j::INT AS j, {sql_draw("'42|' || i || '|' || j")} / 4294967296.0 AS u FROM (SELECT unnest(generate_series(0, 199)) AS i), (SELECT unnest(generate_series(1, 10)) AS j)) SELECT inst_id, j, wt, word_id AS wr FROM q JOIN rg ON u >= lo AND u < hi")
+def _(s, d, of):
+    """Of 200 fixed instances over the fixture; of each word over all documents."""
+    v = of(s, d)[1]
+    asked = s.range(200) if of is bench else v.select(F.col("word_id").alias("id"))
+    return objective.powered_negatives(asked.select(F.col("id").alias("inst_id"), F.col("id").alias("wt")), objective.noise_ranges(v))
 
 
 @query("O4_labels", f"WITH {NEG} SELECT label, count(*) AS n FROM ins GROUP BY label")
@@ -129,9 +149,9 @@ def _(s, d):
     return objective.nce_loss(instances(s, d), fixed_vectors(s, d), K, fixed_size(s, d)).select("inst_id", "wt", "wr", "label", F.round("loss", 6).alias("loss"))
 
 
-@query("E10_dot_count", f"WITH {BENCH} SELECT (SELECT count(*) FROM enc) * 11 AS sampled, (SELECT count(*) FROM enc) * (SELECT count(*) FROM voc) AS softmax")
-def _(s, d):
-    e, v = bench(s, d)
+@of_text("E10_dot_count", f"WITH {BENCH} SELECT (SELECT count(*) FROM enc) * 11 AS sampled, (SELECT count(*) FROM enc) * (SELECT count(*) FROM voc) AS softmax")
+def _(s, d, of):
+    e, v = of(s, d)
     n = e.agg(F.sum(F.size("ids")).cast("long").alias("t"))
     return n.join(F.broadcast(v.agg(F.count(F.lit(1)).alias("v")))).select((F.col("t") * (K + 1)).alias("sampled"), (F.col("t") * F.col("v")).alias("softmax"))
 
@@ -169,8 +189,8 @@ _LAB = f"""{WIN(2)}, dm AS (SELECT unnest(generate_series(1, {DIM})) AS k),
  lab AS (SELECT item_id, pos, 0 AS slot, target AS wr, 1 AS label FROM tg UNION ALL SELECT item_id, pos, j, {sql_draw("'n|' || item_id || '|' || pos || '|' || j")} % (SELECT count(*) FROM voc), 0 FROM tg, (SELECT unnest(generate_series(1, {NEGS})) AS j))"""
 
 
-def _start(s, d):
-    enc, v = bench(s, d)
+def _start(s, d, of):
+    enc, v = of(s, d)
     size = v.count()
     inst = F.struct(F.col("doc_id"), F.col("pos"))
     win, _ = scratch.written(contexts.cbow_windows(enc, 2).withColumn("inst_id", inst), "step-windows")
@@ -181,27 +201,27 @@ def _start(s, d):
     return win.select("inst_id", "ctx"), lab, vec("a"), vec("b")
 
 
-def _stepped(s, d, n: int) -> DataFrame:
-    win, lab, w, o = _start(s, d)
+def _stepped(s, d, n: int, of) -> DataFrame:
+    win, lab, w, o = _start(s, d, of)
     for _ in range(n):
         w, o = (scratch.written(x, "step")[0] for x in objective.cbow_step(win, lab, w, o, 0.05))
     return w.select("word_id", F.posexplode("vec").alias("dim", "x")).select("word_id", F.col("dim").cast("long").alias("dim"), F.round("x", 6).alias("x"))
 
 
 _OUT = lambda n: f"SELECT word_id, k - 1 AS dim, round(x, 6) AS x FROM w{n}"
-query("J12_cbow_step1", f"WITH {_LAB},{_sql_step('w0', 'o0', 1)} {_OUT(1)}")(lambda s, d: _stepped(s, d, 1))
-query("J12_cbow_step2", f"WITH {_LAB},{_sql_step('w0', 'o0', 1)},{_sql_step('w1', 'o1', 2)} {_OUT(2)}")(lambda s, d: _stepped(s, d, 2))
+of_text("J12_cbow_step1", f"WITH {_LAB},{_sql_step('w0', 'o0', 1)} {_OUT(1)}")(lambda s, d, of: _stepped(s, d, 1, of))
+of_text("J12_cbow_step2", f"WITH {_LAB},{_sql_step('w0', 'o0', 1)},{_sql_step('w1', 'o1', 2)} {_OUT(2)}")(lambda s, d, of: _stepped(s, d, 2, of))
 
 
-@query("G3_context_mean", f"WITH {_LAB} SELECT item_id AS doc_id, pos::INT AS pos, k - 1 AS dim, round(avg(x), 6) AS h FROM win JOIN w0 ON word_id = ctx GROUP BY ALL")
-def _(s, d):
-    win, _, w, _ = _start(s, d)
+@of_text("G3_context_mean", f"WITH {_LAB} SELECT item_id AS doc_id, pos::INT AS pos, k - 1 AS dim, round(avg(x), 6) AS h FROM win JOIN w0 ON word_id = ctx GROUP BY ALL")
+def _(s, d, of):
+    win, _, w, _ = _start(s, d, of)
     return objective.context_mean(win, w).select("inst_id.doc_id", "inst_id.pos", F.col("dim").cast("long").alias("dim"), F.round("h", 6).alias("h"))
 
 
-@query("O9_cbow_loss", f"WITH {_LAB},{_sql_step('w0', 'o0', 1)} SELECT round(avg(greatest(s, 0) - s * label + ln(1 + exp(-abs(s)))), 6) AS mean_loss, count(*) AS instances FROM x1")
-def _(s, d):
-    win, lab, w, o = _start(s, d)
+@of_text("O9_cbow_loss", f"WITH {_LAB},{_sql_step('w0', 'o0', 1)} SELECT round(avg(greatest(s, 0) - s * label + ln(1 + exp(-abs(s)))), 6) AS mean_loss, count(*) AS instances FROM x1")
+def _(s, d, of):
+    win, lab, w, o = _start(s, d, of)
     h = objective.context_mean(win, w)
     x = lab.join(h, "inst_id").join(o.select(F.col("word_id").alias("wr"), F.posexplode("vec").alias("dim", "o")), ["wr", "dim"]).groupBy("inst_id", "slot", "label").agg(F.sum(F.col("h") * F.col("o")).alias("x"))
     return x.agg(F.round(F.avg(numbers.logistic_loss(F.col("x"), F.col("label"))), 6).alias("mean_loss"), F.count(F.lit(1)).alias("instances"))
@@ -326,7 +346,7 @@ query("B6_skipgram")(lambda s, d: long_form(trainer.fit_skipgram(docs(s, d), SMA
 query("B2_lsa")(lambda s, d: long_form(baselines.lsa_vectors(docs(s, d), 8, 5, 1000)))
 query("B3_lda")(lambda s, d: long_form(baselines.lda_vectors(docs(s, d), 4, 5, 1000)))
 query("B11_spark_skipgram")(lambda s, d: long_form(baselines.spark_skipgram(docs(s, d), 16, 20)))
-query("B13_ppmi_svd")(lambda s, d: baselines.ppmi_vectors(bench(s, d)[0], 8))
+query("B13_ppmi_svd")(lambda s, d: baselines.ppmi_vectors(whole_text(s, d)[0], 8))
 
 
 def language_gold(s: SparkSession, d: str, min_count: int = 20, per_kind: int = 1500) -> DataFrame:

@@ -114,9 +114,9 @@ def _(s, d):
     return s.sql("SELECT wt, wr, round(pc_dot(a.vec, b.vec), 6) AS dot, round(pc_cosine(a.vec, b.vec), 6) AS cosine, round(pc_sigmoid(pc_dot(a.vec, b.vec)), 6) AS f FROM pc_pairs JOIN pc_vectors a ON a.word_id = wt JOIN pc_vectors b ON b.word_id = wr")
 
 
-@query("U6_sql_windows", f"WITH {learning.WIN(2)} SELECT item_id AS doc_id, pos::INT AS pos, string_agg(ctx::VARCHAR, ' ' ORDER BY beside) AS ctx FROM win GROUP BY ALL")
-def _(s, d):
-    sql_functions.register(s, pc_text=learning.bench(s, d)[0])
+@learning.of_text("U6_sql_windows", f"WITH {learning.WIN(2)} SELECT item_id AS doc_id, pos::INT AS pos, string_agg(ctx::VARCHAR, ' ' ORDER BY beside) AS ctx FROM win GROUP BY ALL")
+def _(s, d, of):
+    sql_functions.register(s, pc_text=of(s, d)[0])
     return s.sql("SELECT doc_id, pos, array_join(cast(w AS ARRAY<STRING>), ' ') AS ctx FROM (SELECT doc_id, pc_windows(ids, 2) AS all FROM pc_text) LATERAL VIEW posexplode(all) AS pos, w WHERE size(w) > 0")
 
 

@@ -2,6 +2,7 @@
 
 import dataclasses
 import math
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -108,6 +109,25 @@ def test_stop_rules_differ_as_queries(spark, tmp_path):
     assert joint != fixed
 
 
+def test_context_queries_cover_all_documents(spark, tmp_path):
+    from paircouple.plans import catalogue
+
+    rng = np.random.default_rng(5)
+    texts = [[f"w{rng.integers(12)}" for _ in range(30)] for _ in range(20)]
+    spark.createDataFrame([(k, "en", " ".join(t)) for k, t in enumerate(texts)], "doc_id long, lang string, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    rows = lambda q: catalogue.QUERIES[q](spark, str(tmp_path)).collect()
+    ids = {r["word"]: r["word_id"] for r in rows("C5_vocab")}
+    assert len(ids) == 12
+    met = Counter((ids[t[i]], ids[t[j]]) for t in texts for i in range(30) for j in range(max(0, i - 4), min(30, i + 5)) if i != j)
+    assert {(r["a"], r["b"]): r["n"] for r in rows("G4_cooccurrence_documents")} == met
+    assert len(rows("G1_windows_documents")) == 600
+    after = Counter(ids[t[i]] for t in texts for i in range(29))
+    grams = Counter((ids[t[i]], ids[t[i + 1]]) for t in texts for i in range(29))
+    assert {(r["history"], r["word"]): r["p"] for r in rows("G6_ngram_documents")} == {k: pytest.approx(n / after[k[0]], abs=1e-6) for k, n in grams.items()}
+    assert {r["word_id"] for r in rows("B13_ppmi_svd")} == set(ids.values())
+    assert {r["inst_id"] for r in rows("O3_negatives_powered_documents")} == set(ids.values())
+
+
 def test_projection_meets_the_perplexity():
     x = np.random.default_rng(0).normal(size=(40, 5))
     d = ((x[:, None] - x[None]) ** 2).sum(axis=2)
