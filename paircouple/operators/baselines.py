@@ -19,31 +19,32 @@ def one_hot(vocab: DataFrame) -> DataFrame:
     return vocab.join(F.broadcast(vocab.agg(F.count(F.lit(1)).alias("size")))).select("word", "word_id", "size", F.col("word_id").alias("at"))
 
 
-def _terms(docs: DataFrame, min_df: int, size: int):
+def _terms(docs: DataFrame, min_df: int):
+    """All words of min_df documents or more, and the rows of the term matrix (tf, tfidf)."""
     from pyspark.ml.feature import IDF, CountVectorizer
 
     words = docs.select("doc_id", text.words(F.col("text")).alias("words"))
-    counted = CountVectorizer(inputCol="words", outputCol="tf", minDF=min_df, vocabSize=size).fit(words)
-    tf = counted.transform(words)
+    counted = CountVectorizer(inputCol="words", outputCol="tf", minDF=min_df, vocabSize=2**31 - 1).fit(words)
+    tf, _ = scratch.written(counted.transform(words).select("doc_id", "tf"), "terms")
     return counted.vocabulary, IDF(inputCol="tf", outputCol="tfidf").fit(tf).transform(tf)
 
 
-def lsa_vectors(docs: DataFrame, dim: int = 16, min_df: int = 5, size: int = 5000) -> DataFrame:
+def lsa_vectors(docs: DataFrame, dim: int = 16, min_df: int = 5) -> DataFrame:
     """word, vec: right singular vectors of the weighted document-term matrix, scaled by the singular values."""
     from pyspark.mllib.linalg import Vectors
     from pyspark.mllib.linalg.distributed import RowMatrix
 
-    words, rows = _terms(docs, min_df, size)
+    words, rows = _terms(docs, min_df)
     svd = RowMatrix(rows.select("tfidf").rdd.map(lambda r: Vectors.fromML(r[0]))).computeSVD(min(dim, len(words)), computeU=False)
     v = svd.V.toArray() * svd.s.toArray()
     return docs.sparkSession.createDataFrame([(w, [float(x) for x in r]) for w, r in zip(words, v, strict=True)], "word string, vec array<double>")
 
 
-def lda_vectors(docs: DataFrame, topics: int = 8, min_df: int = 5, size: int = 5000, seed: int = 1) -> DataFrame:
+def lda_vectors(docs: DataFrame, topics: int = 8, min_df: int = 5, seed: int = 1) -> DataFrame:
     """word, vec: a word's share of each topic."""
     from pyspark.ml.clustering import LDA
 
-    words, rows = _terms(docs, min_df, size)
+    words, rows = _terms(docs, min_df)
     m = LDA(k=topics, maxIter=5, seed=seed, featuresCol="tf").fit(rows).topicsMatrix().toArray()
     m = m / np.maximum(m.sum(axis=1, keepdims=True), 1e-12)
     return docs.sparkSession.createDataFrame([(w, [float(x) for x in r]) for w, r in zip(words, m, strict=True)], "word string, vec array<double>")

@@ -343,8 +343,8 @@ query("J1_joint_lists")(lambda s, d: long_form(trainer.fit_joint(docs(s, d), lis
 query("J1_joint_gloss_synonym")(lambda s, d: long_form(trainer.fit_joint(docs(s, d), gloss_sources(s, d), GLOSS_CFG).vectors()))
 query("J8_fixed_iters")(lambda s, d: long_form(trainer.fit_joint(docs(s, d), list_source(s, d), dataclasses.replace(LISTS_CFG, until="fixed_iters")).vectors()))
 query("B6_skipgram")(lambda s, d: long_form(trainer.fit_skipgram(docs(s, d), SMALL).vectors()))
-query("B2_lsa")(lambda s, d: long_form(baselines.lsa_vectors(docs(s, d), 8, 5, 1000)))
-query("B3_lda")(lambda s, d: long_form(baselines.lda_vectors(docs(s, d), 4, 5, 1000)))
+query("B2_lsa")(lambda s, d: long_form(baselines.lsa_vectors(docs(s, d), 8, 5)))
+query("B3_lda")(lambda s, d: long_form(baselines.lda_vectors(docs(s, d), 4, 5)))
 query("B11_spark_skipgram")(lambda s, d: long_form(baselines.spark_skipgram(docs(s, d), 16, 20)))
 query("B13_ppmi_svd")(lambda s, d: baselines.ppmi_vectors(whole_text(s, d)[0], 8))
 

@@ -128,6 +128,16 @@ def test_context_queries_cover_all_documents(spark, tmp_path):
     assert {r["inst_id"] for r in rows("O3_negatives_powered_documents")} == set(ids.values())
 
 
+@pytest.mark.parametrize("name", ["B2_lsa", "B3_lda"])
+def test_term_baselines_give_every_word_a_vector(spark, tmp_path, name):
+    from paircouple.plans import catalogue
+
+    text = [(k, "en", " ".join(f"w{i}" for i in range(k % 5, 1300, 2)) + f" rare{k}") for k in range(30)]
+    spark.createDataFrame(text, "doc_id long, lang string, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    words = {r["word"] for r in catalogue.QUERIES[name](spark, str(tmp_path)).select("word").distinct().collect()}
+    assert words == {f"w{i}" for i in range(1300)}
+
+
 def test_projection_meets_the_perplexity():
     x = np.random.default_rng(0).normal(size=(40, 5))
     d = ((x[:, None] - x[None]) ** 2).sum(axis=2)
