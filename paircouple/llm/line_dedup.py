@@ -41,9 +41,8 @@ def line_table(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def word_count(line: Column) -> Column:
-    """Words of a line: what its spaces part, without those at its ends."""
-    inner = F.trim(line)
-    return F.when(inner == "", 0).otherwise(F.length(inner) - F.length(F.replace(inner, F.lit(" "), F.lit(""))) + 1)
+    """Words of a line: its runs of characters that are not white space of any script."""
+    return F.regexp_count(line, F.lit(r"(?U)\S+"))
 
 
 def _ranked(keys: DataFrame, by: list[str]) -> DataFrame:

@@ -109,6 +109,15 @@ def test_line_dedup_of_lines_that_repeat_in_one_document(spark):
     assert got["text"] == "\n".join([line])
 
 
+@pytest.mark.parametrize("space", [" ", "\t", "\u00a0", " \t  ", "\u3000"])
+def test_line_dedup_counts_words_between_any_white_space(spark, space):
+    passage = space.join(f"v{i}" for i in range(60))
+    docs = table(spark, [f"first\n{passage}", f"second\n{passage}"])
+    assert {r["doc_id"]: r["text"] for r in line_dedup.dedup_lines(docs).collect()} == {0: f"first\n{passage}", 1: "second"}
+    short = space.join(f"v{i}" for i in range(49))
+    assert line_dedup.dedup_lines(table(spark, [f"first\n{short}", f"second\n{short}"])).filter("size(dedup_runs) > 0").count() == 0
+
+
 def test_mixing_shares_out_by_weight(spark, odd, empty):
     docs = table(spark, ["w " * 10] * 300)
     levels = {"source": F.col("source")}
