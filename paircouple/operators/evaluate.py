@@ -3,23 +3,38 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Sequence
+from concurrent.futures import ThreadPoolExecutor
+from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .. import scratch
 from ..functions import numbers
+from . import corpus
 
 
-def average_rank(col: str, *part: str) -> Column:
-    """Ranks from 1; ties share the mean of their ranks."""
-    w = Window.partitionBy(*part).orderBy(col)
-    ties = Window.partitionBy(*part, col)
-    return F.rank().over(w) + (F.count(F.lit(1)).over(ties) - 1) / 2.0
+def with_ranks(df: DataFrame, col: str, name: str, *part: str) -> DataFrame:
+    """``name``: the rank of ``col`` in its part, from 1; ties share the mean of their ranks. No task ranks all rows:
+    values are counted, then summed in order over ranges."""
+    keys = [*part, col]
+    n = df.groupBy(*keys).agg(F.count(F.lit(1)).alias("__n"))
+    upto = corpus.running(n, [F.asc(k) for k in keys], F.col("__n"), "__upto")
+    if part:
+        before = upto.groupBy(*part).agg(F.min(F.col("__upto") - F.col("__n")).alias("__before"))
+        same = [F.col(f"__p{i}").eqNullSafe(F.col(p)) for i, p in enumerate(part)]
+        upto = upto.join(before.withColumnsRenamed({p: f"__p{i}" for i, p in enumerate(part)}), reduce(lambda x, y: x & y, same)).withColumn("__upto", F.col("__upto") - F.col("__before"))
+    ranks = upto.select(*[F.col(k).alias(f"__k{i}") for i, k in enumerate(keys)], (F.col("__upto") - (F.col("__n") - 1) / 2.0).alias(name))
+    return df.join(ranks, reduce(lambda x, y: x & y, [F.col(f"__k{i}").eqNullSafe(F.col(k)) for i, k in enumerate(keys)])).drop(*[f"__k{i}" for i in range(len(keys))])
 
 
 def spearman(scores: DataFrame, a: str, b: str, *part: str) -> DataFrame:
     """One row for each part: rho (null where one side is constant) and covered (pairs)."""
-    r = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull()).withColumns({"__a": average_rank(a, *part), "__b": average_rank(b, *part)})
+    held = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull()).select(*part, F.col(a).cast("double").alias("__x"), F.col(b).cast("double").alias("__y"))
+    held, _ = scratch.written(held, "ranked-scores")
+    r = with_ranks(with_ranks(held, "__x", "__a", *part), "__y", "__b", *part)
     spread = F.stddev_pop("__a") * F.stddev_pop("__b")
     return r.groupBy(*part).agg((F.covar_pop("__a", "__b") / F.nullif(spread, F.lit(0.0))).alias("rho"), F.count(F.lit(1)).alias("covered"))
 
@@ -36,23 +51,32 @@ def evaluate(vectors: DataFrame, gold: DataFrame, oov: str = "skip") -> DataFram
     return spearman(judged(vectors, gold, oov), "gold", "cosine")
 
 
-def alpha_sweep(fit: Callable[[float], DataFrame], alphas: Sequence[float], golds: dict[str, DataFrame], source: str) -> DataFrame:
-    """source, alpha, gold_set, rho, covered; ``fit`` trains at a rate and gives word, vec. Put 0 among the rates for the baseline."""
+def alpha_sweep(fit: Callable[[float], DataFrame], alphas: Sequence[float], golds: dict[str, DataFrame], source: str, together: int = 4) -> DataFrame:
+    """source, alpha, gold_set, rho, covered; ``fit`` trains at a rate and gives word, vec. Put 0 among the rates for the baseline.
+
+    So many rates are trained at a time, each as jobs of its own.
+    """
+    with ThreadPoolExecutor(together) as pool:
+        trained = list(pool.map(fit, alphas))
     out = None
-    for alpha in alphas:
-        vectors = fit(alpha)
+    for alpha, vectors in zip(alphas, trained, strict=True):
         for name, gold in golds.items():
             row = evaluate(vectors, gold).select(F.lit(source).alias("source"), F.lit(float(alpha)).alias("alpha"), F.lit(name).alias("gold_set"), "rho", "covered")
             out = row if out is None else out.unionByName(row)
     return out
 
 
-def best_alpha(sweep: DataFrame) -> DataFrame:
-    """The best rate of each source and set, its gain over rate 0, and how it was selected: on the test set itself."""
+def best_alpha(sweep: DataFrame, chosen_on: str | None = None) -> DataFrame:
+    """The best rate of each source and set, its gain over rate 0, and how it was selected: on the test set itself,
+    or with ``chosen_on`` by the rho of that gold set, whose values are then left out of what is reported."""
     w = Window.partitionBy("source", "gold_set").orderBy(F.desc("rho"), "alpha")
     base = sweep.filter("alpha = 0").select("source", "gold_set", F.col("rho").alias("baseline"))
-    top = sweep.withColumn("nth", F.row_number().over(w)).filter("nth = 1")
-    return top.join(base, ["source", "gold_set"], "left").select("source", "gold_set", "alpha", "rho", (F.col("rho") - F.col("baseline")).alias("gain"), F.lit("test").alias("selected_on"))
+    if chosen_on is None:
+        top = sweep.withColumn("nth", F.row_number().over(w)).filter("nth = 1")
+    else:
+        rate = sweep.filter(F.col("gold_set") == chosen_on).withColumn("nth", F.row_number().over(w)).filter("nth = 1").select("source", "alpha")
+        top = sweep.filter(F.col("gold_set") != chosen_on).join(rate, ["source", "alpha"])
+    return top.join(base, ["source", "gold_set"], "left").select("source", "gold_set", "alpha", "rho", (F.col("rho") - F.col("baseline")).alias("gain"), F.lit("test" if chosen_on is None else "dev").alias("selected_on"))
 
 
 def turnover(sweep: DataFrame) -> DataFrame:
@@ -96,22 +120,59 @@ def pearson(scores: DataFrame, a: str, b: str) -> DataFrame:
     return held.agg((F.covar_pop(a, b) / F.nullif(F.stddev_pop(a) * F.stddev_pop(b), F.lit(0.0))).alias("r"), F.count(F.lit(1)).alias("covered"))
 
 
-def kendall(scores: DataFrame, a: str, b: str, most: int = 20_000) -> DataFrame:
-    """tau_b of the judged pairs: agreeing less disagreeing pairs, ties taken out of the norm on their own side.
+def inversions(order: np.ndarray) -> int:
+    """How many pairs of a sequence of distinct whole numbers stand in falling order: by their bits, from the highest."""
+    x, total = np.unique(order, return_inverse=True)[1].astype(np.int64), 0
+    for bit in range(max(int(len(x) - 1).bit_length(), 0) - 1, -1, -1):
+        group, one = x >> (bit + 1), (x >> bit) & 1
+        zeros = np.cumsum(1 - one)
+        end = np.searchsorted(group, group, "right") - 1
+        total += int((zeros[end] - zeros)[one == 1].sum())
+        x = x[np.argsort(x >> bit, kind="stable")]
+    return total
+
+
+#: Rows that one task counts by itself.
+KENDALL_BLOCK = 1 << 16
 
-    It compares every two rows of a gold set, which people judge and so is small: more than ``most`` rows are an error.
+
+def kendall(scores: DataFrame, a: str, b: str, block: int = KENDALL_BLOCK) -> DataFrame:
+    """tau_b and covered: agreeing less disagreeing pairs, ties taken out of the norm on their own side.
+
+    Disagreeing pairs are the inversions of the places by ``b`` of rows placed by ``a``, ties placed as the other
+    side is. Two rows of one block of places by ``a`` meet there; two of one block of places by ``b``, if not
+    there; all others are counted from how many rows each two blocks share. No two rows are joined.
     """
-    held = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull()).select(F.col(a).cast("double").alias("a"), F.col(b).cast("double").alias("b"))
-    n = held.limit(most + 1).count()
-    if n > most:
-        raise ValueError(f"more than {most} judged pairs: take spearman")
-    each = F.array_agg(F.struct("a", "b"))
-    row = held.crossJoin(F.broadcast(held.agg(each.alias("every")))) if n else held.withColumn("every", F.array(F.struct("a", "b")))
-    one = lambda f: F.aggregate("every", F.lit(0).cast("long"), lambda s, y: s + f(y))
-    sign = lambda y: (F.signum(F.col("a") - y["a"]) * F.signum(F.col("b") - y["b"])).cast("long")
-    differs = lambda c: one(lambda y: (F.col(c) != y[c]).cast("long"))
-    sums = row.select(one(sign).alias("s"), differs("a").alias("x"), differs("b").alias("y")).agg(F.sum("s").alias("s"), F.sum("x").alias("x"), F.sum("y").alias("y"), F.count(F.lit(1)).alias("covered"))
-    return sums.select((F.col("s") / F.nullif(F.sqrt(F.col("x").cast("double") * F.col("y")), F.lit(0.0))).alias("tau"), "covered")
+    held = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull()).select(F.col(a).cast("double").alias("x"), F.col(b).cast("double").alias("y"))
+    first = corpus.dense_ids(held, [F.asc("x"), F.asc("y")], "at")
+    placed, path = scratch.written(corpus.dense_ids(first, [F.asc("y"), F.asc("at")], "to"), "placed")
+    n = placed.count()
+    block = max(block, -(-n // 2048))
+    placed = placed.withColumns({"row": F.floor(F.col("at") / block), "col": F.floor(F.col("to") / block)})
+
+    def within(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"d": [inversions(pdf.sort_values(["row", "at"])["to"].to_numpy())]})
+
+    def across(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        # Within a block of rows the places rise, so that only rows of different blocks are counted.
+        return pd.DataFrame({"d": [inversions(pdf.sort_values(["row", "to"])["to"].to_numpy())]})
+
+    mine = placed.groupBy("row").applyInPandas(within, "d long").unionByName(placed.groupBy("col").applyInPandas(across, "d long")).agg(F.coalesce(F.sum("d"), F.lit(0))).first()[0]
+    size = max(1, -(-n // block))
+    cells = np.zeros((size, size))
+    for c in placed.groupBy("row", "col").agg(F.count(F.lit(1)).alias("n")).collect():  # at most 2048 by 2048 blocks
+        cells[c["row"], c["col"]] = c["n"]
+    after = np.cumsum(cells[::-1], axis=0)[::-1] - cells  # rows of later blocks, by block of places
+    before = np.cumsum(after, axis=1) - after  # and of earlier places
+    away = int((cells * before).sum())
+    two = lambda c: F.coalesce(F.sum(c * (c - 1) / 2), F.lit(0.0))
+    m = F.col("m")
+    ties = {k: placed.groupBy(*g).agg(F.count(F.lit(1)).cast("double").alias("m")).agg(two(m)).first()[0] for k, g in {"x": ["x"], "y": ["y"], "both": ["x", "y"]}.items()}
+    scratch.dropped(scores.sparkSession, path)
+    pairs = n * (n - 1) / 2
+    norm = ((pairs - ties["x"]) * (pairs - ties["y"])) ** 0.5
+    tau = (pairs - ties["x"] - ties["y"] + ties["both"] - 2 * (mine + away)) / norm if norm else None
+    return scores.sparkSession.createDataFrame([(tau, n)], "tau double, covered long")
 
 
 def bootstrap(scores: DataFrame, a: str, b: str, *key: str, draws: int = 200, level: float = 0.95, seed: int = 42) -> DataFrame:
@@ -119,7 +180,8 @@ def bootstrap(scores: DataFrame, a: str, b: str, *key: str, draws: int = 200, le
 
     Ranks are those of the whole set. Each pair draws its own counts from its ``key``, so no row meets another.
     """
-    held = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull()).withColumns({"__a": average_rank(a), "__b": average_rank(b)})
+    held = scores.filter(F.col(a).isNotNull() & F.col(b).isNotNull())
+    held = with_ranks(with_ranks(held.withColumns({"__x": F.col(a).cast("double"), "__y": F.col(b).cast("double")}), "__x", "__a"), "__y", "__b")
     counted = held.select(F.col("__a").alias("x"), F.col("__b").alias("y"), F.explode(F.sequence(F.lit(1), F.lit(draws))).alias("draw"), F.concat_ws("|", *[F.col(c).cast("string") for c in key]).alias("own"))
     u = numbers.uniform(seed, F.col("own"), F.col("draw"))
     # The Poisson law of mean 1, summed.

@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import numbers
+from . import corpus
 
 
 def negatives(pairs: DataFrame, size: int, k: int = 10, seed: int = 42, avoid_positive: bool = False) -> DataFrame:
@@ -23,17 +24,21 @@ def negatives(pairs: DataFrame, size: int, k: int = 10, seed: int = 42, avoid_po
 def noise_ranges(vocab: DataFrame, power: float = 0.75) -> DataFrame:
     """word_id, lo, hi: each word's share of [0, 1) by its count to a power, in order of id, for draws by range join."""
     w = F.pow(F.col("n").cast("double"), F.lit(power))
-    upto = Window.orderBy("word_id").rowsBetween(Window.unboundedPreceding, 0)
     total = vocab.agg(F.sum(w).alias("all"))
-    c = vocab.select("word_id", w.alias("w")).withColumn("upto", F.sum("w").over(upto)).join(F.broadcast(total))
+    c = corpus.running(vocab.select("word_id", w.alias("w")), [F.asc("word_id")], F.col("w"), "upto").join(F.broadcast(total))
     return c.select("word_id", ((F.col("upto") - F.col("w")) / F.col("all")).alias("lo"), (F.col("upto") / F.col("all")).alias("hi"))
 
 
-def powered_negatives(pairs: DataFrame, ranges: DataFrame, k: int = 10, seed: int = 42, bins: int = 256) -> DataFrame:
-    """inst_id, j, wt, wr: k words for each pair drawn by their share; the range join meets bin by bin, not all with all."""
-    asked = pairs.select("inst_id", "wt", F.explode(F.sequence(F.lit(1), F.lit(k))).alias("j")).withColumn("u", numbers.uniform(seed, F.col("inst_id"), F.col("j"))).withColumn("bin", F.floor(F.col("u") * bins))
+def in_ranges(asked: DataFrame, ranges: DataFrame, bins: int = 256) -> DataFrame:
+    """Rows with u in [0, 1), and word_id of the range that holds it; ranges meet bin by bin, not all with all."""
     held = ranges.withColumn("bin", F.explode(F.sequence(F.floor(F.col("lo") * bins), F.least(F.floor(F.col("hi") * bins), F.lit(bins - 1)))))
-    return asked.join(held, "bin").filter((F.col("u") >= F.col("lo")) & (F.col("u") < F.col("hi"))).select("inst_id", "j", "wt", F.col("word_id").alias("wr"))
+    return asked.withColumn("bin", F.floor(F.col("u") * bins)).join(held, "bin").filter((F.col("u") >= F.col("lo")) & (F.col("u") < F.col("hi"))).drop("bin", "lo", "hi")
+
+
+def powered_negatives(pairs: DataFrame, ranges: DataFrame, k: int = 10, seed: int = 42, bins: int = 256) -> DataFrame:
+    """inst_id, j, wt, wr: k words for each pair drawn by their share."""
+    asked = pairs.select("inst_id", "wt", F.explode(F.sequence(F.lit(1), F.lit(k))).alias("j")).withColumn("u", numbers.uniform(seed, F.col("inst_id"), F.col("j")))
+    return in_ranges(asked, ranges, bins).select("inst_id", "j", "wt", F.col("word_id").alias("wr"))
 
 
 def with_vectors(instances: DataFrame, vectors: DataFrame) -> DataFrame:
@@ -71,8 +76,10 @@ def softmax(pairs: DataFrame, vectors: DataFrame) -> DataFrame:
         raise ValueError(f"more than {SOFTMAX_WORDS} words: take the sampled loss")
     heads = pairs.select("wt").distinct().join(vectors.toDF("wt", "vt"), "wt")
     every = heads.join(F.broadcast(vectors.toDF("v", "vv"))).select("wt", numbers.dot(F.col("vt"), F.col("vv")).alias("s"))
-    top = every.groupBy("wt").agg(F.max("s").alias("top"))
-    whole = every.join(top, "wt").groupBy("wt").agg((F.max("top") + F.log(F.sum(F.exp(F.col("s") - F.col("top"))))).alias("z"))
+    # Sums over bands of scores, each about its own edge, keep one pass within the range of doubles.
+    band = every.groupBy("wt", F.ceil(F.col("s") / 512).alias("band")).agg(F.sum(F.exp(F.col("s") - F.ceil(F.col("s") / 512) * 512)).alias("e"))
+    parts = band.groupBy("wt").agg(F.collect_list(F.struct((F.log("e") + F.col("band") * 512).alias("l"))).alias("p")).withColumn("top", F.array_max(F.transform("p", lambda x: x["l"])))
+    whole = parts.select("wt", (F.col("top") + F.log(F.aggregate("p", F.lit(0.0), lambda a, x: a + F.exp(x["l"] - F.col("top"))))).alias("z"))
     met = with_vectors(pairs, vectors).select("wt", "wr", "x")
     return met.join(whole, "wt").select("wt", "wr", (F.col("x") - F.col("z")).alias("log_p"))
 

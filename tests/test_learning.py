@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from paircouple.operators import baselines, evaluate, objective, trainer
+from paircouple.operators import baselines, evaluate, kernel, objective, trainer
 
 
 def test_loss_and_gradient_of_orthogonal_vectors(spark):
@@ -81,10 +81,79 @@ def test_rate_zero_is_the_baseline_and_runs_repeat(spark, planted):
     assert base == rows(trainer.fit_cbow(docs.repartition(3), cfg))
 
 
-def test_pairs_raise_the_correlation(spark, planted):
+def test_pairs_raise_the_correlation_until_they_overwhelm(spark, planted):
+    """Over the rates: a baseline that has learned from the text (a serial run in NumPy gave 0.366), a rise and a turn; and, with pairs most of which are wrong, a fall below it."""
     docs, sources, gold, cfg = planted
-    rho = lambda a: evaluate.evaluate(trainer.fit_joint(docs, sources, dataclasses.replace(cfg, rates={"list": a})).vectors(), gold).first()["rho"]
-    assert rho(0.05) > rho(0.0)
+    cfg = dataclasses.replace(cfg, shards=None, rounds_per_pass=1)
+    rho = lambda a, s=sources: evaluate.evaluate(trainer.fit_joint(docs, s, dataclasses.replace(cfg, rates={"list": a})).vectors(), gold).first()["rho"]
+    curve = {a: rho(a) for a in (0.0, 0.02, 0.05, 0.2)}
+    assert curve[0.0] > 0.3
+    assert curve[0.05] > curve[0.0] + 0.15 and curve[0.05] > curve[0.02]
+    assert curve[0.2] < curve[0.05] - 0.05
+    rng = np.random.default_rng(9)
+    wrong = spark.createDataFrame([(f"w{a}", f"w{b}") for a, b in rng.integers(0, 96, (1500, 2)).tolist()], "wt string, wr string")
+    assert rho(0.1, {"list": wrong}) < curve[0.0] - 0.05
+
+
+def test_blocked_training_equals_training_with_a_replica(spark, planted):
+    docs, sources, _, cfg = planted
+    cfg = dataclasses.replace(cfg, passes=1, pool=2048, rates={"list": 0.05})
+    rows = lambda **how: sorted((r["word"], tuple(r["vec"])) for r in trainer.fit_joint(docs, sources, dataclasses.replace(cfg, **how)).vectors().collect())
+    assert rows(mode="blocked") == rows(mode="local")
+
+
+def test_slices_grow_in_number_with_the_text(spark, planted):
+    """Ten times the text, ten times the tasks: none has more than a few times the words of a slice."""
+    docs, _, _, cfg = planted
+    cfg = dataclasses.replace(cfg, passes=1, rounds_per_pass=1, shards=None, slice_words=2400)
+    ten = docs.select(F.explode(F.sequence(F.lit(0), F.lit(9))).alias("k"), "doc_id", "text").select((F.col("doc_id") * 10 + F.col("k")).alias("doc_id"), "text")
+    for frame, words in ((docs, 7200), (ten, 72000)):
+        v = trainer.corpus.vocabulary(frame, 1)
+        shards = -(-words // 2400)
+        work, _ = trainer._sliced(trainer.corpus.encoded(frame, v), None, False, shards, shards)
+        sizes = [r["n"] for r in work.filter("kind = 4").groupBy("shard").agg(F.sum(F.size("ids")).alias("n")).collect()]
+        assert len(sizes) == shards and max(sizes) < 3 * 2400
+    assert trainer.fit_cbow(ten, cfg).log[0]["targets"] == 72000
+
+
+def test_a_pair_that_is_everywhere_is_dealt_out(spark):
+    vocab = spark.createDataFrame([("a", 0, 9), ("b", 1, 9), ("c", 2, 9)], "word string, word_id long, n long")
+    p = spark.createDataFrame([("a", "b")] * 100 + [("b", "c")] * 3 + [("c", "c")] * 5, "wt string, wr string")
+    mined = trainer._mined({"list": p}, vocab)
+    assert {(r["wt"], r["wr"]): r["times"] for r in mined.collect()} == {(0, 1): 100, (1, 2): 3}
+    text = spark.createDataFrame([(1, [0, 1])], "doc_id long, ids array<long>")
+    work, _ = trainer._sliced(text, mined, False, 8, 4)
+    got = work.filter("kind = 3").groupBy("part", "shard", "ids").agg(F.sum("times").alias("n")).collect()
+    assert sorted(r["n"] for r in got if r["ids"] == [0, 1]) == [12, 12, 12, 12, 13, 13, 13, 13] and sum(r["n"] for r in got if r["ids"] == [1, 2]) == 3
+
+
+def test_log_has_losses_that_fall_and_work_done(spark, planted):
+    docs, sources, _, cfg = planted
+    m = trainer.fit_joint(docs, sources, dataclasses.replace(cfg, shards=None, rates={"list": 0.05}))
+    h = {(r["round"], r["source"]): r for r in m.history().collect()}
+    assert h[5, "text"]["mean_loss"] < h[0, "text"]["mean_loss"]
+    # The first steps meet vectors near zero, where each of the draws that count costs ln 2.
+    assert h[0, "text"]["mean_loss"] < 11 * math.log(2) and all(r["mean_loss"] > 0 for r in h.values())
+    assert sum(r["targets"] for r in m.cost().collect()) == 3 * 7200 == sum(r["pair_steps"] for r in m.cost().collect())
+
+
+def test_pair_negatives_and_vector_choice(spark, planted):
+    docs, sources, _, cfg = planted
+    cfg = dataclasses.replace(cfg, passes=1, rates={"list": 0.05})
+    rows = lambda **how: sorted((r["word"], tuple(r["vec"])) for r in trainer.fit_joint(docs, sources, dataclasses.replace(cfg, **how)).vectors().collect())
+    kinds = [rows(), rows(tie="in_out"), rows(pair_noise="uniform"), rows(share="mean")]
+    assert all(a != b for i, a in enumerate(kinds) for b in kinds[:i])
+
+
+def test_vocabularies_too_large_to_send_are_joined(spark, monkeypatch):
+    docs = spark.createDataFrame([(1, "b a b c"), (2, None), (3, "zz zz"), (4, "a d")], "doc_id long, text string")
+    v = trainer.corpus.vocabulary(docs, 1).filter("word <> 'zz'").cache()
+    rows = lambda oov: sorted((r["doc_id"], r["ids"]) for r in trainer.corpus.encoded(docs, v, oov=oov).collect())
+    small = [rows("drop"), rows("unk")]
+    monkeypatch.setattr(trainer.corpus, "LOOKUP_BYTES", 1)
+    for hot in (2, 100):
+        monkeypatch.setattr(trainer.corpus, "HOT", hot)
+        assert [rows("drop"), rows("unk")] == small
 
 
 @pytest.mark.parametrize("iters", [1, 2, 3, 5])
@@ -190,13 +259,13 @@ def test_translation_and_ranking_steps_go_down():
         down[i] -= 1e-6
         slope[i] = (lost(up) - lost(down)) / 2e-6
     moved = w.copy()
-    trainer.translation_step(moved, h, r, t, n, 1e-3, 5.0)
+    kernel.translation_step(moved, h, r, t, n, 1e-3, 5.0)
     assert np.allclose(moved - w, -1e-3 * slope, atol=1e-7)
     o = rng.normal(size=(8, 3))
     ctx, has, target, noise = np.array([[0, 1]]), np.ones((1, 2), bool), np.array([2]), np.array([[3, 4]])
     rank = lambda a, b: sum(max(0.0, 9 + (b[k] - b[2]) @ (a[0] + a[1]) / 2) for k in (3, 4)) / 2
     a, b = w.copy(), o.copy()
-    trainer.window_step(a, b, ctx, has, target, noise, 1e-2, 9.0)
+    kernel.window_step(a, b, ctx, has, target, noise, 1e-2, 9.0)
     assert rank(a, b) < rank(w, o)
 
 
@@ -245,3 +314,36 @@ def test_kendall_and_bootstrap(spark):
     assert evaluate.kendall(df, "a", "b").first()["tau"] == pytest.approx(tau)
     r, i = evaluate.spearman(df, "a", "b").first()["rho"], evaluate.bootstrap(df, "a", "b", "id").first()
     assert i["low"] < r < i["high"] and i["high"] - i["low"] < 0.6
+
+
+def test_kendall_over_blocks_and_ranks_by_part(spark):
+    rng = np.random.default_rng(8)
+    x, y = rng.integers(0, 30, 500).astype(float), rng.normal(size=500).round(1)
+    df = spark.createDataFrame([(float(a), float(b), k % 3) for k, (a, b) in enumerate(zip(x, y))] + [(None, 1.0, 0)], "a double, b double, p int")
+    s = np.sign(x[:, None] - x) * np.sign(y[:, None] - y)
+    tau = s.sum() / np.sqrt((x[:, None] != x).sum() * (y[:, None] != y).sum())
+    for block in (7, 64, 1000):
+        got = evaluate.kendall(df, "a", "b", block).first()
+        assert got["tau"] == pytest.approx(tau) and got["covered"] == 500
+    assert evaluate.kendall(df.filter("a > 100"), "a", "b").first()["tau"] is None
+    assert evaluate.inversions(np.array([5, 1, 4, 9])) == 2
+    rank = lambda v: np.array([(v < e).sum() + ((v == e).sum() + 1) / 2 for e in v])
+    got = {r["p"]: r["rho"] for r in evaluate.spearman(df, "a", "b", "p").collect()}
+    for p in range(3):
+        assert got[p] == pytest.approx(np.corrcoef(rank(x[p::3]), rank(y[p::3]))[0, 1])
+
+
+def test_rates_are_chosen_on_a_development_set(spark):
+    rows = [("list", a, g, r) for g, rs in {"dev": (0.1, 0.3, 0.2), "test": (0.4, 0.5, 0.6)}.items() for a, r in zip((0.0, 0.01, 0.1), rs)]
+    got = evaluate.best_alpha(spark.createDataFrame(rows, "source string, alpha double, gold_set string, rho double"), "dev").collect()
+    assert [(r["alpha"], r["rho"], round(r["gain"], 6), r["selected_on"]) for r in got] == [(0.01, 0.5, 0.1, "dev")]
+
+
+#: A sweep of the published shape, whose best and baseline values are those of the published summary.
+PUBLISHED = [("gloss_synonym", a, "wordsim", r) for a, r in ((0.0, 0.642), (0.001, 0.65), (0.02, 0.706), (0.05, 0.66), (0.1, 0.60))] + [("list", a, "wordsim", r) for a, r in ((0.0, 0.642), (0.001, 0.645), (0.04, 0.693), (0.1, 0.63))]
+
+
+def test_summary_of_a_sweep(spark):
+    sweep = spark.createDataFrame(PUBLISHED, "source string, alpha double, gold_set string, rho double")
+    assert {(r["source"], r["alpha"], round(r["gain"], 3)) for r in evaluate.best_alpha(sweep).collect()} == {("gloss_synonym", 0.02, 0.064), ("list", 0.04, 0.051)}
+    assert {r["source"]: r["first_below"] for r in evaluate.turnover(sweep).collect()} == {"gloss_synonym": 0.1, "list": 0.1}
