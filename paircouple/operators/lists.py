@@ -25,14 +25,20 @@ def segments(sent: Column) -> Column:
     return F.transform(F.split(sent, ","), text.normalized)
 
 
-def comma_runs(sentences: DataFrame, lo: int = LO, hi: int = HI, min_entries: int = MIN_ENTRIES) -> DataFrame:
-    """doc_id, sent_no, run (from 0), entries: stretches of segments of lo to hi words, of min_entries or more."""
+def runs_of(parts: Column, lo: int = LO, hi: int = HI, min_entries: int = MIN_ENTRIES) -> Column:
+    """Stretches of segments of lo to hi words, of min_entries or more: array of arrays of entries."""
     empty, none = F.array().cast("array<string>"), F.array().cast("array<array<string>>")
     closed = lambda a: F.when(F.size(a["now"]) >= min_entries, F.concat(a["done"], F.array(a["now"]))).otherwise(a["done"])
     step = lambda a, s: F.when((s != "") & n_words(s).between(lo, hi), F.struct(a["done"].alias("done"), F.concat(a["now"], F.array(s)).alias("now"))).otherwise(F.struct(closed(a).alias("done"), empty.alias("now")))
-    runs = F.aggregate(segments(F.col("sent")), F.struct(none.alias("done"), empty.alias("now")), step, closed)
+    return F.aggregate(parts, F.struct(none.alias("done"), empty.alias("now")), step, closed)
+
+
+def comma_runs(sentences: DataFrame, lo: int = LO, hi: int = HI, min_entries: int = MIN_ENTRIES, edges: str = "strict") -> DataFrame:
+    """doc_id, sent_no, run (from 0), entries. The first and the last segment of a sentence often hold words of its
+    clause: with edges='strict' one of more than ``hi`` words ends a run, with 'trim' it gives the ``hi`` that touch the comma."""
+    parts = segments(F.col("sent")) if edges == "strict" else trimmed_edges(F.col("sent"), hi)
     keep = [c for c in ("doc_id", "lang", "sent_no") if c in sentences.columns]
-    return sentences.filter(F.col("sent").contains(",")).select(*keep, F.posexplode(runs).alias("run", "entries"))
+    return sentences.filter(F.col("sent").contains(",")).select(*keep, F.posexplode(runs_of(parts, lo, hi, min_entries)).alias("run", "entries"))
 
 
 def spread(entries: Column) -> Column:
@@ -109,16 +115,47 @@ def html_lists(pages: DataFrame, min_entries: int = 2) -> DataFrame:
     return out.select("page_id", "run", items.alias("entries")).filter(F.size("entries") >= min_entries)
 
 
-def extracted(docs_sentences: DataFrame, most: int | None = None) -> DataFrame:
-    """All patterns, as doc_id, sent_no, pattern, run, entries: filtered comma runs, coordinations and phrase patterns.
-
-    ``most`` drops comma runs of more entries; without it none goes.
+#: Which pattern names a list that two of them find: the first of these.
+ORDER = ["inclusion", "exemplification", "comparison", "coordination", "comma"]
+
+
+def _all_of(sent: Column, lang: Column, edges: str) -> Column:
+    """Every list that a sentence shows: array of (rank of the pattern, run, entries)."""
+    kind = "array<struct<rank:int,run:int,entries:array<string>>>"
+    listed = lambda rank, found: F.transform(found, lambda e, i: F.struct(F.lit(rank).alias("rank"), i.alias("run"), e.alias("entries"))).cast(kind)
+    parts = segments(sent) if edges == "strict" else trimmed_edges(sent)
+    uniform = lambda e: F.array_max(F.transform(e, n_words)) - F.array_min(F.transform(e, n_words)) <= SPREAD
+    none = F.array().cast(kind)
+    out = [F.when(sent.contains(","), listed(ORDER.index("comma"), F.filter(runs_of(parts), uniform))).otherwise(none)]
+    joined = none
+    for code, words in CONJUNCTIONS.items():
+        rule = rf"(?i)\p{{L}}+(?: (?:{words}) \p{{L}}+)+"
+        part = rf" (?:{words}) "
+        spans = F.transform(F.regexp_extract_all(sent, F.lit(rule), 0), lambda x: F.split(F.lower(x), part))  # noqa: B023 (called here)
+        joined = F.when(lang == code, listed(ORDER.index("coordination"), spans)).otherwise(joined)
+    out.append(joined)
+    for p in ORDER[:3]:
+        rule, span, _ = PATTERNS[p]
+        entries = enumeration(F.regexp_extract(sent, rule, span))
+        fits = (F.size(entries) >= 2) & F.forall(entries, lambda e: n_words(e).between(LO, HI))
+        out.append(F.when((lang == "en") & sent.rlike(rule) & fits, listed(ORDER.index(p), F.array(entries))).otherwise(none))
+    return F.concat(*out)
+
+
+def extracted(docs_sentences: DataFrame, most: int | None = None, edges: str = "strict", dedupe: bool = True) -> DataFrame:
+    """All patterns, as doc_id, lang, sent_no, pattern, run, entries, in one pass over the sentences (doc_id, lang, sent_no, sent).
+
+    Filtered comma runs, coordinations in the sentence's language, and the phrase patterns of English. With ``dedupe``
+    a list goes if another one of its sentence holds all its words (conjunctions aside) and more, or the same words
+    under a pattern that comes before in ORDER. ``most`` drops comma runs of more entries; without it none goes.
     """
-    base = ["doc_id", "sent_no", "pattern", "run", "entries"]
-    runs = uniform_length(comma_runs(docs_sentences))
-    runs = (runs if most is None else capped(runs, most)).withColumn("pattern", F.lit("comma"))
-    pairs = coordinations(docs_sentences).withColumn("pattern", F.lit("coordination"))
-    out = runs.select(base).unionByName(pairs.select(base))
-    for p in PATTERNS:
-        out = out.unionByName(pattern_lists(docs_sentences, p).withColumns({"pattern": F.lit(p), "run": F.lit(0)}).select(base))
-    return out
+    rows = docs_sentences.select("doc_id", "lang", "sent_no", _all_of(F.col("sent"), F.col("lang"), edges).alias("all")).filter(F.size("all") > 0)
+    if dedupe:
+        stop = F.array(*[F.lit(w) for c in CONJUNCTIONS.values() for w in c.split("|")])
+        bags = rows.withColumn("all", F.transform("all", lambda x, i: F.struct(x["rank"].alias("rank"), x["run"].alias("run"), x["entries"].alias("entries"), F.array_except(F.flatten(F.transform(x["entries"], lambda e: F.split(e, " "))), stop).alias("bag"))))
+        inside = lambda x, y: F.size(F.array_except(x["bag"], y["bag"])) == 0
+        beaten = lambda x: F.exists("all", lambda y: inside(x, y) & (~inside(y, x) | (y["rank"] < x["rank"]) | ((y["rank"] == x["rank"]) & (y["run"] < x["run"]))))
+        rows = bags.withColumn("all", F.filter("all", lambda x: ~beaten(x)))
+    names = F.array(*[F.lit(p) for p in ORDER])
+    out = rows.select("doc_id", "lang", "sent_no", F.inline("all")).withColumn("pattern", names[F.col("rank")]).select("doc_id", "lang", "sent_no", "pattern", "run", "entries")
+    return out if most is None else out.filter((F.col("pattern") != "comma") | (F.size("entries") <= most))

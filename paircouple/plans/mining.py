@@ -26,7 +26,7 @@ def vocab(spark: SparkSession, d: str, n: int = MIN_COUNT) -> DataFrame:
 
 
 def document_lists(spark: SparkSession, d: str) -> DataFrame:
-    """Lists of any length; the SQL of the queries over them leaves out those of more than 50 entries."""
+    """Comma runs of entries of like length; lists of any length."""
     return lists.uniform_length(lists.comma_runs(sents(spark, d)))
 
 
@@ -239,9 +239,51 @@ for _lang in ("de", "fr", "es"):
     query(f"LM13_coordination_{_lang}", f"WITH {SENTENCES}, {_coordinated(_lang, lists.CONJUNCTIONS[_lang])} SELECT {_SHOW} FROM co")(lambda s, d, x=_lang: joined(lists.coordinations(sents(s, d).filter(F.col("lang") == x), x)).select("doc_id", "sent_no", "run", "entries"))
 
 
-@query("LM12_union", f"WITH {LISTS}, {_coordinated('en', 'and|or')} SELECT pattern, array_to_string(entries, '|') AS entries, count(*) AS n FROM (SELECT 'comma' AS pattern, entries FROM lst WHERE lang = 'en' UNION ALL SELECT 'coordination', entries FROM co) GROUP BY ALL")
+def _sql_bag(entries: str) -> str:
+    """The words of a list, conjunctions aside."""
+    stop = ", ".join(f"'{w}'" for c in lists.CONJUNCTIONS.values() for w in c.split("|"))
+    return f"list_filter(list_distinct(flatten(list_transform({entries}, lambda e: string_split(e, ' ')))), lambda w: w NOT IN ({stop}))"
+
+
+def _sql_pattern(name: str, rank: int) -> str:
+    rule, span, _ = lists.PATTERNS[name]
+    rule = rule.replace("'", "''")
+    parts = f"list_filter(list_transform(string_split_regex(regexp_extract(sent, '{rule}', {span}), '(?i),? (?:and|or) |,'), lambda e: {sql_norm('e')}), lambda e: e <> '')"
+    return f"SELECT * FROM (SELECT doc_id, lang, sent_no, {rank} AS rank, 0 AS run, {parts} AS entries FROM sen WHERE lang = 'en' AND regexp_matches(sent, '{rule}')) WHERE len(entries) >= 2 AND list_bool_and(list_transform(entries, lambda e: len(string_split(e, ' ')) BETWEEN 1 AND 4))"
+
+
+_UNION = f"""WITH {LISTS}, {', '.join(_coordinated(x, w).replace('co AS', f'co_{x} AS', 1) for x, w in lists.CONJUNCTIONS.items())}, every AS (
+  SELECT doc_id, lang, sent_no, 4 AS rank, run, entries FROM lst
+  {' '.join(f"UNION ALL SELECT doc_id, '{x}', sent_no, 3, run, entries FROM co_{x}" for x in lists.CONJUNCTIONS)}
+  {' '.join(f"UNION ALL {_sql_pattern(p, k)}" for k, p in enumerate(lists.ORDER[:3]))}
+), bag AS (SELECT *, {_sql_bag('entries')} AS b FROM every
+), kept AS (SELECT * FROM bag x WHERE NOT EXISTS (SELECT 1 FROM bag y WHERE x.doc_id = y.doc_id AND x.sent_no = y.sent_no AND list_has_all(y.b, x.b) AND (NOT list_has_all(x.b, y.b) OR y.rank < x.rank OR (y.rank = x.rank AND y.run < x.run))))"""
+_NAMES = "[" + ", ".join(f"'{p}'" for p in lists.ORDER) + "]"
+
+
+@query("LM12_union", f"{_UNION} SELECT lang, ({_NAMES})[rank + 1] AS pattern, array_to_string(entries, '|') AS entries, count(*) AS n FROM kept GROUP BY ALL")
+def _(s, d):
+    return joined(lists.extracted(sents(s, d))).groupBy("lang", "pattern", "entries").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("W3_list_yields", f"{_UNION} SELECT lang, ({_NAMES})[rank + 1] AS pattern, count(*) AS lists, sum(len(entries))::BIGINT AS members FROM kept GROUP BY ALL")
+def _(s, d):
+    """Lists by language and pattern, each place of a text once."""
+    return lists.extracted(sents(s, d)).groupBy("lang", "pattern").agg(F.count(F.lit(1)).alias("lists"), F.sum(F.size("entries")).alias("members"))
+
+
+#: The first and the last segment of a sentence keep the four words that touch the comma.
+_TRIMMED = RUNS.replace(
+    "), good AS (SELECT *, i - row_number()",
+    """), cut AS (
+  SELECT doc_id, lang, sent_no, i, array_to_string(CASE WHEN i = 1 AND len(w) > 4 THEN w[-4:] WHEN i = max(i) OVER (PARTITION BY doc_id, sent_no) AND len(w) > 4 THEN w[1:4] ELSE w END, ' ') AS e FROM (SELECT *, string_split(e, ' ') AS w FROM seg)
+), good AS (SELECT *, i - row_number()""",
+).replace("FROM seg WHERE e <> ''", "FROM cut WHERE e <> ''")
+
+
+@query("LM5_trimmed_runs", f"WITH {_TRIMMED} SELECT {_SHOW} FROM runs")
 def _(s, d):
-    return joined(lists.extracted(sents(s, d).filter("lang = 'en'"))).groupBy("pattern", "entries").agg(F.count(F.lit(1)).alias("n"))
+    return joined(lists.comma_runs(sents(s, d), edges="trim")).drop("lang")
 
 
 @query("LM14_capped", f"WITH {RUNS} SELECT count(*) AS lists, count(*) FILTER (WHERE len(entries) <= 50) AS kept, max(len(entries))::BIGINT AS longest, sum(len(entries) * (len(entries) - 1))::BIGINT AS pairs_uncapped FROM runs WHERE spread <= 1")

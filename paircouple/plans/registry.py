@@ -52,7 +52,7 @@ RUNS = f"""{SENTENCES}, seg AS (
 ), runs AS (
   SELECT doc_id, any_value(lang) AS lang, sent_no, (row_number() OVER (PARTITION BY doc_id, sent_no ORDER BY isle) - 1)::INT AS run, list(e ORDER BY i) AS entries, max(len(string_split(e, ' '))) - min(len(string_split(e, ' '))) AS spread
   FROM good GROUP BY doc_id, sent_no, isle HAVING count(*) >= 3)"""
-LISTS = f"{RUNS}, lst AS (SELECT doc_id, lang, sent_no, run, entries FROM runs WHERE spread <= 1 AND len(entries) <= 50)"
+LISTS = f"{RUNS}, lst AS (SELECT doc_id, lang, sent_no, run, entries FROM runs WHERE spread <= 1)"
 CATALOGUE = f"""nam AS (
   SELECT l_orderkey, {sql_draw("'shape|' || l_orderkey")} % 4 AS shape, list(DISTINCT p_name ORDER BY p_name) AS names FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_orderkey HAVING count(DISTINCT p_name) >= 3)"""
 PART_ENTRIES = """pe AS (
