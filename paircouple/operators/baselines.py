@@ -209,6 +209,21 @@ def affinities(distances: np.ndarray, perplexity: float) -> np.ndarray:
     return p
 
 
+def affinity_table(vectors: DataFrame, perplexity: float = 15.0, most: int = 5000) -> DataFrame:
+    """i, j, p: the share that word i gives word j. At most ``most`` vectors, as it compares all with all in one task."""
+    if vectors.limit(most + 1).count() > most:
+        raise ValueError(f"more than {most} points")
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("word")
+        x, words = np.array(pdf["vec"].tolist(), np.float64), pdf["word"].to_numpy()
+        p = affinities(((x[:, None] - x[None]) ** 2).sum(axis=2), min(perplexity, (len(pdf) - 1) / 3))
+        i, j = np.nonzero(~np.eye(len(pdf), dtype=bool))
+        return pd.DataFrame({"i": words[i], "j": words[j], "p": p[i, j]})
+
+    return vectors.select("word", "vec", F.lit(1).alias("all")).groupBy("all").applyInPandas(run, "i string, j string, p double")
+
+
 def tsne_points(x: np.ndarray, perplexity: float = 15.0, iters: int = 500, seed: int = 42) -> tuple[np.ndarray, list[float]]:
     """Points in the plane and the divergence by iteration."""
     d = ((x[:, None, :] - x[None, :, :]) ** 2).sum(axis=2)

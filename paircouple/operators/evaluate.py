@@ -194,3 +194,16 @@ def bootstrap(scores: DataFrame, a: str, b: str, *key: str, draws: int = 200, le
     rho = cov / F.nullif(F.sqrt((m(x * x) - m(x) * m(x)) * (m(y * y) - m(y) * m(y))), F.lit(0.0))
     edge = (1 - level) / 2
     return w.groupBy("draw").agg(rho.alias("rho")).agg(F.percentile("rho", F.lit(edge)).alias("low"), F.percentile("rho", F.lit(1 - edge)).alias("high"))
+
+
+def clusters(rows: DataFrame, vec: str, label: str, k: int, seed: int = 1) -> DataFrame:
+    """k, silhouette, purity: k-means over vectors; purity is the share of rows whose label leads their cluster."""
+    from pyspark.ml.clustering import KMeans
+    from pyspark.ml.evaluation import ClusteringEvaluator
+    from pyspark.ml.functions import array_to_vector
+
+    x = rows.select(array_to_vector(F.col(vec).cast("array<double>")).alias("features"), F.col(label).alias("label"))
+    found, _ = scratch.written(KMeans(k=k, seed=seed).fit(x).transform(x), "clusters")
+    silhouette = ClusteringEvaluator().evaluate(found)
+    lead = found.groupBy("prediction", "label").agg(F.count(F.lit(1)).alias("n")).groupBy("prediction").agg(F.max("n").alias("lead"), F.sum("n").alias("n"))
+    return lead.agg(F.lit(k).alias("k"), F.lit(float(silhouette)).alias("silhouette"), (F.sum("lead") / F.sum("n")).alias("purity"))

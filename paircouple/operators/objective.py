@@ -41,16 +41,16 @@ def powered_negatives(pairs: DataFrame, ranges: DataFrame, k: int = 10, seed: in
     return in_ranges(asked, ranges, bins).select("inst_id", "j", "wt", F.col("word_id").alias("wr"))
 
 
-def with_vectors(instances: DataFrame, vectors: DataFrame) -> DataFrame:
-    """Instances with vt and vr, the vectors of their two words."""
+def with_vectors(instances: DataFrame, vectors: DataFrame, out: DataFrame | None = None) -> DataFrame:
+    """Instances with vt and vr, the vectors of their two words; the second is from ``out`` if that is given."""
     a = vectors.select(F.col("word_id").alias("wt"), F.col("vec").alias("vt"))
-    b = vectors.select(F.col("word_id").alias("wr"), F.col("vec").alias("vr"))
+    b = (vectors if out is None else out).select(F.col("word_id").alias("wr"), F.col("vec").alias("vr"))
     return instances.join(a, "wt").join(b, "wr").withColumn("x", numbers.dot(F.col("vt"), F.col("vr")))
 
 
-def pair_loss(instances: DataFrame, vectors: DataFrame) -> DataFrame:
+def pair_loss(instances: DataFrame, vectors: DataFrame, out: DataFrame | None = None) -> DataFrame:
     """Instances with loss: the logistic loss of the label under the dot product of the two vectors."""
-    return with_vectors(instances, vectors).withColumn("loss", numbers.logistic_loss(F.col("x"), F.col("label"))).drop("vt", "vr", "x")
+    return with_vectors(instances, vectors, out).withColumn("loss", numbers.logistic_loss(F.col("x"), F.col("label"))).drop("vt", "vr", "x")
 
 
 def pair_gradients(instances: DataFrame, vectors: DataFrame) -> DataFrame:
@@ -95,22 +95,53 @@ def context_mean(windows: DataFrame, vectors: DataFrame) -> DataFrame:
     return long.groupBy("inst_id", "dim").agg(F.avg("x").alias("h"))
 
 
-def cbow_step(windows: DataFrame, labelled: DataFrame, vectors_in: DataFrame, vectors_out: DataFrame, rate: float) -> tuple[DataFrame, DataFrame]:
-    """One full-batch step of the window objective, as joins and sums.
-
-    windows: inst_id, ctx. labelled: inst_id, wr, label (the target and its negatives). The mean of
-    the context predicts wr; its error reaches every word of the context in equal parts.
-    """
+def window_scores(windows: DataFrame, labelled: DataFrame, vectors_in: DataFrame, vectors_out: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """inst_id, slot, wr, label, dim, h, o; and inst_id, slot, wr, label, x: the mean of the context against each word asked of."""
     h = context_mean(windows, vectors_in)
     out = vectors_out.select(F.col("word_id").alias("wr"), F.posexplode("vec").alias("dim", "o"))
     both = labelled.join(h, "inst_id").join(out, ["wr", "dim"])
-    err = both.groupBy("inst_id", "wr", "label", "slot").agg(F.sum(F.col("h") * F.col("o")).alias("x")).withColumn("e", numbers.sigmoid(F.col("x")) - F.col("label"))
+    return both, both.groupBy("inst_id", "wr", "label", "slot").agg(F.sum(F.col("h") * F.col("o")).alias("x"))
+
+
+def _window_gradients(windows: DataFrame, labelled: DataFrame, vectors_in: DataFrame, vectors_out: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """word_id, dim, g for the input and for the output vectors."""
+    both, x = window_scores(windows, labelled, vectors_in, vectors_out)
+    err = x.withColumn("e", numbers.sigmoid(F.col("x")) - F.col("label"))
     g = err.select("inst_id", "slot", "e").join(both, ["inst_id", "slot"])
     g_out = g.groupBy(F.col("wr").alias("word_id"), "dim").agg(F.sum(F.col("e") * F.col("h")).alias("g"))
     g_h = g.groupBy("inst_id", "dim").agg(F.sum(F.col("e") * F.col("o")).alias("gh"))
     c = windows.select("inst_id", F.size("ctx").alias("c"), F.explode("ctx").alias("word_id"))
-    g_in = c.join(g_h, "inst_id").groupBy("word_id", "dim").agg(F.sum(F.col("gh") / F.col("c")).alias("g"))
-    return _moved(vectors_in, g_in, rate), _moved(vectors_out, g_out, rate)
+    return c.join(g_h, "inst_id").groupBy("word_id", "dim").agg(F.sum(F.col("gh") / F.col("c")).alias("g")), g_out
+
+
+def cbow_step(windows: DataFrame, labelled: DataFrame, vectors_in: DataFrame, vectors_out: DataFrame, rate: float) -> tuple[DataFrame, DataFrame]:
+    """One full-batch step of the window objective, as joins and sums.
+
+    windows: inst_id, ctx. labelled: inst_id, slot, wr, label (the target and its negatives). The mean of
+    the context predicts wr; its error reaches every word of the context in equal parts.
+    """
+    return joint_step(windows, labelled, {}, vectors_in, vectors_out, rate)
+
+
+def joint_step(windows: DataFrame, labelled: DataFrame, sources: dict[str, tuple[DataFrame, float]], vectors_in: DataFrame, vectors_out: DataFrame, rate: float) -> tuple[DataFrame, DataFrame]:
+    """One full-batch step of windows and pairs from the same vectors; sources: name -> (inst_id, wt, wr, label; their rate)."""
+    g_in, g_out = _window_gradients(windows, labelled, vectors_in, vectors_out)
+    moves = g_in.withColumn("g", F.col("g") * rate)
+    for rows, own in sources.values():
+        moves = moves.unionByName(pair_gradients(rows, vectors_in).withColumn("g", F.col("g") * own))
+    if sources:
+        moves = moves.groupBy("word_id", "dim").agg(F.sum("g").alias("g"))
+    return _moved(vectors_in, moves, 1.0), _moved(vectors_out, g_out, rate)
+
+
+def joint_objective(windows: DataFrame, labelled: DataFrame, sources: dict[str, DataFrame], vectors_in: DataFrame, vectors_out: DataFrame) -> DataFrame:
+    """term, mean_loss, instances: the text, each source, and their sum ('joint'). Rates weigh the terms, in the steps, not here."""
+    _, x = window_scores(windows, labelled, vectors_in, vectors_out)
+    one = lambda name, rows: rows.agg(F.avg("l").alias("mean_loss"), F.count(F.lit(1)).alias("instances")).select(F.lit(name).alias("term"), "mean_loss", "instances")
+    terms = one("text", x.select(numbers.logistic_loss(F.col("x"), F.col("label")).alias("l")))
+    for name, rows in sources.items():
+        terms = terms.unionByName(one(name, pair_loss(rows, vectors_in).select(F.col("loss").alias("l"))))
+    return terms.unionByName(terms.agg(F.sum("mean_loss").alias("mean_loss"), F.sum("instances").alias("instances")).select(F.lit("joint").alias("term"), "mean_loss", "instances"))
 
 
 def _moved(vectors: DataFrame, g: DataFrame, rate: float) -> DataFrame:

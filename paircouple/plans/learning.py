@@ -4,14 +4,14 @@ from __future__ import annotations
 
 import dataclasses
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .. import scratch
-from ..functions import numbers
-from ..operators import baselines, contexts, corpus, entries, evaluate, objective, pairs, trainer
+from ..functions import numbers, text
+from ..operators import baselines, contexts, corpus, entries, evaluate, lists, neural, objective, pairs, trainer
 from ..sources.tables import table
-from .mining import docs, document_lists, vocab
+from .mining import docs, sents, vocab
 from .registry import query, sql_draw, sql_vocab, sql_words
 
 # ---- contexts: over `documents` (words of 5 occurrences or more) under names that end in _documents, without SQL, which is
@@ -227,6 +227,46 @@ def _(s, d, of):
     return x.agg(F.round(F.avg(numbers.logistic_loss(F.col("x"), F.col("label"))), 6).alias("mean_loss"), F.count(F.lit(1)).alias("instances"))
 
 
+#: Pairs of the fixture: each word with the next one, the last with the first; their dots under w0.
+_PAIRS0 = f"""{_LAB}, sz AS (SELECT count(*) AS size FROM voc),
+ pin AS (SELECT word_id AS inst_id, word_id AS wt, (word_id + 1) % size AS wr, 1 AS label, 0 AS j FROM voc, sz UNION ALL SELECT word_id, word_id, {sql_draw("'42|' || word_id || '|' || j")} % size, 0, j FROM voc, sz, (SELECT unnest(generate_series(1, {K})) AS j)),
+ pdt AS (SELECT inst_id, j, wt, wr, label, sum(a.x * b.x) AS s FROM pin JOIN w0 a ON a.word_id = wt JOIN w0 b ON b.word_id = wr AND b.k = a.k GROUP BY ALL)"""
+
+
+def _fixture_pairs(s, d, of) -> DataFrame:
+    v = of(s, d)[1]
+    size = v.count()
+    return objective.negatives(v.select(F.col("word_id").alias("inst_id"), F.col("word_id").alias("wt"), ((F.col("word_id") + 1) % size).alias("wr")), size, K)
+
+
+@of_text("O10_joint_objective", f"WITH {_PAIRS0},{_sql_step('w0', 'o0', 1)}, t AS (SELECT 'text' AS term, avg(greatest(s, 0) - s * label + ln(1 + exp(-abs(s)))) AS l, count(*) AS n FROM x1 UNION ALL SELECT 'pairs', avg(greatest(s, 0) - s * label + ln(1 + exp(-abs(s)))), count(*) FROM pdt) SELECT term, round(l, 6) AS mean_loss, n::BIGINT AS instances FROM t UNION ALL SELECT 'joint', round(sum(l), 6), sum(n)::BIGINT FROM t")
+def _(s, d, of):
+    """What the joint model brings down: the sum of the terms, each weighed by its rate alone, in the steps."""
+    win, lab, w, o = _start(s, d, of)
+    return objective.joint_objective(win, lab, {"pairs": _fixture_pairs(s, d, of)}, w, o).select("term", F.round("mean_loss", 6).alias("mean_loss"), "instances")
+
+
+_BOTH = f"""{_PAIRS0},{_sql_step('w0', 'o0', 1)},
+ per AS (SELECT *, 1 / (1 + exp(-s)) - label AS e FROM pdt),
+ pen AS (SELECT wt AS word_id, k, e * x AS g FROM per JOIN w0 ON word_id = wr UNION ALL SELECT wr, k, e * x FROM per JOIN w0 ON word_id = wt),
+ pgr AS (SELECT word_id, k, sum(g) AS g FROM pen GROUP BY ALL)"""
+
+
+@of_text("J12_joint_step", f"WITH {_BOTH} SELECT w1.word_id, w1.k - 1 AS dim, round(w1.x - 0.02 * coalesce(g, 0), 6) AS x FROM w1 LEFT JOIN pgr ON pgr.word_id = w1.word_id AND pgr.k = w1.k")
+def _(s, d, of):
+    """A full-batch step of both objectives from the same vectors, the pairs at a rate of their own."""
+    win, lab, w, o = _start(s, d, of)
+    new, _ = objective.joint_step(win, lab, {"pairs": (_fixture_pairs(s, d, of), 0.02)}, w, o, 0.05)
+    return new.select("word_id", F.posexplode("vec").alias("dim", "x")).select("word_id", F.col("dim").cast("long").alias("dim"), F.round("x", 6).alias("x"))
+
+
+@query("O12_in_out_loss", f"WITH {NEG}, dt AS (SELECT ins.*, list_inner_product(a.vec, list_reverse(b.vec)) AS x FROM ins JOIN e a ON a.word_id = wt JOIN e b ON b.word_id = wr) SELECT inst_id, wt, wr, label, round(greatest(x, 0) - x * label + ln(1 + exp(-abs(x))), 6) AS loss FROM dt")
+def _(s, d):
+    """The pair loss between an input and an output vector; the outputs are the vectors read backwards."""
+    v = fixed_vectors(s, d)
+    return objective.pair_loss(instances(s, d), v, v.withColumn("vec", F.reverse("vec"))).select("inst_id", "wt", "wr", "label", F.round("loss", 6).alias("loss"))
+
+
 # ---- measures -------------------------------------------------------------------------------------------------------
 
 #: Each vector with eight others drawn by md5, each pair once.
@@ -265,31 +305,6 @@ def _(s, d):
     return evaluate.spearman(evaluate.judged(v, gold).withColumn("cosine", F.round("cosine", 12)), "gold", "cosine").select(F.round("rho", 6).alias("rho"), "covered")
 
 
-#: A sweep of the published shape, whose best and baseline values are those of the published summary.
-SWEEP = [("gloss_synonym", a, "wordsim", r) for a, r in ((0.0, 0.642), (0.001, 0.65), (0.02, 0.706), (0.05, 0.66), (0.1, 0.60))] + [("list", a, "wordsim", r) for a, r in ((0.0, 0.642), (0.001, 0.645), (0.04, 0.693), (0.1, 0.63))] + [("gloss_synonym", a, "men", r) for a, r in ((0.0, 0.736), (0.002, 0.748), (0.1, 0.70))] + [("list", a, "men", r) for a, r in ((0.0, 0.736), (0.02, 0.749), (0.1, 0.74))]
-_SWEEP = "sw(source, alpha, gold_set, rho) AS (VALUES " + ", ".join(f"('{a}', {b}::DOUBLE, '{c}', {e}::DOUBLE)" for a, b, c, e in SWEEP) + "), bs AS (SELECT source, gold_set, rho AS baseline FROM sw WHERE alpha = 0), tp AS (SELECT *, row_number() OVER (PARTITION BY source, gold_set ORDER BY rho DESC, alpha) AS nth FROM sw)"
-
-
-def sweep(s) -> DataFrame:
-    return s.createDataFrame(SWEEP, "source string, alpha double, gold_set string, rho double")
-
-
-@query("E5_best", f"WITH {_SWEEP} SELECT source, gold_set, alpha, rho, round(rho - baseline, 6) AS gain, 'test' AS selected_on FROM tp JOIN bs USING (source, gold_set) WHERE nth = 1")
-def _(s, d):
-    return evaluate.best_alpha(sweep(s)).withColumn("gain", F.round("gain", 6))
-
-
-@query("E6_turnover", f"WITH {_SWEEP} SELECT s.source, s.gold_set, min(s.alpha) FILTER (WHERE s.alpha > t.alpha AND s.rho < baseline) AS first_below FROM sw s JOIN bs USING (source, gold_set) JOIN tp t ON t.source = s.source AND t.gold_set = s.gold_set AND nth = 1 GROUP BY ALL")
-def _(s, d):
-    return evaluate.turnover(sweep(s))
-
-
-@query("W8_summary", f"WITH {_SWEEP} SELECT gold_set, max(baseline) AS cbow, max(rho) FILTER (WHERE source = 'gloss_synonym') AS gloss_synonym, max(rho) FILTER (WHERE source = 'list') AS list FROM tp JOIN bs USING (source, gold_set) WHERE nth = 1 GROUP BY gold_set")
-def _(s, d):
-    base = sweep(s).filter("alpha = 0").groupBy("gold_set").agg(F.max("rho").alias("cbow"))
-    return evaluate.best_alpha(sweep(s)).groupBy("gold_set").pivot("source", ["gloss_synonym", "list"]).agg(F.max("rho")).join(base, "gold_set")
-
-
 @query("E12_pair_agreement", f"WITH {EMB} SELECT round(avg(list_cosine_similarity(a.vec, b.vec)), 6) AS mean_cosine, count(*) AS pairs FROM pr JOIN e a ON a.word_id = wt JOIN e b ON b.word_id = wr")
 def _(s, d):
     return evaluate.pair_agreement(fixed_pairs(s, d), fixed_vectors(s, d)).select(F.round("mean_cosine", 6).alias("mean_cosine"), "pairs")
@@ -304,10 +319,13 @@ def _(s, d):
     return evaluate.neighbours(v, v.filter("vec_id % 20 = 0").select("vec_id"), 10, "vec_id").withColumn("cosine", F.round("cosine", 6))
 
 
-_RETRO = f"{EMB}, ed AS (SELECT wt AS a, wr AS b FROM pr UNION SELECT wr, wt FROM pr), r0 AS (SELECT word_id, k, vec[k] AS x FROM e, (SELECT unnest(generate_series(1, 64)) AS k)), m1 AS (SELECT a, k, avg(x) AS m FROM ed JOIN r0 ON word_id = b GROUP BY ALL), r1 AS (SELECT r0.word_id, r0.k, (x + m) / 2 AS x FROM r0 JOIN m1 ON a = word_id AND m1.k = r0.k), m2 AS (SELECT a, k, avg(x) AS m FROM ed JOIN r1 ON word_id = b GROUP BY ALL), r2 AS (SELECT r0.word_id, r0.k, (x + m) / 2 AS x FROM r0 JOIN m2 ON a = word_id AND m2.k = r0.k)"
+def _sql_retrofitted(n: int) -> str:
+    """CTEs of rounds 1 to n over whole vectors as lists."""
+    one = lambda k: f"m{k} AS MATERIALIZED (SELECT a, list(vec) AS vs FROM ed JOIN r{k - 1} ON word_id = b GROUP BY a), r{k} AS MATERIALIZED (SELECT e.word_id, CASE WHEN vs IS NULL THEN e.vec ELSE list_transform(generate_series(1, len(e.vec)), lambda k: (e.vec[k] + list_avg(list_transform(vs, lambda v: v[k]))) / 2) END AS vec FROM e LEFT JOIN m{k} ON a = e.word_id)"
+    return f"{EMB}, ed AS MATERIALIZED (SELECT wt AS a, wr AS b FROM pr WHERE wt <> wr UNION SELECT wr, wt FROM pr WHERE wt <> wr), r0 AS MATERIALIZED (SELECT word_id, vec FROM e), " + ", ".join(one(k) for k in range(1, n + 1))
 
 
-@query("B7_retrofit", f"WITH {_RETRO} SELECT word_id, k - 1 AS dim, round(x, 6) AS x FROM r2")
+@query("B7_retrofit", f"WITH {_sql_retrofitted(2)} SELECT word_id, unnest(generate_series(0, len(vec) - 1))::BIGINT AS dim, unnest(list_transform(vec, lambda x: round(x, 6))) AS x FROM r2")
 def _(s, d):
     edges = fixed_pairs(s, d).select(F.col("wt").alias("a"), F.col("wr").alias("b"))
     return baselines.retrofit(fixed_vectors(s, d), edges, 2).select("word_id", F.posexplode("vec").alias("dim", "x")).select("word_id", F.col("dim").cast("long").alias("dim"), F.round("x", 6).alias("x"))
@@ -320,7 +338,7 @@ def _(s, d):
 
 # ---- training and trained baselines: rows and properties, no SQL ------------------------------------------------------
 
-SMALL = trainer.Config(dim=16, min_count=20, passes=1, shards=4, rounds_per_pass=2)
+SMALL = trainer.Config(dim=16, min_count=20, passes=1, slice_words=200_000, rounds_per_pass=2)
 
 
 def long_form(v: DataFrame) -> DataFrame:
@@ -328,7 +346,8 @@ def long_form(v: DataFrame) -> DataFrame:
 
 
 def list_source(s, d) -> dict[str, DataFrame]:
-    return {"list": pairs.from_lists(document_lists(s, d))}
+    """Lists of nouns and adjectives that any pattern finds, as pairs of their words."""
+    return {"list": pairs.from_lists(lists.tag_filter(lists.extracted(sents(s, d)), min_entries=2))}
 
 
 def gloss_sources(s, d) -> dict[str, DataFrame]:
@@ -349,38 +368,154 @@ query("B11_spark_skipgram")(lambda s, d: long_form(baselines.spark_skipgram(docs
 query("B13_ppmi_svd")(lambda s, d: baselines.ppmi_vectors(whole_text(s, d)[0], 8))
 
 
-def language_gold(s: SparkSession, d: str, min_count: int = 20, per_kind: int = 1500) -> DataFrame:
-    """w1, w2, gold: frequent words of one language only; 1 if the two words' languages agree. The pairs are drawn by md5."""
-    one = docs(s, d).select("lang", "text").withColumnRenamed("lang", "l")
-    words = one.select("l", F.explode(F.split(F.regexp_replace(F.lower("text"), r"[^\p{L}\p{N}]+", " "), " ")).alias("word")).filter("word <> ''").groupBy("word").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("l").alias("k"), F.first("l").alias("l")).filter((F.col("n") >= min_count) & (F.col("k") == 1))
-    few = words.withColumn("u", numbers.draw("gold", F.col("word"))).orderBy("u").limit(200)
-    a, b = few.select(F.col("word").alias("w1"), F.col("l").alias("l1")), few.select(F.col("word").alias("w2"), F.col("l").alias("l2"))
-    met = a.join(F.broadcast(b), F.col("w1") < F.col("w2")).select("w1", "w2", (F.col("l1") == F.col("l2")).cast("double").alias("gold"))
-    drawn = met.withColumn("u", numbers.draw("pair", F.col("w1"), F.col("w2")))
-    return drawn.filter("gold = 1").orderBy("u").limit(per_kind).unionByName(drawn.filter("gold = 0").orderBy("u").limit(per_kind)).drop("u")
+#: Gold sets: words of one language only, by how often they occur; 'dev' is drawn anew from all of these.
+BANDS = {"rare": (5, 9), "middle": (10, 29), "frequent": (30, 1 << 40), "dev": (5, 1 << 40)}
+PARTNERS = 4
+
+
+def language_gold(s: SparkSession, d: str, band: str) -> DataFrame:
+    """w1, w2, gold: each word of the band with four others of it, drawn by md5; 1 if their languages agree, else 0."""
+    lo, hi = BANDS[band]
+    counted = docs(s, d).select("lang", F.explode(text.words(F.col("text"))).alias("word")).groupBy("word").agg(F.count(F.lit(1)).alias("n"), F.min("lang").alias("l"), F.max("lang").alias("m"))
+    words, _ = scratch.written(corpus.dense_ids(counted.filter(F.col("n").between(lo, hi) & (F.col("l") == F.col("m"))), [F.asc("word")], "k").select("word", "l", "k"), f"gold-{band}")
+    size = max(1, words.count())
+    drawn = words.select(F.col("word").alias("w1"), F.col("l").alias("l1"), F.explode(F.transform(F.sequence(F.lit(1), F.lit(PARTNERS)), lambda j: numbers.draw(band, F.col("word"), j) % size)).alias("k"))
+    met = drawn.join(words.select("k", F.col("word").alias("w2"), F.col("l").alias("l2")), "k").filter("w1 <> w2")
+    return met.select("w1", "w2", (F.col("l1") == F.col("l2")).cast("double").alias("gold")).distinct()
+
+
+#: The sweeps: three passes in one round each, and the rates of the published figures.
+SWEPT = dataclasses.replace(SMALL, min_count=5, passes=3, rounds_per_pass=1, slice_words=400_000, batch=64)
+RATES = (0.0, 0.001, 0.002, 0.005, 0.01, 0.02, 0.04, 0.05, 0.1)
+#: source -> its ratios and whether the pairs' second vectors are inputs, as the formula has it, or outputs.
+SOURCES = {"list": ({"list": 0.2}, "input"), "list_in_out": ({"list": 0.2}, "in_out"), "gloss_synonym": ({"gloss": 0.2, "synonym": 0.05}, "input")}
+
 
+class Experiment:
+    """The text, vocabulary and pairs that all runs of a sweep share, written once."""
 
-def _swept(s, d, sources, base, name, alphas=(0.0, 0.02, 0.1)) -> DataFrame:
-    base = dataclasses.replace(base, passes=3, rounds_per_pass=4, batch=32)
-    gold, _ = scratch.written(language_gold(s, d), "gold")
-    v, _ = scratch.written(vocab(s, d, base.min_count), "sweep-vocabulary")
-    mined = {k: scratch.written(p, "sweep-pairs")[0] for k, p in sources.items()}
-    fit = lambda a: trainer.fit_joint(docs(s, d), mined, dataclasses.replace(base, rates=dict.fromkeys(base.ratios, a)), v).vectors()
-    return evaluate.alpha_sweep(fit, alphas, {"language": gold}, name)
+    def __init__(self, s, d) -> None:
+        self.docs = docs(s, d)
+        self.vocab, _ = scratch.written(vocab(s, d, SWEPT.min_count), "sweep-vocabulary")
+        self.text, _ = scratch.written(corpus.encoded(self.docs, self.vocab), "sweep-text")
+        self.pairs = {k: scratch.written(p, "sweep-pairs")[0] for k, p in (list_source(s, d) | gloss_sources(s, d)).items()}
 
+    def fit(self, source: str, alpha: float, **changes) -> trainer.Model:
+        ratios, tie = SOURCES[source]
+        cfg = dataclasses.replace(SWEPT, rates=dict.fromkeys(ratios, alpha), ratios=ratios, tie=tie, **changes)
+        return trainer.fit_joint(self.docs, {k: self.pairs[k] for k in ratios}, cfg, self.vocab, self.text)
 
-query("E4_sweep_lists")(lambda s, d: _swept(s, d, list_source(s, d), LISTS_CFG, "list"))
-query("E4_sweep_gloss_synonym")(lambda s, d: _swept(s, d, gloss_sources(s, d), GLOSS_CFG, "gloss_synonym"))
 
+_SWEPT: dict[tuple[str, str], DataFrame] = {}
 
-def _points(s, d, method: str) -> DataFrame:
-    """t-SNE shows 26 words, as the reference does: those first by md5."""
-    v = table(s, d, "embeddings").select(F.col("vec_id").cast("string").alias("word"), F.col("embedding").alias("vec"))
-    return baselines.project(v.orderBy(F.md5("word")).limit(26) if method == "tsne" else v, method)
 
+def sweep(s, d) -> DataFrame:
+    """source, alpha, gold_set, rho, covered: trained once for a session and its tables, then read by every query that sums it up."""
+    key = s.sparkContext.applicationId, d
+    if key not in _SWEPT:
+        x = Experiment(s, d)
+        golds = {b: scratch.written(language_gold(s, d, b), "gold")[0] for b in BANDS}
+        base = scratch.written(x.fit("list", 0.0).vectors(), "sweep-vectors")[0]
+        fit = lambda source: lambda a: scratch.written(x.fit(source, a).vectors(), "sweep-vectors")[0] if a else base
+        out = None
+        for source in SOURCES:
+            one = evaluate.alpha_sweep(fit(source), RATES, golds, source, 8)
+            out = one if out is None else out.unionByName(one)
+        _SWEPT[key] = scratch.written(out.coalesce(1), "sweep")[0]
+    return _SWEPT[key]
 
-query("W10_tsne")(lambda s, d: _points(s, d, "tsne"))
-query("V1_pca")(lambda s, d: _points(s, d, "pca"))
+
+for _source in SOURCES:
+    query("E4_sweep_lists" + _source[4:] if _source.startswith("list") else f"E4_sweep_{_source}")(lambda s, d, x=_source: sweep(s, d).filter(F.col("source") == x))
+
+
+@query("E5_best")
+def _(s, d):
+    return evaluate.best_alpha(sweep(s, d)).withColumn("gain", F.round("gain", 6))
+
+
+@query("E6_turnover")
+def _(s, d):
+    return evaluate.turnover(sweep(s, d))
+
+
+@query("E7_dev_selection")
+def _(s, d):
+    """The rate that does best on the development pairs, and what it gives on the others."""
+    return evaluate.best_alpha(sweep(s, d), "dev").withColumn("gain", F.round("gain", 6))
+
+
+@query("W8_summary")
+def _(s, d):
+    base = sweep(s, d).filter("alpha = 0").groupBy("gold_set").agg(F.max("rho").alias("cbow"))
+    return evaluate.best_alpha(sweep(s, d)).groupBy("gold_set").pivot("source", list(SOURCES)).agg(F.max("rho")).join(base, "gold_set")
+
+
+@query("E11_loss_by_round")
+def _(s, d):
+    return Experiment(s, d).fit("gloss_synonym", 0.02).history()
+
+
+@query("E9_training_cost")
+def _(s, d):
+    return Experiment(s, d).fit("gloss_synonym", 0.02).cost()
+
+
+#: Headwords of a plot and words in all, as in the published one.
+HEADS, SHOWN = 3, 26
+
+
+def synonym_groups(s, d, known: DataFrame) -> DataFrame:
+    """head, word: the three headwords of most synonyms that have vectors, and as many of these as make 26 words."""
+    syns = gloss_sources(s, d)["synonym"].distinct().filter("wt <> wr")
+    ids = known.select("word")
+    syns = syns.join(ids.toDF("wt"), "wt", "left_semi").join(ids.toDF("wr"), "wr", "left_semi")
+    heads = syns.groupBy("wt").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "wt").limit(HEADS)
+    mates = syns.join(F.broadcast(heads.select("wt")), "wt").groupBy("wr").agg(F.min("wt").alias("wt")).join(heads.select(F.col("wt").alias("wr")), "wr", "left_anti")
+    few = mates.withColumn("nth", F.row_number().over(Window.partitionBy("wt").orderBy(F.md5("wr")))).orderBy("nth", "wt").limit(SHOWN - HEADS)
+    return heads.select(F.col("wt").alias("head"), F.col("wt").alias("word")).unionByName(few.select(F.col("wt").alias("head"), F.col("wr").alias("word")))
+
+
+@query("W10_tsne")
+def _(s, d):
+    """model, head, word, x, y: headwords and their synonyms, by the baseline and by the joint model."""
+    x = Experiment(s, d)
+    shown, _ = scratch.written(synonym_groups(s, d, x.vocab), "shown")
+    out = None
+    for name, alpha in (("cbow", 0.0), ("joint", 0.02)):
+        vectors = x.fit("gloss_synonym", alpha).vectors().join(F.broadcast(shown.select("word")), "word", "left_semi")
+        one = baselines.project(vectors.select("word", "vec"), "tsne").join(shown, "word").select(F.lit(name).alias("model"), "head", "word", "x", "y")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("V1_affinities")
+def _(s, d):
+    """i, j, p: the shares that a vector gives the others at the perplexity of the plot, for each of 26 words."""
+    x = Experiment(s, d)
+    shown = synonym_groups(s, d, x.vocab)
+    return baselines.affinity_table(x.fit("gloss_synonym", 0.0).vectors().join(F.broadcast(shown.select("word")), "word", "left_semi").select("word", "vec"))
+
+
+@query("B5_neural_ngram")
+def _(s, d):
+    """model, perplexity, words: the neural model of the next word beside smoothed n-gram frequencies, on documents held out from both."""
+    v, _ = scratch.written(vocab(s, d, 50), "neural-vocabulary")
+    e, _ = scratch.written(corpus.encoded(docs(s, d), v).withColumn("held", corpus.holdout(docs(s, d), 20)), "neural-text")
+    return neural.compared(e.filter("not held"), e.filter("held"), v, neural.Config())
+
+
+@query("V1_pca")
+def _(s, d):
+    return baselines.project(table(s, d, "embeddings").select(F.col("vec_id").cast("string").alias("word"), F.col("embedding").alias("vec")), "pca")
+
+
+@query("W14_clustering")
+def _(s, d):
+    """k, silhouette, purity: mean vectors of documents in clusters, and the share of documents in the language that leads their cluster."""
+    m = trainer.fit_cbow(docs(s, d), SMALL)
+    x, _ = scratch.written(m.transform(docs(s, d)).join(docs(s, d).select("doc_id", "lang"), "doc_id"), "clustered")
+    return evaluate.clusters(x, "vec", "lang", 4)
 
 
 @query("W14_features")

@@ -56,10 +56,12 @@ def _(s, d):
 
 @query("W9_stop_rules")
 def _(s, d):
-    """Rank correlation with each stop rule, all else equal."""
+    """until, gold_set, rho: rank correlation with each stop rule, all else equal."""
+    x = learning.Experiment(s, d)
+    golds = {b: scratch.written(learning.language_gold(s, d, b), "gold")[0] for b in ("rare", "middle", "frequent")}
     out = None
-    for rule in ("cbow_done", "fixed_iters"):
-        one = learning._swept(s, d, learning.list_source(s, d), dataclasses.replace(learning.LISTS_CFG, until=rule), rule, (0.04,))
+    for rule, iters in (("cbow_done", 1), ("fixed_iters", 5)):
+        one = evaluate.alpha_sweep(lambda a, r=rule, i=iters: x.fit("list_in_out", a, until=r, pair_iters=i).vectors(), (0.02,), golds, rule)
         out = one if out is None else out.unionByName(one)
     return out.withColumnRenamed("source", "until")
 
