@@ -7,13 +7,15 @@ before anything is left to the level above - which, knowing what each node can g
 node more than its descendants can take. Shares are whole tokens, rounded down.
 
 A leaf fills its budget with whole epochs, then with a prefix of the next epoch: its documents in an
-order drawn from (seed, epoch, id), for as long as their tokens fit. Which documents lie before the
-cut follows from sums over buckets of that order; only the one bucket the cut falls in is sorted, so
-a leaf with a third of all rows is no task by itself.
+order drawn from (seed, epoch, id), for as long as their tokens fit. The place of the cut is found on
+narrow rows, without texts: from sums over buckets of that order, then over buckets of the one bucket
+that the cut falls in, and so on, and last among the documents of the last of them, of which a leaf
+has a few. So a leaf with a third of all rows is no task by itself.
 
 Only DataFrame operations are used. Odd rows: null levels count as a level named '' ; null and empty
 texts have 0 tokens and cost nothing, so they come with the prefix where they fall; rows that share
-an id are drawn together one after the other, by text; extra columns pass through.
+an id are drawn one after the other, by the digest of their text; rows equal in both come together or
+not at all; other columns pass through whatever their names.
 """
 
 from __future__ import annotations
@@ -24,10 +26,12 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .. import scratch
+from .columns import unused
 
 #: Leaves up to which the plan of the leaves is sent to every task; more are joined by shuffle.
 BROADCAST_LEAVES = 20_000
-BUCKET_DIGITS = 3
+#: Hexadecimal digits of the order that name a bucket of one step, and steps.
+DIGITS, STEPS = 2, 3
 WHOLE = "decimal(38,0)"
 
 
@@ -71,37 +75,70 @@ def leaf_budgets(leaves: DataFrame, levels: Sequence[str], total: Column | int,
     return given.withColumn("budget", F.col("budget").cast("long"))
 
 
-def drawn(seed: int, epoch: Column, id_col: str) -> Column:
-    return F.md5(F.concat_ws(":", F.lit(str(seed)), epoch.cast("string"), F.coalesce(F.col(id_col).cast("string"), F.lit(""))))
+def drawn(seed: int, epoch: Column, id_col: Column) -> Column:
+    return F.md5(F.concat_ws(":", F.lit(str(seed)), epoch.cast("string"), F.coalesce(id_col.cast("string"), F.lit(""))))
+
+
+def added(columns: Sequence[str], levels: Sequence[str]) -> list[str]:
+    """Names of the columns that ``mixed`` adds to rows of such columns: mix_tokens, mix_copies and mix_<level> for each level,
+    with underscores in front of those that are taken."""
+    return unused(columns, "mix_tokens", "mix_copies", *[f"mix_{x}" for x in levels])
+
+
+def _cut(narrow: DataFrame, names: list[str]) -> DataFrame:
+    """Of rows of the levels, rest, draw, digest, tokens: for each leaf with a cut, its bucket (a beginning of draws) and the last place
+    inside that fits (null if none does)."""
+    part = Window.partitionBy(*names)
+    upto = part.rowsBetween(Window.unboundedPreceding, -1)
+    inside = narrow.withColumns({"found": F.lit(""), "used": F.lit(0).cast("long")})
+    cut, paths = None, []
+    for step in range(1, STEPS + 1):
+        sums = inside.groupBy(*names, "rest", "found", "used", F.substring("draw", 1, DIGITS * step).alias("bucket")).agg(F.sum("tokens").alias("t"))
+        sums = sums.withColumn("before", F.col("used") + F.coalesce(F.sum("t").over(upto.orderBy("bucket")), F.lit(0)))
+        # The first bucket that does not fit as a whole holds the cut; a leaf whose buckets all fit has none.
+        first = sums.filter(F.col("before") + F.col("t") > F.col("rest")).groupBy(*names).agg(F.min(F.struct("bucket", "before")).alias("s")).select(*names, F.col("s.bucket").alias("found"), F.col("s.before").alias("used"))
+        cut, path = scratch.written(first, "mix-cut")
+        paths.append(path)
+        inside = narrow.join(F.broadcast(cut), names).filter(F.col("draw").startswith(F.col("found")))
+    places = inside.groupBy(*names, "rest", "used", "draw", "digest").agg(F.sum("tokens").alias("t"))
+    fits = places.withColumn("after", F.col("used") + F.sum("t").over(part.orderBy("draw", "digest").rowsBetween(Window.unboundedPreceding, 0))).filter(F.col("after") <= F.col("rest"))
+    last = fits.groupBy(*names).agg(F.max(F.struct("draw", "digest")).alias("last"))
+    done, path = scratch.written(cut.select(*names, "found").join(last, names, "left").select(*names, "found", F.col("last.draw").alias("last_draw"), F.col("last.digest").alias("last_digest")), "mix-places")
+    scratch.dropped(narrow.sparkSession, *paths)
+    return done
 
 
 def mixed(docs: DataFrame, levels: dict[str, Column], total: int | float, weights: dict[str, DataFrame] | None = None, epochs: int = 1, seed: int = 1, tokens: Column | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """All columns of the documents that are drawn, and mix_tokens and mix_copies (times drawn, 1 or more).
+    """All columns of the documents that are drawn, and those that ``added`` names: mix_tokens, mix_copies (times drawn, 1 or more), mix_<level>.
 
     levels: the tree from the root down, name -> expression over ``docs``. total: tokens, or if it is
     a float the fraction of all tokens that there are.
     """
     spark = docs.sparkSession
-    names = [f"mix_{x}" for x in levels]
-    base = docs.drop("mix_tokens", "mix_copies", *names).withColumns({f"mix_{x}": F.coalesce(c.cast("string"), F.lit("")) for x, c in levels.items()} | {"mix_tokens": (words(F.col(text_col)) if tokens is None else F.coalesce(tokens.cast("long"), F.lit(0)))})
-    leaves, leaf_path = scratch.written(base.groupBy(*names).agg(F.sum("mix_tokens").alias("tokens")), "mix-leaves")
+    own_tokens, own_copies, *own_names = added(docs.columns, list(levels))
+    names = [f"level_{k}" for k in range(len(levels))]
+    level = [F.coalesce(c.cast("string"), F.lit("")) for c in levels.values()]
+    count = words(F.col(text_col)) if tokens is None else F.coalesce(tokens.cast("long"), F.lit(0))
+    digest = F.md5(F.coalesce(F.col(text_col).cast("string"), F.lit("")))
+    narrow, narrow_path = scratch.written(docs.select(*[c.alias(n) for n, c in zip(names, level, strict=True)], F.col(id_col).alias("id"), count.alias("tokens"), digest.alias("digest")), "mix-rows")
+    leaves, leaf_path = scratch.written(narrow.groupBy(*names).agg(F.sum("tokens").alias("tokens")), "mix-leaves")
     if isinstance(total, float):
         total = int((leaves.agg(F.sum("tokens")).first()[0] or 0) * total)
-    by_level = {f"mix_{k}": v.withColumnsRenamed({c: f"mix_{c}" for c in v.columns if c != "weight"}) for k, v in (weights or {}).items()}
+    named = dict(zip(levels, names, strict=True))
+    by_level = {named[k]: v.withColumnsRenamed({c: named[c] for c in v.columns if c != "weight"}) for k, v in (weights or {}).items()}
     # Whole epochs, and what is left for the prefix of the next one.
     plan = leaf_budgets(leaves, names, total, by_level, epochs).select(*names, F.when(F.col("tokens") > 0, F.floor(F.col("budget") / F.col("tokens"))).otherwise(0).cast("int").alias("whole"), F.when(F.col("tokens") > 0, F.col("budget") % F.col("tokens")).otherwise(0).alias("rest"))
     plan, plan_path = scratch.written(plan, "mix-plan")
-    known = plan.count() <= BROADCAST_LEAVES
-    joined = base.join(F.broadcast(plan) if known else plan, names).withColumn("mix_draw", drawn(seed, F.col("whole") + 1, id_col)).withColumn("mix_bucket", F.substring("mix_draw", 1, BUCKET_DIGITS))
-    in_leaf = Window.partitionBy(*names).orderBy("mix_bucket").rowsBetween(Window.unboundedPreceding, -1)
-    sums = joined.groupBy(*names, "mix_bucket", "rest").agg(F.sum("mix_tokens").alias("t")).withColumn("before", F.coalesce(F.sum("t").over(in_leaf), F.lit(0)))
-    # The first bucket that does not fit as a whole holds the cut; a leaf whose buckets all fit has none.
-    cut = sums.filter(F.col("before") + F.col("t") > F.col("rest")).groupBy(*names).agg(F.min("mix_bucket").alias("cut"), F.min(F.struct("mix_bucket", "before"))["before"].alias("before"))
-    cut, cut_path = scratch.written(plan.join(cut, names, "left"), "mix-cut")
-    placed = joined.drop("whole", "rest").join(F.broadcast(cut) if known else cut, names)
-    inside = placed.filter(F.col("mix_bucket") == F.col("cut"))
-    order = Window.partitionBy(*names).orderBy("mix_draw", id_col, text_col).rowsBetween(Window.unboundedPreceding, 0)
-    inside = inside.withColumn("mix_copies", F.col("whole") + ((F.col("rest") > 0) & (F.col("before") + F.sum("mix_tokens").over(order) <= F.col("rest"))).cast("int"))
-    others = placed.filter(F.col("cut").isNull() | (F.col("mix_bucket") != F.col("cut"))).withColumn("mix_copies", F.col("whole") + ((F.col("rest") > 0) & (F.col("cut").isNull() | (F.col("mix_bucket") < F.col("cut")))).cast("int"))
-    scratch.dropped(spark, leaf_path)
-    return inside.unionByName(others).filter("mix_copies > 0").drop("whole", "rest", "cut", "before", "mix_draw", "mix_bucket")
+    few = plan.count() <= BROADCAST_LEAVES
+    sent = lambda df: F.broadcast(df) if few else df
+    ordered = narrow.join(sent(plan.filter("rest > 0")), names).withColumn("draw", drawn(seed, F.col("whole") + 1, F.col("id")))
+    placed, _ = scratch.written(plan.join(_cut(ordered.select(*names, "rest", "draw", "digest", "tokens"), names), names, "left"), "mix-places")
+    scratch.dropped(spark, narrow_path, leaf_path, plan_path)
+    where = unused([*docs.columns, own_tokens, own_copies, *own_names], *names, "mix_where", "mix_draw")
+    keys, at, draw = where[: len(names)], where[-2], where[-1]
+    table_ = placed.select(*[F.col(n).alias(k) for n, k in zip(names, keys, strict=True)], F.struct("whole", "rest", "found", "last_draw", "last_digest").alias(at))
+    out = docs.withColumns(dict(zip(keys, level, strict=True))).join(sent(table_), keys).withColumn(draw, drawn(seed, F.col(at)["whole"] + 1, F.col(id_col)))
+    d, w = F.col(draw), F.col(at)
+    ahead = F.when(w["found"].isNull(), True).when(~d.startswith(w["found"]), d < w["found"]).when(w["last_draw"].isNull(), False).when(d == w["last_draw"], digest <= w["last_digest"]).otherwise(d < w["last_draw"])
+    out = out.withColumn(own_copies, w["whole"] + ((w["rest"] > 0) & ahead).cast("int")).filter(F.col(own_copies) > 0).withColumn(own_tokens, count)
+    return out.select(*[F.col(f"`{c}`") for c in docs.columns], own_tokens, own_copies, *[F.col(k).alias(n) for k, n in zip(keys, own_names, strict=True)])
