@@ -20,13 +20,17 @@ stays; columns other than the text pass through whatever their names.
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .. import scratch
+from .columns import unused
 
 MIN_WORDS = 50
-KEY = "__dedup_key"
+#: A key of more than one in so many rows is hot: there are fewer such keys than this, so they are broadcast.
+HOT = 1000
 
 
 def _key(id_col: str, text_col: str) -> Column:
@@ -50,14 +54,34 @@ def _ranked(keys: DataFrame, by: list[str]) -> DataFrame:
     return keys.repartitionByRange(*by).sortWithinPartitions(*by).withColumn("rank", F.monotonically_increasing_id())
 
 
-def repeated_islands(lines: DataFrame, min_words: int) -> DataFrame:
-    """Lines that occur twice or more, in stretches of such lines with ``min_words`` words or more: doc, n, rank, w, isle."""
-    keys = _ranked(lines.groupBy("h").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("h"), ["h"])
+def _looked_up(rows: DataFrame, keys: DataFrame, on: list[str], name: str, hot: int, spread: list[str]) -> DataFrame:
+    """``rows`` with the column ``name`` of ``keys`` (distinct in ``on``, with their rows counted in c), where they have one.
+
+    Keys of more than ``hot`` rows, of which there are fewer than HOT, are broadcast; their rows are dealt out by
+    ``spread`` in the join with all other keys, so that no task holds a key that is everywhere.
+    """
+    big = keys.filter(F.col("c") > hot).select(*on, F.col(name).alias("big"))
+    small = keys.filter(F.col("c") <= hot).select(*[F.col(k).alias(f"k{i}") for i, k in enumerate(on)], F.lit(False).alias("k_hot"), F.col(name).alias("small"))
+    marked = rows.join(F.broadcast(big), on, "left").withColumn("hot", F.col("big").isNotNull())
+    met = F.col("hot") == F.col("k_hot")
+    for i, k in enumerate(on):
+        own = F.col(k)
+        if i == len(on) - 1:
+            dealt = F.xxhash64(*spread).cast("string").cast("binary") if rows.schema[k].dataType.typeName() == "binary" else F.xxhash64(*spread).cast(rows.schema[k].dataType)
+            own = F.when(F.col("hot"), dealt).otherwise(own)
+        met &= own == F.col(f"k{i}")
+    return marked.join(small, met, "left").withColumn(name, F.coalesce("big", "small")).filter(F.col(name).isNotNull()).drop("big", "small", "hot", "k_hot", *[f"k{i}" for i in range(len(on))])
+
+
+def repeated_islands(lines: DataFrame, min_words: int) -> tuple[DataFrame, list[str]]:
+    """Lines that occur twice or more, in stretches of such lines with ``min_words`` words or more: doc, n, rank, w, isle; and what they are read from."""
+    keys, path = scratch.written(_ranked(lines.groupBy("h").agg(F.count(F.lit(1)).alias("c")).filter("c > 1"), ["h"]), "line-keys")
+    hot = (keys.agg(F.sum("c")).first()[0] or 0) // HOT
     in_doc = Window.partitionBy("doc").orderBy("n")
     isle = Window.partitionBy("doc", "isle")
-    # Keys are distinct, so a line that is everywhere is still one row of the table that is hashed.
-    kept = lines.join(keys.hint("shuffle_hash"), "h").select("doc", "n", "rank", "w").repartition("doc").dropDuplicates(["doc", "n"]).withColumn("isle", F.col("n") - F.row_number().over(in_doc))
-    return kept.withColumn("words", F.sum("w").over(isle)).filter(F.col("words") >= min_words).select("doc", "n", "rank", "w", "isle")
+    found = _looked_up(lines, keys, ["h"], "rank", hot, ["doc", "n"])
+    kept = found.select("doc", "n", "rank", "w").repartition("doc").dropDuplicates(["doc", "n"]).withColumn("isle", F.col("n") - F.row_number().over(in_doc))
+    return kept.withColumn("words", F.sum("w").over(isle)).filter(F.col("words") >= min_words).select("doc", "n", "rank", "w", "isle"), [path]
 
 
 def stretches(isles: DataFrame, min_words: int) -> DataFrame:
@@ -78,9 +102,11 @@ def stretches(isles: DataFrame, min_words: int) -> DataFrame:
 def repeated_stretches(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, list[str]]:
     """Stretches that have an earlier copy: doc, start, size; and the tables they are read from."""
     spark = docs.sparkSession
-    isles, isle_path = scratch.written(repeated_islands(line_table(docs, id_col, text_col), min_words), "line-isles")
+    held, key_paths = repeated_islands(line_table(docs, id_col, text_col), min_words)
+    isles, isle_path = scratch.written(held, "line-isles")
+    scratch.dropped(spark, *key_paths)
     wanted, wanted_path = scratch.written(stretches(isles, min_words).withColumn("k", F.floor(F.log2("size")).cast("int")), "line-stretches")
-    longest = wanted.agg(F.max("k")).first()[0]
+    longest, many = wanted.agg(F.max("k"), F.count(F.lit(1))).first()
     level, level_path = isles.select("doc", "n", "rank"), isle_path
     found, paths = None, [wanted_path]
     for k in range(0 if longest is None else longest + 1):
@@ -92,7 +118,7 @@ def repeated_stretches(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str
             .join(level.select("doc", "n", F.col("rank").alias("b")), ["doc", "n"])
         )
         first = both.groupBy("size", "a", "b").agg(F.min(F.struct("doc", "start")).alias("first"), F.count(F.lit(1)).alias("c")).filter("c > 1")
-        later = both.join(first, ["size", "a", "b"]).filter(F.struct("doc", "start") > F.col("first")).select("doc", "start", "size")
+        later = _looked_up(both, first, ["size", "a", "b"], "first", many // HOT, ["doc", "start"]).filter(F.struct("doc", "start") > F.col("first")).select("doc", "start", "size")
         later, path = scratch.written(later, "line-later")
         paths.append(path)
         found = later if found is None else found.unionByName(later)
@@ -119,12 +145,22 @@ def repeated_runs(found: DataFrame) -> DataFrame:
     return runs.groupBy("doc").agg(F.array_sort(F.collect_list(F.struct("start", "end"))).alias("runs"))
 
 
+def marks(columns: Sequence[str]) -> tuple[str, str]:
+    """Names of the columns that ``dedup_lines`` adds to rows of such columns."""
+    lines, runs = unused(columns, "dedup_lines", "dedup_runs")
+    return lines, runs
+
+
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """All rows and columns of ``docs`` with the repeated runs cut out of the text, and two more columns:
-    dedup_lines (lines before) and dedup_runs (the runs that went, as line numbers from 0)."""
-    found, _ = repeated_stretches(docs, min_words, id_col, text_col)
-    runs, _ = scratch.written(repeated_runs(found).withColumnsRenamed({"doc": KEY, "runs": "dedup_runs"}), "line-runs")
+    """All rows and columns of ``docs`` with the repeated runs cut out of the text, and two more columns, under the names of
+    ``marks``: dedup_lines (lines before) and dedup_runs (the runs that went, as line numbers from 0)."""
+    found, paths = repeated_stretches(docs, min_words, id_col, text_col)
+    n_lines, gone = marks(docs.columns)
+    own, doc = unused([*docs.columns, n_lines, gone], "dedup_key", "dedup_doc")
+    runs, _ = scratch.written(repeated_runs(found).withColumnsRenamed({"doc": doc, "runs": gone}), "line-runs")
+    scratch.dropped(docs.sparkSession, *paths)
     lines = F.split(F.col(text_col).cast("string"), "\n")
-    kept = F.array_join(F.filter(lines, lambda _, n: ~F.exists("dedup_runs", lambda r: (r["start"] <= n) & (n < r["end"]))), "\n")
-    joined = docs.drop("dedup_runs", "dedup_lines").withColumn(KEY, _key(id_col, text_col)).join(runs.hint("shuffle_hash"), KEY, "left").drop(KEY)
-    return joined.withColumn("dedup_lines", F.when(F.col(text_col).isNull(), 0).otherwise(F.size(lines))).withColumn(text_col, F.when(F.col("dedup_runs").isNull(), F.col(text_col)).otherwise(kept))
+    kept = F.array_join(F.filter(lines, lambda _, n: ~F.exists(gone, lambda r: (r["start"] <= n) & (n < r["end"]))), "\n")
+    keyed = docs.withColumn(own, _key(id_col, text_col))
+    joined = keyed.join(runs.hint("shuffle_hash"), F.col(own) == F.col(doc), "left").drop(own, doc)
+    return joined.withColumn(n_lines, F.when(F.col(text_col).isNull(), 0).otherwise(F.size(lines))).withColumn(text_col, F.when(F.col(gone).isNull(), F.col(text_col)).otherwise(kept)).select(*[F.col(f"`{c}`") for c in docs.columns], n_lines, gone)
