@@ -36,9 +36,12 @@ def searched(
     ids, vectors) gives for each query the ids and scores of its best k rows of the block. Vectors
     of different length do not meet.
     """
-    rows, _ = scratch.written(rows, "vectors")
+    spark = rows.sparkSession
+    rows, rows_path = scratch.written(rows, "vectors")
     counts = rows.agg(F.count(F.lit(1)), F.count(F.when(is_query, 1))).first()
     n_blocks, n_packs = max(1, -(-counts[0] // block_rows)), max(1, -(-counts[1] // pack_rows))
+    # Few blocks are searched in several lanes each, so that all cores have work; results are the same.
+    lanes = max(1, min(n_packs, -(-spark.sparkContext.defaultParallelism // n_blocks)))
 
     def matrix(pdf: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
         pdf = pdf.sort_values("id", kind="stable")
@@ -48,24 +51,36 @@ def searched(
         return pd.DataFrame({"dim": [key[0]], "block": [key[1]], "body": [pickle.dumps(index(*matrix(pdf)), 5)]})
 
     def packed(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
-        return pd.DataFrame({"dim": [key[0]], "pack": [key[1]], "queries": [pickle.dumps(matrix(pdf), 5)]})
+        return pd.DataFrame({"dim": [key[0]], "pack": [key[1]], "body": [pickle.dumps(matrix(pdf), 5)]})
 
-    blocks, _ = scratch.written(rows.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(n_blocks)).cast("int")).groupBy("dim", "block").applyInPandas(built, "dim int, block int, body binary"), "blocks")
-    packs, _ = scratch.written(rows.filter(is_query).withColumn("pack", F.pmod(F.xxhash64("id", F.lit(1)), F.lit(n_packs)).cast("int")).groupBy("dim", "pack").applyInPandas(packed, "dim int, pack int, queries binary"), "packs")
+    blocks, blocks_path = scratch.written(rows.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(n_blocks)).cast("int")).groupBy("dim", "block").applyInPandas(built, "dim int, block int, body binary"), "blocks")
+    packs, packs_path = scratch.written(rows.filter(is_query).withColumn("pack", F.pmod(F.xxhash64("id", F.lit(1)), F.lit(n_packs)).cast("int")).groupBy("dim", "pack").applyInPandas(packed, "dim int, pack int, body binary"), "packs")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held, key = None, None
         for pdf in batches:
-            for body, queries in zip(pdf["body"], pdf["queries"], strict=True):
+            for dim, block, lane, pack, body in pdf[["dim", "block", "lane", "pack", "body"]].itertuples(index=False, name=None):
+                if pack < 0:
+                    held, key = pickle.loads(body), (dim, block, lane)
+                    continue
+                if key != (dim, block, lane):
+                    continue  # no row of this length is in the block
                 q, ids, scores = [], [], []
-                for own, i, s in search(pickle.loads(body), *pickle.loads(queries)):
+                for own, i, s in search(held, *pickle.loads(body)):
                     q.append(np.full(len(i), own, np.int64))
                     ids.append(i)
                     scores.append(s)
                 if q:
                     yield pd.DataFrame({"query_id": np.concatenate(q), "vec_id": np.concatenate(ids), "score": np.concatenate(scores)})
 
-    cells = packs.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1)))).join(blocks, ["dim", "block"])
-    tasks = min(n_blocks * n_packs, 4096)
-    best = cells.repartition(tasks, "dim", "block", "pack").select("body", "queries").mapInPandas(run, f"query_id long, vec_id long, score {score}")
+    # A task is sent the index of its block once, and then all packs of queries that its lane serves.
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    indexes = blocks.withColumn("lane", every(lanes)).select("dim", "block", "lane", F.lit(-1).alias("pack"), "body")
+    asked = packs.withColumn("lane", F.col("pack") % lanes).withColumn("block", every(n_blocks)).select("dim", "block", "lane", "pack", "body")
+    work = indexes.unionByName(asked).repartitionById(n_blocks * lanes, (F.col("block") * lanes + F.col("lane")).cast("int")).sortWithinPartitions("block", "lane", "dim", "pack")
+    best = work.mapInPandas(run, f"query_id long, vec_id long, score {score}")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return best.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+    ranked = best.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+    out, _ = scratch.written(ranked, "nearest")
+    scratch.dropped(spark, rows_path, blocks_path, packs_path)
+    return out
