@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .. import scratch
+from .columns import unused
 
 FOLDS = 5
 
@@ -24,7 +24,6 @@ def sample(docs: DataFrame, labels: DataFrame, label: str, rows: int, id_col: st
     digest = F.md5(F.col(id_col).cast("string"))
     known = labels.filter(F.col(label).isNotNull() & F.col(id_col).isNotNull() & ~held_out(id_col)).groupBy(id_col).agg(F.max(label).cast("int").alias("y"))
     chosen = known.orderBy(digest, id_col).limit(rows).withColumn("turn", F.pmod(F.xxhash64(id_col), F.lit(2)).cast("int"))
-    scratch.lean_batches(docs.sparkSession)
     own = docs.select(F.col(id_col), F.col(text_col).cast("string").alias("text"))
     return own.join(F.broadcast(chosen), id_col).select(F.col(id_col).alias("id"), "text", "y", "turn")
 
@@ -41,19 +40,25 @@ def features_of(rows: DataFrame, features: Callable[[str], list[float]]) -> tupl
     return np.array(got["x"].tolist(), np.float64).reshape(-1, width), got["y"].to_numpy(np.float64), got["turn"].to_numpy()
 
 
+def marks(columns: list[str]) -> tuple[str, str]:
+    """Names of the columns that ``scored`` adds to rows of such columns, when it keeps them."""
+    score, predicted = unused(columns, "score", "predicted")
+    return score, predicted
+
+
 def scored(docs: DataFrame, features: Callable[[str], list[float]], predict: Callable[[np.ndarray], np.ndarray], at: float, id_col: str = "doc_id", text_col: str = "text", keep: bool = False) -> DataFrame:
-    """doc_id, held_out, score, predicted of every whole text; with ``keep`` all columns of ``docs`` and the last two, as __score and __predicted."""
-    front = "__" if keep else ""
+    """doc_id, held_out, score, predicted of every whole text; with ``keep`` all columns of ``docs`` whatever their names, and the last two under the names of ``marks``."""
+    score, predicted = marks(docs.columns) if keep else ("score", "predicted")
+    (whole,) = unused([*docs.columns, score, predicted], "whole_text")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            x = np.array([features(t if isinstance(t, str) else "") for t in pdf["__text"].tolist()], np.float64)
-            score = predict(x) if len(x) else np.empty(0)
-            yield pdf.drop(columns="__text").assign(**{f"{front}score": score, f"{front}predicted": (score >= at).astype(np.int32)})
-
-    scratch.lean_batches(docs.sparkSession)
-    own = docs.drop("__score", "__predicted", "__text") if keep else docs.select(F.col(id_col).alias("doc_id"), held_out(id_col).alias("held_out"), F.col(text_col))
-    own = own.withColumn("__text", F.col(text_col).cast("string"))
-    own = own if keep else own.select("doc_id", "held_out", "__text")
-    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in own.schema if f.name != "__text")
-    return own.mapInPandas(run, f"{kinds}, {front}score double, {front}predicted int")
+            x = np.array([features(t if isinstance(t, str) else "") for t in pdf[whole].tolist()], np.float64)
+            got = predict(x) if len(x) else np.empty(0)
+            yield pdf.drop(columns=whole).assign(**{score: got, predicted: (got >= at).astype(np.int32)})
+
+    own = docs if keep else docs.select(F.col(id_col).alias("doc_id"), held_out(id_col).alias("held_out"), F.col(text_col))
+    own = own.withColumn(whole, F.col(text_col).cast("string"))
+    own = own if keep else own.select("doc_id", "held_out", whole)
+    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in own.schema if f.name != whole)
+    return own.mapInPandas(run, f"{kinds}, `{score}` double, `{predicted}` int")

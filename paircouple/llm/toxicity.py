@@ -7,8 +7,8 @@ documents to others, counted over one half of the sample. The trees learn from t
 calibration from every third of that, which the trees do not see.
 
 The model is fitted on the driver from the features of at most FIT_ROWS labelled documents, taken by
-digest of their id among those with a label and not held out; words are counted by Spark and at most
-TERMS of them are kept. Without labelled rows of both kinds the score is 0.
+digest of their id among those with a label and not held out; words are counted by Spark and all that
+show the ratio are kept, which the bounded sample bounds. Without labelled rows of both kinds the score is 0.
 
 Odd rows: a null or empty text has features of zeros and a score like any other; repeated rows are
 scored alike; a null id counts as held out; null labels are not learned from.
@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from . import labelled
 
-FIT_ROWS, THRESHOLD, TERMS, LEAST_DOCS, LEAST_RATIO = 12_000, 0.5, 5_000, 3, 1.5
+FIT_ROWS, THRESHOLD, LEAST_DOCS, LEAST_RATIO = 12_000, 0.5, 3, 1.5
 ROUNDS, DEPTH, RATE, BINS, PENALTY = 60, 3, 0.2, 32, 1.0
 #: Common words of abuse in the four languages, to start from.
 SEEDS = frozenset("idiot stupid moron loser scum trash pathetic worthless disgusting clown dumb fool jerk idioten dumm dummkopf arschloch trottel connard salaud crétin imbécile abruti tonto estúpido imbécil basura".split())
@@ -50,7 +50,7 @@ def terms_of(words: list[str]) -> set[str]:
     return kinds | {"^" + w[:n] for w in kinds for n in STEMS if len(w) > n}
 
 
-def lexicon(rows: DataFrame, terms: int = TERMS) -> dict[str, float]:
+def lexicon(rows: DataFrame) -> dict[str, float]:
     """term -> log ratio, from documents with y: counted over distinct terms of each document."""
 
     def exploded(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -64,7 +64,7 @@ def lexicon(rows: DataFrame, terms: int = TERMS) -> dict[str, float]:
         return dict.fromkeys(SEEDS, 3.0)
     counted = rows.select("text", "y").mapInPandas(exploded, "term string, y int").groupBy("term").agg(F.sum("y").alias("a"), F.sum(1 - F.col("y")).alias("b"))
     ratio = F.log((F.col("a") + 0.5) / (n[1] + 1.0)) - F.log((F.col("b") + 0.5) / (n[0] - n[1] + 1.0))
-    strong = counted.filter((F.col("a") >= LEAST_DOCS) & (ratio >= LEAST_RATIO)).select("term", ratio.alias("r"), "a").orderBy(F.desc("a"), "term").limit(terms).collect()
+    strong = counted.filter((F.col("a") >= LEAST_DOCS) & (ratio >= LEAST_RATIO)).select("term", ratio.alias("r")).collect()
     return dict.fromkeys(SEEDS, 3.0) | {x["term"]: float(x["r"]) for x in strong}
 
 
