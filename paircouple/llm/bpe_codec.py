@@ -24,7 +24,6 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .. import scratch
 from . import pretokens
 
 FAR = np.int64(1 << 40)
@@ -49,10 +48,26 @@ def byte_letters() -> dict[str, int]:
     return {chr(b): b for b in shown} | {chr(256 + n): b for n, b in enumerate(hidden)}
 
 
+def supported(spec: dict) -> bool:
+    """Whether a tokenizer file cuts and merges as this codec does: its parts that change ids are those of byte-level BPE."""
+    cut, model = spec.get("pre_tokenizer") or {}, spec.get("model") or {}
+    return (
+        spec.get("normalizer") is None
+        and cut.get("type") == "ByteLevel"
+        and not cut.get("add_prefix_space")
+        and cut.get("use_regex", True)
+        and model.get("type", "BPE") == "BPE"
+        and not any(model.get(k) for k in ("dropout", "continuing_subword_prefix", "end_of_word_suffix", "byte_fallback", "ignore_merges"))
+        and (spec.get("decoder") or {}).get("type") == "ByteLevel"
+    )
+
+
 class Codec:
     def __init__(self, path: str) -> None:
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
+        if not supported(spec):
+            raise ValueError(f"{path}: not a byte-level BPE whose words are cut as PIECES does")
         letters = byte_letters()
         raw = lambda s: bytes(letters[c] for c in s)
         vocab: dict[str, int] = spec["model"]["vocab"]
@@ -276,7 +291,6 @@ def encode_documents(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", te
             out = pd.DataFrame({"doc_id": pdf["doc_id"], "n_tokens": np.array(n, np.int64), "ids_sha256": sha, "decoded_sha256": back, "same": np.array(same, bool)})
             yield out.assign(ids=kept) if keep_ids else out
 
-    scratch.lean_batches(docs.sparkSession)
     kind = docs.schema[id_col].dataType.simpleString()
     schema = f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string, same boolean" + ", ids binary" * keep_ids
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInPandas(rows, schema)

@@ -8,7 +8,7 @@ index file has a fixed 32 bytes for each record: offset, payload length, flag, i
 
 Files are made where executors run, under names no other attempt uses; the table that lists them
 holds only what finished tasks reported, so a lost executor or a second attempt leaves no trace in
-what is read. Documents come in ascending order of id (null first; rows that share an id by text).
+what is read. Documents come in ascending order of id (null first; rows that share an id by the digest of their text).
 
 Odd rows: a null or empty text is a record of the end id alone; repeated rows are a record each; an
 empty table gives no file and no rows.
@@ -39,6 +39,8 @@ HEAD, INDEX = struct.Struct("<BqB"), struct.Struct("<QQQq")
 TOGETHER = 400
 #: Characters of the texts that are encoded together.
 CHARS = 6_000_000
+#: Bytes of input of a file, by the plan's own estimate.
+FILE_BYTES = 1 << 29
 MANIFEST = "part int, data string, index string, records long, ids long"
 
 
@@ -202,8 +204,13 @@ def write_records(docs: DataFrame, tokenizer: str, folder: str, end_id: int = 0,
             index.close()
             yield pd.DataFrame({"part": [part], "data": [f"{name}.records"], "index": [f"{name}.index"], "records": [records], "ids": [ids]})
 
-    scratch.lean_batches(docs.sparkSession)
-    ordered = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
+    spark = docs.sparkSession
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    size = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    files = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // FILE_BYTES) if size < 1 << 60 else 0)
+    # Rows of one id, null or not, lie in order of their text's digest and, where that is equal too, in as many files as it takes.
+    by = ["doc_id", F.md5("text"), F.monotonically_increasing_id()]
+    ordered = rows.repartitionByRange(files, *by).sortWithinPartitions(*by)
     return scratch.written(ordered.mapInPandas(write, MANIFEST), "record-files")[0]
 
 

@@ -24,7 +24,6 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .. import scratch
 from . import pretokens
 
 MARK = "▁"
@@ -96,6 +95,5 @@ def count_tokens(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_
                 n = np.fromiter((c.count(t or "") for t in pdf["text"].tolist()), np.int64, len(pdf))
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "n_tokens": n})
 
-    scratch.lean_batches(docs.sparkSession)
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInPandas(rows, f"doc_id {kind}, n_tokens long")
