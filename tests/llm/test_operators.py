@@ -252,15 +252,264 @@ def test_isotonic_steps_rise():
     assert (np.diff(f(x)) >= 0).all() and f(x).mean() == pytest.approx(0.5)
 
 
-def test_pipeline_stages_keep_the_columns(spark):
+def slow_additive(m, x):
+    """The score of one row, looked up a table at a time."""
+    b = [sum(v >= e for e in edges) for v, edges in zip(x, m.edges)]
+    total = m.start + sum(t[k] for t, k in zip(m.tables, b))
+    for i, j, t in m.pairs:
+        total += t[min(b[i] * 8 // len(m.tables[i]), 7)][min(b[j] * 8 // len(m.tables[j]), 7)]
+    return 1 / (1 + np.exp(-total))
+
+
+def slow_trees(m, x):
+    """The score of one row, down each tree a node at a time, and through the calibration."""
+    b, total = [sum(v >= e for e in edges) for v, edges in zip(x, m.trees.edges)], m.trees.start
+    for *levels, leaves in m.trees.trees:
+        node = 0
+        for feature, cut in levels:
+            node = 2 * node + (b[feature[node]] > cut[node])
+        total += leaves[node]
+    if m.calibration.x is None:
+        return 1 / (1 + np.exp(-total))
+    at = np.interp(total, m.calibration.x, m.calibration.y)
+    return min(max(at, 0.0), 1.0)
+
+
+@pytest.mark.parametrize("name", ["quality", "toxic"])
+def test_every_row_has_the_score_of_a_plain_evaluation(spark, name):
+    d = "/root/testdata/sf0.01"
+    docs, labels = (spark.read.parquet(f"{d}/{t}.parquet") for t in ("documents", "labels"))
+    mod, slow, feats = (gam_quality, slow_additive, lambda m: gam_quality.features) if name == "quality" else (toxicity, slow_trees, lambda m: m.features)
+    m = mod.fitted(docs, labels)
+    at = mod.THRESHOLD
+    rows = {r["doc_id"]: r for r in getattr(mod, "quality" if name == "quality" else "toxicity")(docs, m).collect()}
+    texts = docs.select("doc_id", "text").collect()
+    assert len(rows) == len(texts)
+    for r in texts:
+        want = slow(m, feats(m)(r["text"] or ""))
+        got = rows[r["doc_id"]]
+        assert got["score"] == pytest.approx(want, abs=1e-9) and got["predicted"] == int(got["score"] >= at)
+        assert got["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0)
+
+
+def test_forest_goes_as_deep_as_the_links_need(spark):
+    """Copies that are close stop the shortening early; links near the threshold carry it on. Both find every link."""
+    rng = random.Random(11)
+
+    def copies(changed):
+        texts = []
+        for _ in range(14):
+            base = [f"w{rng.randrange(5000)}" for _ in range(100)]
+            for _ in range(40):
+                c = list(base)
+                for at in range(0, changed):
+                    c[at] = f"z{rng.randrange(10**6)}"
+                texts.append(" ".join(c))
+        return texts
+
+    found = {}
+    # Changed words at the beginning: two copies that differ in k of 100 words there share 96 - k of their 96 + k shingles.
+    for kind, texts in (("near", copies(1)), ("far", copies(10))):
+        depths = []
+        got = {r["doc_id"]: (r["class_id"], r["n_links"]) for r in jaccard_join.near_duplicates(table(spark, texts), depths=depths).collect()}
+        assert got == brute_links(texts)
+        found[kind] = depths
+    assert found["near"][0] == found["far"][0] == jaccard_join.LONGEST
+    assert len(found["far"]) > len(found["near"]) and found["far"][-1] >= jaccard_join.shortest_prefix()
+    none = np.zeros(jaccard_join.BINS)
+    assert [jaccard_join.enough(none, d) for d in (6, 5, 4, 3)] == [False, False, True, True]
+    assert not jaccard_join.enough(np.eye(1, jaccard_join.BINS)[0] * 1e6, 4)
+
+
+NAMES = {
+    "mixing": ["whole", "rest", "cut", "before", "found", "used", "bucket", "draw", "digest", "tokens", "id", "level_0", "mix_where", "mix_draw", "mix_tokens", "mix_copies", "mix_source", "last_draw", "t", "weight", "can", "budget", "up", "MIX_TOKENS"],
+    "jaccard": ["__key", "__id", "__own", "own_key", "kept_key", "kept_id", "key", "class_id", "n_links", "labels", "copies", "least", "Kept_Id"],
+    "lines": ["__dedup_key", "dedup_key", "dedup_doc", "dedup_runs", "dedup_lines", "doc", "n", "h", "w", "rank", "isle", "DEDUP_RUNS"],
+    "scored": ["__score", "__predicted", "__text", "score", "predicted", "whole_text", "held_out", "y", "turn"],
+}
+
+
+def test_columns_of_any_name_pass(spark):
+    docs = table(spark, ["one two three"] * 3 + ["w " * 60 + "\nx", "w " * 60 + "\ny", "q " * 30])
+    model = toxicity.fitted(docs, spark.createDataFrame([], "doc_id long, toxic int"))
+    runs = {
+        "mixing": lambda d: mixing.mixed(d, {"source": F.col("source")}, 1000),
+        "jaccard": jaccard_join.one_of_each,
+        "lines": line_dedup.dedup_lines,
+        "scored": lambda d: toxicity.toxicity(d, model, keep=True),
+    }
+    for kind, run in runs.items():
+        extra = list({n.lower(): n for n in NAMES[kind]}.values())
+        more = docs.withColumns({n: F.concat(F.lit(f"{n}:"), F.col("doc_id").cast("string")) for n in extra})
+        out = run(more)
+        assert out.columns[: len(more.columns)] == more.columns, kind
+        rows = out.select("doc_id", *[F.col(f"`{n}`") for n in extra]).collect()
+        assert rows and all(r[n] == f"{n}:{r['doc_id']}" for r in rows for n in extra), kind
+        plain = run(docs)
+        assert sorted(map(tuple, out.select(*docs.columns).collect()), key=str) == sorted(map(tuple, plain.select(*docs.columns).collect()), key=str), kind
+    assert line_dedup.marks(["dedup_runs", "x"]) == ("dedup_lines", "_dedup_runs")
+    assert mixing.added(["mix_tokens"], ["a"]) == ["_mix_tokens", "mix_copies", "mix_a"]
+
+
+def test_mixing_places_the_cut_like_a_sorted_list(spark):
+    rng = random.Random(3)
+    texts = ["w " * rng.randrange(0, 9) for _ in range(900)] + ["same text here"] * 5
+    ids = [*range(900), None, None, 7, 7, 8]
+    docs = spark.createDataFrame([(i, t, "en", "a" if k % 3 else "b", 0) for k, (i, t) in enumerate(zip(ids, texts))], KIND)
+    for total in (0, 1, 500, 1700, 2500, 10_000):
+        got = sorted(map(tuple, mixing.mixed(docs, {"source": F.col("source")}, total).select("source", F.coalesce("doc_id", F.lit(-1)), "text").collect()))
+        by = {s: sorted(((hashlib.md5(f"1:1:{'' if i is None else i}".encode()).hexdigest(), hashlib.md5(t.encode()).hexdigest(), len(t.split()), -1 if i is None else i, t) for k, (i, t) in enumerate(zip(ids, texts)) if ("a" if k % 3 else "b") == s)) for s in "ab"}
+        held = {s: sum(r[2] for r in rows) for s, rows in by.items()}
+        share = {s: min(held[s], max(total // 2, total - held["b" if s == "a" else "a"])) for s in "ab"}
+        want = []
+        for s, rows in by.items():
+            if share[s] == held[s] and held[s]:
+                want += [(s, r[3], r[4]) for r in rows]
+                continue
+            used, k = 0, 0
+            while k < len(rows) and share[s]:
+                same = [r for r in rows[k:] if r[:2] == rows[k][:2]]
+                used += sum(r[2] for r in same)
+                if used > share[s]:
+                    break
+                want += [(s, r[3], r[4]) for r in same]
+                k += len(same)
+        assert got == sorted(want), total
+
+
+def test_approximate_search_as_shipped_meets_its_recall(spark):
+    v = np.random.default_rng(2).normal(size=(3000, 64)).astype(np.float32)
+    v /= np.linalg.norm(v, axis=1)[:, None]
+    df = spark.createDataFrame([(k, [float(x) for x in r]) for k, r in enumerate(v)], "vec_id long, embedding array<float>")
+    got: dict[int, set] = {}
+    for r in vptree.nearest_neighbours(df, F.col("id") % 20 == 0).collect():
+        got.setdefault(r["query_id"], set()).add(r["vec_id"])
+    s = v[::20].astype(np.float64) @ v.T.astype(np.float64)
+    s[np.arange(150), np.arange(0, 3000, 20)] = -np.inf
+    hits = [len(got[20 * k] & set(np.argsort(-row)[:20].tolist())) for k, row in enumerate(s)]
+    assert len(got) == 150 and np.mean(hits) / 20 >= 0.9
+
+
+def test_lines_that_are_everywhere_are_spread(spark, monkeypatch):
+    monkeypatch.setattr(line_dedup, "HOT", 4)
+    passage = "\n".join(" ".join(f"p{i}{k}" for i in range(12)) for k in range(6))
+    texts = [f"{passage}\nown {k}" for k in range(40)] + [f"common\nline {k}\ncommon" for k in range(40)]
+    rows = table(spark, texts)
+    got = {r["doc_id"]: r["text"] for r in line_dedup.dedup_lines(rows).collect()}
+    assert got == brute_lines(list(enumerate(texts)))
+
+
+def brute_lines(rows, least=50):
+    """Texts by id without the lines of every stretch, shortest at its start or at its end, that starts elsewhere earlier."""
+    docs = {i: t.split("\n") for i, t in sorted(rows)}
+    marks = []
+    for i, lines in docs.items():
+        w = [len(x.split()) for x in lines]
+        for a in range(len(lines)):
+            b = next((b for b in range(a, len(lines)) if sum(w[a : b + 1]) >= least), None)
+            if b is not None:
+                marks.append((i, a, b))
+        for b in range(len(lines)):
+            a = next((a for a in range(b, -1, -1) if sum(w[a : b + 1]) >= least), None)
+            if a is not None:
+                marks.append((i, a, b))
+    first = {}
+    for i, a, b in sorted(set(marks)):
+        first.setdefault(tuple(docs[i][a : b + 1]), (i, a))
+    gone = {(i, n) for i, a, b in set(marks) if first[tuple(docs[i][a : b + 1])] != (i, a) for n in range(a, b + 1)}
+    return {i: "\n".join(x for n, x in enumerate(lines) if (i, n) not in gone) for i, lines in docs.items()}
+
+
+def brute_budgets(can, weight, total):
+    """Shares of siblings: those that can't take their share take all, the others share the rest by weight, rounded down."""
+    left, out, w = total, {}, sum(weight.values())
+    for k in sorted(can, key=lambda k: (can[k] / weight[k], k)):
+        if can[k] * w <= weight[k] * left:
+            out[k], left, w = can[k], left - can[k], w - weight[k]
+        else:
+            return out | {j: min(can[j], left * weight[j] // w) for j in can if j not in out}
+    return out
+
+
+def test_pipeline_stages_equal_brute_force(spark):
+    """Each stage on what the one before has kept, against plain Python."""
+    import re
+
     import corpus_pipeline
 
     d = "/root/testdata/sf0.001"
     docs = spark.read.parquet(f"{d}/documents.parquet")
-    columns = docs.columns
-    for name, stage in corpus_pipeline.STAGES:
-        out = stage(spark, docs, d)
-        assert out.count() <= docs.count()
+    columns, stages = docs.columns, dict(corpus_pipeline.STAGES)
+    assert list(stages) == ["toxicity", "line_dedup", "ngram_jaccard_join", "mixing", "bpe_encoding"]
+    texts = lambda df: {r["doc_id"]: r["text"] for r in df.select("doc_id", "text").collect()}
+
+    def ran(name, df):
+        out = stages[name](spark, df, d)
         if name != "bpe_encoding":
             assert out.columns == columns
-            docs = out
+        return out.cache()
+
+    model = toxicity.fitted(docs, spark.read.parquet(f"{d}/labels.parquet"))
+    kept = ran("toxicity", docs)
+    assert texts(kept) == {i: t for i, t in texts(docs).items() if slow_trees(model, model.features(t or "")) < toxicity.THRESHOLD}
+    lines = ran("line_dedup", kept)
+    before = {i: t for i, t in texts(kept).items() if t}
+    want = {i: t for i, t in brute_lines(list(before.items())).items() if t or not before[i]} | {i: t for i, t in texts(kept).items() if not t}
+    assert texts(lines) == want
+    groups = ran("ngram_jaccard_join", lines)
+    ids = sorted(want)
+    links = brute_links([want[i] for i in ids])
+    assert set(texts(groups)) == {ids[k] for k, (c, _) in links.items() if c == k}
+    mix = ran("mixing", groups)
+    rows = [r.asDict() for r in groups.collect()]
+    for r in rows:
+        number = re.search(r"\d+", r["source"] or "")
+        r["leaf"] = (f"domain{int(number[0]) % 4 if number else 0}", r["lang"] or "", r["source"] or "")
+        r["n"] = len((r["text"] or "").split())
+    total = int(sum(r["n"] for r in rows) * corpus_pipeline.MIX_FRACTION)
+    can = {}
+    for r in rows:
+        for k in range(4):
+            can[r["leaf"][:k]] = can.get(r["leaf"][:k], 0) + r["n"]
+    budget = {(): total}
+    for k in range(1, 4):
+        for up in [x for x in list(budget) if len(x) == k - 1]:
+            below = {x: c for x, c in can.items() if len(x) == k and x[:-1] == up}
+            budget |= brute_budgets(below, dict.fromkeys(below, 1), budget[up])
+    chosen = set()
+    for leaf in {r["leaf"] for r in rows}:
+        own = [r for r in rows if r["leaf"] == leaf]
+        used = 0
+        if budget[leaf] == can[leaf]:
+            chosen |= {r["doc_id"] for r in own if can[leaf]}
+            continue
+        for r in sorted(own, key=lambda r: hashlib.md5(f"1:1:{r['doc_id']}".encode()).hexdigest()):
+            used += r["n"]
+            if used > budget[leaf] or not budget[leaf]:
+                break
+            chosen.add(r["doc_id"])
+    assert set(texts(mix)) == chosen
+    tok = library()
+    for r in ran("bpe_encoding", mix).collect():
+        ids_ = tok.encode(texts(mix)[r["doc_id"]] or "", add_special_tokens=False).ids
+        assert np.frombuffer(r["ids"], "<u4").tolist() == ids_
+
+
+def test_tokenizer_files_of_another_kind_are_refused(tmp_path):
+    import json
+
+    spec = json.load(open(BPE, encoding="utf-8"))
+    spec["pre_tokenizer"] = {"type": "Whitespace"}
+    (tmp_path / "other.json").write_text(json.dumps(spec), encoding="utf-8")
+    with pytest.raises(ValueError):
+        bpe_codec.Codec(str(tmp_path / "other.json"))
+
+
+def test_record_files_of_rows_that_share_an_id(spark):
+    docs = table(spark, ["same"] * 30 + ["b", "a"] * 10).withColumn("doc_id", F.when(F.col("doc_id") < 30, F.lit(None)).otherwise(F.lit(5)).cast("long"))
+    rows = record_files.written_and_read(spark, docs, BPE).orderBy("start").collect()
+    assert [r["doc_id"] for r in rows] == [None] * 30 + [5] * 20
+    upto = 0
+    for r in rows:
+        assert r["start"] == upto
+        upto += r["n_tokens"]
