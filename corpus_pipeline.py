@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from paircouple import scratch
-from paircouple.llm import bpe_codec, jaccard_join, line_dedup, mixing, queries, toxicity
+from paircouple.llm import bpe_codec, jaccard_join, labelled, line_dedup, mixing, queries, toxicity
 
 #: Of all tokens, what the mixing stage may take.
 MIX_FRACTION = 0.9
@@ -17,16 +17,18 @@ MIX_FRACTION = 0.9
 def without_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier does not reject; it learns from the labelled documents of the input tables."""
     model = toxicity.fitted(queries.table(spark, sf_dir, "documents"), queries.table(spark, sf_dir, "labels"))
-    return toxicity.toxicity(docs, model, keep=True).filter("__predicted = 0").select(*[F.col(f"`{c}`") for c in docs.columns])
+    _, predicted = labelled.marks(docs.columns)
+    return toxicity.toxicity(docs, model, keep=True).filter(F.col(predicted) == 0).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def without_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without later copies of line runs; a document of which nothing is left goes, one that had no text stays."""
     done = line_dedup.dedup_lines(docs)
-    emptied = F.col("dedup_runs").isNotNull() & (F.col("text") == "")
+    _, runs = line_dedup.marks(docs.columns)
+    emptied = F.col(runs).isNotNull() & (F.col("text") == "")
     done = done.filter(~emptied)
     if "n_chars" in docs.columns:
-        done = done.withColumn("n_chars", F.when(F.col("dedup_runs").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
+        done = done.withColumn("n_chars", F.when(F.col(runs).isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
     return done.select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
