@@ -13,10 +13,12 @@ _LOCAL: dict[str, str] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named in ``spark.checkpoint.dir``; where that is unset (tests, a laptop), one of our own."""
+    """The folder named in ``spark.checkpoint.dir``; where that is unset and the master is local (tests, a laptop), one of our own."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     app = spark.sparkContext.applicationId
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         if app not in _LOCAL:
             _LOCAL[app] = tempfile.mkdtemp(prefix="paircouple-")
             atexit.register(shutil.rmtree, _LOCAL[app], ignore_errors=True)
@@ -46,11 +48,3 @@ def dropped(spark: SparkSession, *paths: str) -> None:
 def exists(spark: SparkSession, path: str) -> bool:
     where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(where)
-
-
-def lean_batches(spark: SparkSession, rows: int = 1000) -> None:
-    """Hand whole texts to Python at most so many at a time (a setting of the session that may change while it runs)."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    now = int(spark.conf.get(name, "10000"))
-    if now <= 0 or now > rows:
-        spark.conf.set(name, str(rows))
