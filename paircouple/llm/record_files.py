@@ -209,7 +209,7 @@ def write_records(docs: DataFrame, tokenizer: str, folder: str, end_id: int = 0,
     size = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     files = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // FILE_BYTES) if size < 1 << 60 else 0)
     # Rows of one id, null or not, lie in order of their text's digest and, where that is equal too, in as many files as it takes.
-    by = ["doc_id", F.md5("text"), F.monotonically_increasing_id()]
+    by = ["doc_id", F.xxhash64("text"), F.monotonically_increasing_id()]
     ordered = rows.repartitionByRange(files, *by).sortWithinPartitions(*by)
     return scratch.written(ordered.mapInPandas(write, MANIFEST), "record-files")[0]
 
