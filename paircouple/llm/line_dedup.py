@@ -70,7 +70,7 @@ def _looked_up(rows: DataFrame, keys: DataFrame, on: list[str], name: str, hot:
             dealt = F.xxhash64(*spread).cast("string").cast("binary") if rows.schema[k].dataType.typeName() == "binary" else F.xxhash64(*spread).cast(rows.schema[k].dataType)
             own = F.when(F.col("hot"), dealt).otherwise(own)
         met &= own == F.col(f"k{i}")
-    return marked.join(small, met, "left").withColumn(name, F.coalesce("big", "small")).filter(F.col(name).isNotNull()).drop("big", "small", "hot", "k_hot", *[f"k{i}" for i in range(len(on))])
+    return marked.join(small.hint("shuffle_hash"), met, "left").withColumn(name, F.coalesce("big", "small")).filter(F.col(name).isNotNull()).drop("big", "small", "hot", "k_hot", *[f"k{i}" for i in range(len(on))])
 
 
 def repeated_islands(lines: DataFrame, min_words: int) -> tuple[DataFrame, list[str]]:
