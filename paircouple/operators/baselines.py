@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import dataclasses
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 
 from .. import scratch
 from ..functions import numbers, text
-from . import contexts, corpus, trainer
+from . import contexts, corpus, spectral, trainer
 
 
 def one_hot(vocab: DataFrame) -> DataFrame:
@@ -30,14 +31,24 @@ def _terms(docs: DataFrame, min_df: int):
 
 
 def lsa_vectors(docs: DataFrame, dim: int = 16, min_df: int = 5) -> DataFrame:
-    """word, vec: right singular vectors of the weighted document-term matrix, scaled by the singular values."""
-    from pyspark.mllib.linalg import Vectors
-    from pyspark.mllib.linalg.distributed import RowMatrix
+    """word, vec: right singular vectors of the weighted document-term matrix, scaled by the singular values.
 
-    words, rows = _terms(docs, min_df)
-    svd = RowMatrix(rows.select("tfidf").rdd.map(lambda r: Vectors.fromML(r[0]))).computeSVD(min(dim, len(words)), computeU=False)
-    v = svd.V.toArray() * svd.s.toArray()
-    return docs.sparkSession.createDataFrame([(w, [float(x) for x in r]) for w, r in zip(words, v, strict=True)], "word string, vec array<double>")
+    Terms are the words of ``min_df`` documents or more; a weight is the count in the document times the log of how rare the word is.
+    """
+    found = docs.select(F.explode(F.array_distinct(text.words(F.col("text")))).alias("word")).groupBy("word").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_df)
+    vocab, _ = scratch.written(corpus.dense_ids(found, [F.desc("n"), F.asc("word")], "word_id"), "terms")
+    n, size = docs.count(), vocab.count()
+    rarity = np.log((n + 1) / (vocab.orderBy("word_id").select("n").toArrow()["n"].to_numpy().astype(np.float64) + 1))  # a number for each term, as many as the basis has rows
+
+    def weighed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            counts = [np.unique(x, return_counts=True) for x in pdf["ids"].tolist()]
+            yield pd.DataFrame({"ids": [at.astype(np.int32) for at, _ in counts], "xs": [times * rarity[at] for at, times in counts]})
+
+    rows, path = scratch.written(corpus.encoded(docs, vocab).select("ids").mapInPandas(weighed, "ids array<int>, xs array<double>"), "term-rows")
+    v, s = spectral.right_vectors(rows, size, dim)
+    scratch.dropped(docs.sparkSession, path)
+    return spectral.as_frame(docs, v, s).join(vocab.select("word", "word_id"), "word_id").select("word", "vec")
 
 
 def lda_vectors(docs: DataFrame, topics: int = 8, min_df: int = 5, seed: int = 1) -> DataFrame:
@@ -51,17 +62,14 @@ def lda_vectors(docs: DataFrame, topics: int = 8, min_df: int = 5, seed: int = 1
 
 
 def ppmi_vectors(encoded: DataFrame, dim: int = 16, window: int = 4) -> DataFrame:
-    """word_id, vec: left singular vectors of the PPMI matrix, by its Gram matrix; for vocabularies of some thousand words."""
-    from pyspark.mllib.linalg import Vectors
-    from pyspark.mllib.linalg.distributed import RowMatrix
-
+    """word_id, vec: singular vectors of the PPMI matrix, scaled by the roots of its singular values; a row holds a word's distinct neighbours."""
     p = contexts.ppmi(contexts.cooccurrence(encoded, window))
-    size = p.agg(F.max(F.greatest("a", "b"))).first()[0] + 1
     rows = p.groupBy("b").agg(F.array_sort(F.collect_list(F.struct("a", "ppmi"))).alias("x"))
-    m = RowMatrix(rows.select("x").rdd.map(lambda r: Vectors.sparse(size, [(int(e["a"]), float(e["ppmi"])) for e in r["x"]])))
-    svd = m.computeSVD(min(dim, size - 1), computeU=False)
-    v = svd.V.toArray() * np.sqrt(svd.s.toArray())
-    return encoded.sparkSession.createDataFrame([(i, [float(x) for x in r]) for i, r in enumerate(v)], "word_id long, vec array<double>")
+    rows, path = scratch.written(rows.select(F.transform("x", lambda e: e["a"].cast("int")).alias("ids"), F.transform("x", lambda e: e["ppmi"]).alias("xs")), "ppmi-rows")
+    size = (rows.agg(F.max(F.element_at("ids", -1))).first()[0] or 0) + 1
+    v, s = spectral.right_vectors(rows, size, dim)
+    scratch.dropped(encoded.sparkSession, path)
+    return spectral.as_frame(encoded, v, np.sqrt(s))
 
 
 def spark_skipgram(docs: DataFrame, dim: int = 16, min_count: int = 5, window: int = 8, seed: int = 1) -> DataFrame:

@@ -95,10 +95,19 @@ def _encoded_by_join(docs: DataFrame, vocab: DataFrame, id_col: str, oov: str) -
     return both.groupBy("doc_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", F.coalesce("word_id", F.lit(-1)).alias("id")))), lambda s: s["id"]).alias("ids"))
 
 
+def joined(tokens_: DataFrame, vocab: DataFrame, how: str = "inner") -> DataFrame:
+    """Tokens of known words, with the columns of the vocabulary unless how='left_semi': it is broadcast while it is of a checked size, else only its most frequent words are."""
+    heavy = vocab.agg(F.coalesce(F.sum(F.octet_length("word") + 24), F.lit(0))).first()[0]
+    if heavy <= LOOKUP_BYTES:
+        return tokens_.join(F.broadcast(vocab), "word", how)
+    hot = F.broadcast(vocab.filter(F.col("word_id") < HOT))
+    return tokens_.join(hot, "word", how).unionByName(tokens_.join(hot, "word", "left_anti").join(vocab.filter(F.col("word_id") >= HOT), "word", how))
+
+
 def subsampled(tokens_: DataFrame, vocab: DataFrame, t: float) -> DataFrame:
     """Tokens kept with probability sqrt(t / frequency), drawn from document and position."""
     total = vocab.agg(F.sum("n").alias("total"))
-    f = tokens_.join(vocab, "word").join(F.broadcast(total))
+    f = joined(tokens_, vocab).join(F.broadcast(total))
     return f.filter(numbers.uniform(F.col("doc_id"), F.col("pos")) < F.sqrt(F.lit(t) * F.col("total") / F.col("n"))).select("doc_id", "pos", "word")
 
 

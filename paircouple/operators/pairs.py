@@ -43,6 +43,13 @@ def from_lists(lists: DataFrame, entry_words: str = "all", directed: str = "both
     return met.select(F.inline(made))
 
 
+def from_table(rows: DataFrame, a: str, b: str, rel: str | None = None) -> DataFrame:
+    """wt, wr (and rel): pairs that a user has, from any two columns; rows that lack a word go, words are lower-cased."""
+    word = lambda c: F.lower(F.trim(F.col(c).cast("string")))
+    out = rows.select(word(a).alias("wt"), word(b).alias("wr"), *([F.col(rel).cast("string").alias("rel")] if rel else []))
+    return out.filter("wt IS NOT NULL AND wr IS NOT NULL AND wt <> '' AND wr <> ''")
+
+
 def cleaned(pairs: DataFrame, vocab: DataFrame | None = None, drop_self: bool = True, weigh: bool = True) -> DataFrame:
     """Without self-pairs and words outside the vocabulary; repeats become a weight, or stay rows."""
     out = pairs.filter("wt <> wr") if drop_self else pairs

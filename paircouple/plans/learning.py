@@ -361,6 +361,24 @@ query("J2_cbow")(lambda s, d: long_form(trainer.fit_cbow(docs(s, d), SMALL).vect
 query("J1_joint_lists")(lambda s, d: long_form(trainer.fit_joint(docs(s, d), list_source(s, d), LISTS_CFG).vectors()))
 query("J1_joint_gloss_synonym")(lambda s, d: long_form(trainer.fit_joint(docs(s, d), gloss_sources(s, d), GLOSS_CFG).vectors()))
 query("J8_fixed_iters")(lambda s, d: long_form(trainer.fit_joint(docs(s, d), list_source(s, d), dataclasses.replace(LISTS_CFG, until="fixed_iters")).vectors()))
+#: Presets by thread counts of the reference, in small.
+_FEW = {"dim": 16, "min_count": 20, "passes": 1, "slice_words": 200_000, "rounds_per_pass": 2}
+query("J3_preset_gloss_synonym")(lambda s, d: long_form(trainer.fit_joint(docs(s, d), gloss_sources(s, d), trainer.preset("gloss_synonym", **_FEW)).vectors()))
+query("J4_preset_lists")(lambda s, d: long_form(trainer.fit_joint(docs(s, d), list_source(s, d), trainer.preset("lists", **_FEW)).vectors()))
+query("J6_no_decay")(lambda s, d: long_form(trainer.fit_cbow(docs(s, d), dataclasses.replace(SMALL, decay="none")).vectors()))
+query("J9_three_passes")(lambda s, d: long_form(trainer.fit_cbow(docs(s, d), dataclasses.replace(SMALL, passes=3)).vectors()))
+query("J13_blocked")(lambda s, d: long_form(trainer.fit_joint(docs(s, d), list_source(s, d), dataclasses.replace(LISTS_CFG, mode="blocked", pool=1 << 13)).vectors()))
+
+
+@query("J16_resume")
+def _(s, d):
+    """A run that ends after its first round and then goes on: the vectors of an uncut run."""
+    where, cfg = scratch.new_path(s, "run"), dataclasses.replace(SMALL, rounds_per_pass=2)
+    trainer.fit_joint(docs(s, d), {}, cfg, run_dir=where)
+    scratch.dropped(s, f"{where}/vectors-2")
+    return long_form(trainer.fit_joint(docs(s, d), {}, cfg, run_dir=where).vectors())
+
+
 query("B6_skipgram")(lambda s, d: long_form(trainer.fit_skipgram(docs(s, d), SMALL).vectors()))
 query("B2_lsa")(lambda s, d: long_form(baselines.lsa_vectors(docs(s, d), 8, 5)))
 query("B3_lda")(lambda s, d: long_form(baselines.lda_vectors(docs(s, d), 4, 5)))

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .. import scratch
 from ..functions import numbers, text
 from ..operators import corpus, entries, lists, pairs
 from ..sources.tables import table
@@ -78,7 +79,8 @@ def _(s, d):
 
 @query("C8_subsample", f"WITH {sql_vocab(MIN_COUNT)} SELECT word, count(*) AS n FROM (SELECT t.*, v.n AS c FROM tok t JOIN voc v USING (word)) WHERE {sql_draw("doc_id || '|' || pos")} / 4294967296.0 < sqrt(0.001 * (SELECT sum(n) FROM voc) / c) GROUP BY word")
 def _(s, d):
-    return corpus.subsampled(corpus.tokens(docs(s, d)), vocab(s, d), 0.001).groupBy("word").agg(F.count(F.lit(1)).alias("n"))
+    v, _ = scratch.written(vocab(s, d), "known")
+    return corpus.subsampled(corpus.tokens(docs(s, d)), v, 0.001).groupBy("word").agg(F.count(F.lit(1)).alias("n"))
 
 
 _HTML = "regexp_replace(regexp_replace(regexp_replace(html, '<(script|style)[^>]*>.*?</(script|style)>', ' ', 'gis'), '<!--.*?-->', ' ', 'gs'), '<[^>]*>', ' ', 'g')"
@@ -139,12 +141,12 @@ def _(s, d):
     return entries.definition_sentences(sents(s, d))
 
 
-_MARKED = "'<entry><hw>' || p_name || '</hw><def>' || p_type || ' <note>' || p_brand || '</note></def><def>' || p_brand || '</def><syn>' || replace(p_name, ' ', ', ') || '</syn></entry>'"
+MARKED = "'<entry><hw>' || p_name || '</hw><def>' || p_type || ' <note>' || p_brand || '</note></def><def>' || p_brand || '</def><syn>' || replace(p_name, ' ', ', ') || '</syn></entry>'"
 
 
 @query("M1_tagged_entries", "SELECT lower(p_name) AS headword, p_type || ' ' || p_brand || '|' || p_brand AS defs, lower(replace(p_name, ' ', '|')) AS syns FROM part")
 def _(s, d):
-    marked = table(s, d, "part").select(F.expr(_MARKED).alias("entry"))
+    marked = table(s, d, "part").select(F.expr(MARKED).alias("entry"))
     return entries.tagged_entries(marked).select("headword", F.array_join("defs", "|").alias("defs"), F.array_join("syns", "|").alias("syns"))
 
 
@@ -347,6 +349,12 @@ def _(s, d):
     return pairs.cleaned(pairs.from_lists(document_lists(s, d)), vocab(s, d))
 
 
+@query("P6_user_table", "SELECT lower(trim(p_brand)) AS wt, lower(trim(p_type)) AS wr, count(*) AS weight FROM part GROUP BY ALL")
+def _(s, d):
+    """Pairs from two columns of any table."""
+    return counted(pairs.from_table(table(s, d, "part"), "p_brand", "p_type"))
+
+
 _CO_PAIRS = f"{LISTS}, {sql_list_pairs("string_split(e, ' ')")}, {_coordinated('en', 'and|or')}, cpr AS (SELECT a.e AS wt, b.e AS wr FROM (SELECT doc_id, sent_no, run, i, entries[i] AS e FROM (SELECT *, unnest(generate_series(1, len(entries))) AS i FROM co)) a JOIN (SELECT doc_id, sent_no, run, i, entries[i] AS e FROM (SELECT *, unnest(generate_series(1, len(entries))) AS i FROM co)) b USING (doc_id, sent_no, run) WHERE a.i <> b.i)"
 
 

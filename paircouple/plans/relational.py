@@ -24,7 +24,11 @@ def tokens(s, d):
 
 @query("Q_semi", f"{_V} SELECT doc_id, count(*) AS n FROM tok SEMI JOIN voc USING (word) GROUP BY doc_id")
 def _(s, d):
-    return tokens(s, d).join(vocab(s, d), "word", "left_semi").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
+    from .. import scratch
+    from ..operators import corpus
+
+    v, _ = scratch.written(vocab(s, d), "known")
+    return corpus.joined(tokens(s, d), v, "left_semi").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("Q_anti", f"{_V} SELECT doc_id, count(*) AS n FROM tok ANTI JOIN voc USING (word) GROUP BY doc_id")

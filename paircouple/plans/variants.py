@@ -13,8 +13,9 @@ from ..functions import text
 from ..operators import asof, baselines, corpus, evaluate, objective, trainer
 from ..sources.tables import table
 from . import learning
+from .mining import MARKED
 from .mining import docs, vocab
-from .registry import query
+from .registry import RUNS, query
 
 # ---- measures -------------------------------------------------------------------------------------------------------
 
@@ -122,12 +123,30 @@ def _(s, d, of):
     return s.sql("SELECT doc_id, pos, array_join(cast(w AS ARRAY<STRING>), ' ') AS ctx FROM (SELECT doc_id, pc_windows(ids, 2) AS all FROM pc_text) LATERAL VIEW posexplode(all) AS pos, w WHERE size(w) > 0")
 
 
-@query("U4_sql_lists")
+@query("U4_sql_lists", f"WITH {RUNS} SELECT doc_id, (row_number() OVER (PARTITION BY doc_id ORDER BY sent_no, run) - 1)::INT AS run, array_to_string(entries, '; ') AS entries FROM runs")
 def _(s, d):
     sql_functions.register(s, pc_documents=docs(s, d))
     return s.sql("SELECT doc_id, run, array_join(entries, '; ') AS entries FROM pc_documents, LATERAL pc_lists(text)")
 
 
+@query("U5_udtf_entries", "SELECT p_partkey, lower(p_name) AS headword, 0 AS def_no, p_type || ' ' || p_brand AS gloss FROM part UNION ALL SELECT p_partkey, lower(p_name), 1, p_brand FROM part")
+def _(s, d):
+    sql_functions.register(s, pc_part=table(s, d, "part").select("p_partkey", F.expr(MARKED).alias("entry")))
+    return s.sql("SELECT p_partkey, headword, def_no, gloss FROM pc_part, LATERAL pc_entries(entry)")
+
+
+@query("U2_vector_sum", "SELECT label, (k - 1)::BIGINT AS dim, round(sum(embedding[k]::DOUBLE), 6) AS x, count(*) AS n FROM embeddings, (SELECT unnest(generate_series(1, 64)) AS k) GROUP BY ALL")
+def _(s, d):
+    v = sql_functions.vector_sums(table(s, d, "embeddings").select("label", "embedding"), "label", "embedding")
+    return v.select("label", "n", F.posexplode("vec").alias("dim", "x")).select("label", F.col("dim").cast("long").alias("dim"), F.round("x", 6).alias("x"), "n")
+
+
+@query("U3_spearman", "WITH r AS (SELECT rank() OVER (ORDER BY o_totalprice) + (count(*) OVER (PARTITION BY o_totalprice) - 1) / 2.0 AS a, rank() OVER (ORDER BY o_custkey) + (count(*) OVER (PARTITION BY o_custkey) - 1) / 2.0 AS b FROM orders) SELECT round(corr(a, b), 6) AS rho, count(*) AS covered FROM r")
+def _(s, d):
+    sql_functions.register(s, pc_orders=table(s, d, "orders"))
+    return sql_functions.spearman_of(s, "pc_orders", "o_totalprice", "o_custkey").select(F.round("rho", 6).alias("rho"), "covered")
+
+
 @query("Q_as_of", "WITH r AS (SELECT o_custkey AS user_id, o_orderdate, max(o_orderkey) AS o_orderkey FROM orders GROUP BY ALL) SELECT e.event_id, r.o_orderkey FROM events e ASOF LEFT JOIN r ON e.user_id = r.user_id AND e.ts >= r.o_orderdate")
 def _(s, d):
     e = table(s, d, "events").select("event_id", "user_id", "ts")

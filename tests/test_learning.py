@@ -347,3 +347,86 @@ def test_summary_of_a_sweep(spark):
     sweep = spark.createDataFrame(PUBLISHED, "source string, alpha double, gold_set string, rho double")
     assert {(r["source"], r["alpha"], round(r["gain"], 3)) for r in evaluate.best_alpha(sweep).collect()} == {("gloss_synonym", 0.02, 0.064), ("list", 0.04, 0.051)}
     assert {r["source"]: r["first_below"] for r in evaluate.turnover(sweep).collect()} == {"gloss_synonym": 0.1, "list": 0.1}
+
+
+def test_singular_vectors_equal_a_dense_decomposition(spark):
+    from paircouple.operators import spectral
+
+    rng = np.random.default_rng(6)
+    a = rng.normal(size=(60, 20)) * (rng.random((60, 20)) < 0.3) @ np.diag(np.linspace(3, 0.2, 20))
+    rows = spark.createDataFrame([([int(k) for k in np.flatnonzero(r)], [float(x) for x in r[r != 0]]) for r in a], "ids array<int>, xs array<double>").repartition(3)
+    v, s = spectral.right_vectors(rows, 20, 4, rounds=30)
+    _, want, basis = np.linalg.svd(a)
+    assert np.allclose(s, want[:4], rtol=1e-6)
+    assert np.allclose(np.abs((v * basis[:4].T).sum(axis=0)), 1, atol=1e-5)
+
+
+def test_neural_model_follows_its_gradient_and_beats_frequencies(spark):
+    from paircouple.operators import neural
+
+    cfg = neural.Config(n=3, dim=3, hidden=4)
+    p = neural.started(6, cfg)
+    before, word = np.array([[0, 1], [2, 3], [4, 4]]), np.array([2, 4, 5])
+    g, _ = neural.gradients(p, before, word)
+    loss = lambda: -neural.forward(p, before)[2][np.arange(3), word].mean()
+    for k, x in enumerate(p):
+        for i in list(np.ndindex(x.shape))[:10]:
+            old = x[i]
+            x[i] = old + 1e-6
+            up = loss()
+            x[i] = old - 1e-6
+            down = loss()
+            x[i] = old
+            assert g[k][i] == pytest.approx((up - down) / 2e-6, abs=1e-6)
+    rng = np.random.default_rng(1)
+    # The next word follows from the two before it, of which few pairs come twice.
+    texts = []
+    for k in range(120):
+        ids = [int(x) for x in rng.integers(0, 40, 2)]
+        while len(ids) < 30:
+            ids.append((ids[-1] // 4 + 10 * (ids[-2] % 4) + int(rng.integers(2))) % 40)
+        texts.append((k, ids))
+    e = spark.createDataFrame(texts, "doc_id long, ids array<long>")
+    vocab = spark.createDataFrame([(f"w{k}", k) for k in range(40)], "word string, word_id long")
+    got = {r["model"]: r["perplexity"] for r in neural.compared(e.filter("doc_id < 100"), e.filter("doc_id >= 100"), vocab, neural.Config(rounds=25, rate=0.3, batch=16)).collect()}
+    assert got["neural"] < got["3-gram frequencies"] and got["neural"] < 40
+
+
+def test_readers_and_writers(spark, tmp_path):
+    import bz2
+
+    from paircouple.sources import tables
+
+    v = spark.createDataFrame([("a", [1.5, -2.0]), ("b", [0.25, 3.0])], "word string, vec array<float>")
+    tables.write_vectors_text(v, str(tmp_path / "vectors"))
+    assert sorted(map(tuple, tables.read_vectors_text(spark, str(tmp_path / "vectors")).collect())) == sorted(map(tuple, v.collect()))
+    (tmp_path / "dump.txt.bz2").write_bytes(bz2.compress(b"one two\nthree\n"))
+    assert sorted(r["text"] for r in tables.text_dump(spark, str(tmp_path / "dump.txt.bz2")).collect()) == ["one two", "three"]
+    (tmp_path / "docs.json").write_text('{"doc_id": 1, "text": "x", "lang": "en"}\n{"doc_id": 2}\n')
+    assert sorted(map(tuple, tables.json_documents(spark, str(tmp_path / "docs.json")).collect())) == [(1, "x", "en", None), (2, None, None, None)]
+    (tmp_path / "gold.csv").write_text("w1,w2,gold\na,b,7.5\nc,d,\n")
+    assert sorted(map(tuple, tables.csv_gold(spark, str(tmp_path / "gold.csv")).collect()), key=str) == [("a", "b", 7.5), ("c", "d", None)]
+    (tmp_path / "entries.xml").write_text("<r><entry><hw>Mend</hw><def>to repair</def><def>to sew up</def><syn>Repair, fix</syn></entry></r>")
+    e = tables.entries_xml(spark, str(tmp_path / "entries.xml")).first()
+    assert (e["headword"], e["defs"], e["syns"]) == ("mend", ["to repair", "to sew up"], ["repair", "fix"])
+
+
+def test_streams_drop_late_rows_and_keep_the_last_window(spark):
+    from paircouple.streaming import streams
+
+    rows = spark.createDataFrame([(k, 3600 * h) for k, h in enumerate((1, 2, 30, 80))], "doc_id long, s long").select("doc_id", F.timestamp_seconds("s").alias("ts"))
+    late = spark.createDataFrame([(9, 3600 * 5), (10, 3600 * 79)], "doc_id long, s long").select("doc_id", F.timestamp_seconds("s").alias("ts"))
+    n = lambda parts: sorted(r["n"] for r in streams.replayed(parts, streams.arrivals, close=True).collect())
+    assert n([rows]) == [1, 1, 2] and n([rows, late]) == [1, 2, 2]
+
+
+def test_stream_training_goes_on_and_repeats_no_batch(spark):
+    from paircouple.streaming import streams
+
+    docs = spark.createDataFrame([(k, f"a b c{k % 2} d{k}") for k in range(12)], "doc_id long, text string")
+    m = streams.trained([docs.filter("doc_id < 6"), docs.filter("doc_id >= 6")], trainer.Config(dim=4, min_count=4, passes=1, rounds_per_pass=1))
+    first = {r["word"]: r["vec"] for r in spark.read.parquet(f"{m.folder}/vectors-0").collect()}
+    last = {r["word"]: r["vec"] for r in m.vectors(spark).collect()}
+    assert set(first) == {"a", "b"} and set(last) == {"a", "b", "c0", "c1"} and first["a"] != last["a"]
+    m.train(docs, 1)
+    assert {r["word"]: r["vec"] for r in m.vectors(spark).collect()} == last
