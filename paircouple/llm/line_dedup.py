@@ -60,6 +60,8 @@ def _looked_up(rows: DataFrame, keys: DataFrame, on: list[str], name: str, hot:
     Keys of more than ``hot`` rows, of which there are fewer than HOT, are broadcast; their rows are dealt out by
     ``spread`` in the join with all other keys, so that no task holds a key that is everywhere.
     """
+    if not keys.filter(F.col("c") > hot).limit(1).count():
+        return rows.join(keys.select(*on, name).hint("shuffle_hash"), on)
     big = keys.filter(F.col("c") > hot).select(*on, F.col(name).alias("big"))
     small = keys.filter(F.col("c") <= hot).select(*[F.col(k).alias(f"k{i}") for i, k in enumerate(on)], F.lit(False).alias("k_hot"), F.col(name).alias("small"))
     marked = rows.join(F.broadcast(big), on, "left").withColumn("hot", F.col("big").isNotNull())
@@ -118,8 +120,10 @@ def repeated_stretches(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str
             .join(level.select("doc", "n", F.col("rank").alias("b")), ["doc", "n"])
         )
         first = both.groupBy("size", "a", "b").agg(F.min(F.struct("doc", "start")).alias("first"), F.count(F.lit(1)).alias("c")).filter("c > 1")
+        first, first_path = scratch.written(first, "line-first")
         later = _looked_up(both, first, ["size", "a", "b"], "first", many // HOT, ["doc", "start"]).filter(F.struct("doc", "start") > F.col("first")).select("doc", "start", "size")
         later, path = scratch.written(later, "line-later")
+        scratch.dropped(spark, first_path)
         paths.append(path)
         found = later if found is None else found.unionByName(later)
         if k < longest:
