@@ -45,6 +45,7 @@ from pyspark.sql import functions as F
 from .. import scratch
 from .columns import unused
 from .components import components
+from .slices import mapped
 
 WORDS, THRESHOLD = 5, 0.8
 TREES, LONGEST, RECALL, SEED = 20, 6, 0.999999, 7
@@ -140,7 +141,7 @@ def signatures(docs: DataFrame, make: Shingler, id_col: str, text_col: str) -> D
                 labels.append(make.labels(s) if len(s) else None)
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "key": key, "n": np.array(n, np.int32), "labels": labels})
 
-    return _texts(docs, id_col, text_col).mapInPandas(rows, f"doc_id {docs.schema[id_col].dataType.simpleString()}, key string, n int, labels binary")
+    return mapped(_texts(docs, id_col, text_col), rows, f"doc_id {docs.schema[id_col].dataType.simpleString()}, key string, n int, labels binary")
 
 
 def nodes_at(labels: np.ndarray, depth: int) -> np.ndarray:
@@ -235,7 +236,7 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, threshold: float = THRE
         for pdf in batches:
             yield pd.DataFrame({"key": pdf["key"], "copies": pdf["copies"], "labels": pdf["labels"], "shingles": [make.shingles(t or "").tobytes() for t in pdf["text"].tolist()]})
 
-    shingles, shingles_path = scratch.written(source.mapInPandas(shingled, "key string, copies long, labels binary, shingles binary"), "shingles")
+    shingles, shingles_path = scratch.written(mapped(source, shingled, "key string, copies long, labels binary, shingles binary"), "shingles")
     found, paths, seen = None, [], np.zeros(BINS)
     for depth in range(longest, floor - 1, -1):
         work, work_path = scratch.written(_work(forest, depth, longest, cut), "trie-work")
@@ -314,7 +315,8 @@ def _verified(work: DataFrame, depth: int, longest: int, trees: int, threshold:
             yield pd.DataFrame(dict(zip(names, out, strict=True)))
 
     jobs = work.withColumn("job", F.xxhash64("tree", "node", "low", "high")).select("tree", "node", "low", "high", "own", "key", "copies", "labels", "shingles", "job")
-    return jobs.repartition("job").sortWithinPartitions("job", "tree", "node", "low", "high").drop("job").mapInPandas(verify, "key string, root string, links long")
+    placed = jobs.repartition("job").sortWithinPartitions("job", "tree", "node", "low", "high").drop("job")
+    return mapped(placed, verify, "key string, root string, links long")
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:

@@ -6,10 +6,12 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .columns import unused
+from .slices import cuts, mapped
 
 FOLDS = 5
 
@@ -35,7 +37,7 @@ def features_of(rows: DataFrame, features: Callable[[str], list[float]]) -> tupl
         for pdf in batches:
             yield pd.DataFrame({"id": pdf["id"], "y": pdf["y"], "turn": pdf["turn"], "x": [features(t or "") for t in pdf["text"].tolist()]})
 
-    got = rows.mapInPandas(run, f"id {rows.schema['id'].dataType.simpleString()}, y int, turn int, x array<double>").toPandas().sort_values("id", kind="stable")
+    got = mapped(rows, run, f"id {rows.schema['id'].dataType.simpleString()}, y int, turn int, x array<double>").toPandas().sort_values("id", kind="stable")
     width = len(features(""))
     return np.array(got["x"].tolist(), np.float64).reshape(-1, width), got["y"].to_numpy(np.float64), got["turn"].to_numpy()
 
@@ -51,14 +53,17 @@ def scored(docs: DataFrame, features: Callable[[str], list[float]], predict: Cal
     score, predicted = marks(docs.columns) if keep else ("score", "predicted")
     (whole,) = unused([*docs.columns, score, predicted], "whole_text")
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            x = np.array([features(t if isinstance(t, str) else "") for t in pdf[whole].tolist()], np.float64)
-            got = predict(x) if len(x) else np.empty(0)
-            yield pdf.drop(columns=whole).assign(**{score: got, predicted: (got >= at).astype(np.int32)})
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for lo, n in cuts(b):
+                part = b.slice(lo, n)
+                x = np.array([features(t or "") for t in part.column(whole).to_pylist()], np.float64)
+                got = predict(x)
+                names = [c for c in part.schema.names if c != whole]
+                yield pa.RecordBatch.from_arrays([*[part.column(c) for c in names], pa.array(got, pa.float64()), pa.array((got >= at).astype(np.int32))], [*names, score, predicted])
 
     own = docs if keep else docs.select(F.col(id_col).alias("doc_id"), held_out(id_col).alias("held_out"), F.col(text_col))
     own = own.withColumn(whole, F.col(text_col).cast("string"))
     own = own if keep else own.select("doc_id", "held_out", whole)
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in own.schema if f.name != whole)
-    return own.mapInPandas(run, f"{kinds}, `{score}` double, `{predicted}` int")
+    return own.mapInArrow(run, f"{kinds}, `{score}` double, `{predicted}` int")

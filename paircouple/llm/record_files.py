@@ -32,6 +32,7 @@ from pyspark.sql import functions as F
 
 from .. import scratch
 from . import pretokens
+from .slices import mapped
 
 MASK = 0xA282EAD8  # fixed value: added after rotating a checksum right by 15 bits
 HEAD, INDEX = struct.Struct("<BqB"), struct.Struct("<QQQq")
@@ -211,7 +212,7 @@ def write_records(docs: DataFrame, tokenizer: str, folder: str, end_id: int = 0,
     # Rows of one id, null or not, lie in order of their text's digest and, where that is equal too, in as many files as it takes.
     by = ["doc_id", F.xxhash64("text"), F.monotonically_increasing_id()]
     ordered = rows.repartitionByRange(files, *by).sortWithinPartitions(*by)
-    return scratch.written(ordered.mapInPandas(write, MANIFEST), "record-files")[0]
+    return scratch.written(mapped(ordered, write, MANIFEST), "record-files")[0]
 
 
 def read_records(files: DataFrame, folder: str) -> DataFrame:

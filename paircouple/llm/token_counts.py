@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import pretokens
+from .slices import mapped
 
 MARK = "▁"
 UNKNOWN = 10.0  # fixed value: what an unknown character costs beyond the least score
@@ -96,4 +97,4 @@ def count_tokens(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "n_tokens": n})
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInPandas(rows, f"doc_id {kind}, n_tokens long")
+    return mapped(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")), rows, f"doc_id {kind}, n_tokens long")

@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import labelled
+from .slices import mapped
 
 FIT_ROWS, THRESHOLD, LEAST_DOCS, LEAST_RATIO = 12_000, 0.5, 3, 1.5
 ROUNDS, DEPTH, RATE, BINS, PENALTY = 60, 3, 0.2, 32, 1.0
@@ -62,7 +63,7 @@ def lexicon(rows: DataFrame) -> dict[str, float]:
     n = rows.agg(F.count(F.lit(1)), F.coalesce(F.sum("y"), F.lit(0))).first()
     if not n[1] or n[0] == n[1]:
         return dict.fromkeys(SEEDS, 3.0)
-    counted = rows.select("text", "y").mapInPandas(exploded, "term string, y int").groupBy("term").agg(F.sum("y").alias("a"), F.sum(1 - F.col("y")).alias("b"))
+    counted = mapped(rows.select("text", "y"), exploded, "term string, y int").groupBy("term").agg(F.sum("y").alias("a"), F.sum(1 - F.col("y")).alias("b"))
     ratio = F.log((F.col("a") + 0.5) / (n[1] + 1.0)) - F.log((F.col("b") + 0.5) / (n[0] - n[1] + 1.0))
     strong = counted.filter((F.col("a") >= LEAST_DOCS) & (ratio >= LEAST_RATIO)).select("term", ratio.alias("r")).collect()
     return dict.fromkeys(SEEDS, 3.0) | {x["term"]: float(x["r"]) for x in strong}
