@@ -39,7 +39,7 @@ HEAD, INDEX = struct.Struct("<BqB"), struct.Struct("<QQQq")
 #: Pieces in one call of the library.
 TOGETHER = 400
 #: Characters of the texts that are encoded together.
-CHARS = 6_000_000
+CHARS = 9_000_000
 #: Bytes of input of a file, by the plan's own estimate.
 FILE_BYTES = 1 << 29
 MANIFEST = "part int, data string, index string, records long, ids long"
