@@ -40,7 +40,9 @@ def _key(id_col: str, text_col: str) -> Column:
 def line_table(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc, n (from 0), h (128-bit digest of the line), w (its words); a row for each line."""
     text = F.col(text_col).cast("string")
-    lines = docs.filter(text.isNotNull()).select(_key(id_col, text_col).alias("doc"), F.posexplode(F.split(text, "\n")).alias("n", "line"))
+    # Spark computes columns beside a generator once for each row it gives: the digest of a whole text belongs before it.
+    keyed = docs.filter(text.isNotNull()).select(_key(id_col, text_col).alias("doc"), F.split(text, "\n").alias("lines"))
+    lines = keyed.select("doc", F.posexplode_outer("lines").alias("n", "line"))
     return lines.select("doc", "n", F.unhex(F.md5("line")).alias("h"), word_count(F.col("line")).alias("w"))
 
 
