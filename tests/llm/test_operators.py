@@ -109,6 +109,11 @@ def test_line_dedup_of_lines_that_repeat_in_one_document(spark):
     assert got["text"] == "\n".join([line])
 
 
+def test_line_table_digests_a_text_before_it_makes_lines(spark):
+    plan = line_dedup.line_table(table(spark, ["a\nb"]))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("md5(") == 2 and plan.index("Generate") < plan.index("md5(cast(text")
+
+
 @pytest.mark.parametrize("space", [" ", "\t", "\u00a0", " \t  ", "\u3000"])
 def test_line_dedup_counts_words_between_any_white_space(spark, space):
     passage = space.join(f"v{i}" for i in range(60))
