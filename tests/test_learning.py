@@ -430,3 +430,12 @@ def test_stream_training_goes_on_and_repeats_no_batch(spark):
     assert set(first) == {"a", "b"} and set(last) == {"a", "b", "c0", "c1"} and first["a"] != last["a"]
     m.train(docs, 1)
     assert {r["word"]: r["vec"] for r in m.vectors(spark).collect()} == last
+
+
+def test_prices_on_the_edges_of_ranges_fall_into_the_upper_one(spark, tmp_path):
+    from paircouple.plans import catalogue
+
+    prices = [float(x) for k in range(22) for e in [k * 50_000.0] for x in (np.nextafter(e, -1), e, np.nextafter(e, 2e6))] + [None, float("nan"), -1.0, 1.5e6]
+    spark.createDataFrame([(k, x) for k, x in enumerate(prices)], "o_orderkey long, o_totalprice double").write.parquet(str(tmp_path / "orders.parquet"))
+    got = {r["bucket"]: r["orders"] for r in catalogue.QUERIES["Q_range_join"](spark, str(tmp_path)).collect()}
+    assert got == Counter(k for x in prices if x is not None for k in range(20) if k * 50_000.0 <= x < (k + 1) * 50_000.0)
