@@ -439,3 +439,25 @@ def test_prices_on_the_edges_of_ranges_fall_into_the_upper_one(spark, tmp_path):
     spark.createDataFrame([(k, x) for k, x in enumerate(prices)], "o_orderkey long, o_totalprice double").write.parquet(str(tmp_path / "orders.parquet"))
     got = {r["bucket"]: r["orders"] for r in catalogue.QUERIES["Q_range_join"](spark, str(tmp_path)).collect()}
     assert got == Counter(k for x in prices if x is not None for k in range(20) if k * 50_000.0 <= x < (k + 1) * 50_000.0)
+
+
+def test_windows_are_scored_where_they_are_cut(spark, monkeypatch):
+    """Neither windows nor their dimensions are shuffled, and the joins of larger vectors give the same; words without a vector do not count."""
+    from paircouple.operators import contexts
+
+    rng = np.random.default_rng(3)
+    text = spark.createDataFrame([(k, [int(x) for x in rng.integers(0, 9, n)]) for k, n in enumerate([30, 1, 2, 17, 40])], "doc_id long, ids array<long>")
+    asked = F.array(*[F.struct(F.lit(j).alias("slot"), ((F.col("target") + j * (F.col("pos") + 1)) % 9).alias("wr"), F.lit(int(j == 0)).alias("label")) for j in range(3)])
+    win = contexts.cbow_windows(text, 2).select(F.struct("doc_id", "pos").alias("inst_id"), "ctx", asked.alias("asked"))
+    w, o = (spark.createDataFrame([(k, [float(x) for x in rng.normal(size=4)]) for k in known], "word_id long, vec array<double>") for known in (range(8), range(1, 9)))
+
+    def found() -> list[dict]:
+        h = objective.context_mean(win, w)
+        steps = objective.cbow_step(win, w, o, 0.1)
+        return [{(*r["inst_id"], r["dim"]): r["h"] for r in h.collect()}, objective.window_loss(win, w, o).first().asDict(), *[{(r["word_id"], k): x for r in s.collect() for k, x in enumerate(r["vec"])} for s in steps]]
+
+    assert "Exchange" not in objective.context_mean(win, w)._jdf.queryExecution().executedPlan().toString()
+    here = found()
+    monkeypatch.setattr(objective, "HELD_BYTES", 0)
+    for a, b in zip(here, found(), strict=True):
+        assert a == pytest.approx(b, abs=1e-12) and len(a) > 1
