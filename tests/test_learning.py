@@ -461,3 +461,27 @@ def test_windows_are_scored_where_they_are_cut(spark, monkeypatch):
     monkeypatch.setattr(objective, "HELD_BYTES", 0)
     for a, b in zip(here, found(), strict=True):
         assert a == pytest.approx(b, abs=1e-12) and len(a) > 1
+
+
+def test_neighbours_by_blocks_equal_those_by_rows(spark):
+    """Copies tie and go to smaller ids; vectors that are null, zero, not finite or of another length keep their places; pairs of rows are met only for these."""
+    rng = np.random.default_rng(11)
+    vecs = [[float(x) for x in rng.integers(-2, 3, 3)] for _ in range(300)] + [None, [], [0.0] * 3, [1.0, None, 2.0], [1.0, float("nan"), 0.0], [1.0, 2.0], [1e200, 1e200, 0.0]]
+    v = spark.createDataFrame([(f"w{i}", x) for i, x in enumerate(vecs)], "word string, vec array<double>")
+    for of in (v, v.filter("word < 'w15' AND exists(vec, x -> x <> 0)")):
+        q = of.filter(F.crc32("word") % 3 == 0).select("word")
+        rows, asked = of.select(F.col("word").alias("id"), "vec"), of.join(q, "word").select(F.col("word").alias("id"), "vec")
+        by_rows = {}
+        for r in evaluate._by_rows(rows, asked, 400, 1).collect():
+            by_rows.setdefault(r["query"], []).append((r["neighbour"], r["cosine"]))
+        got = evaluate.neighbours(of, q, 5, shards=3)
+        found = {}
+        for r in got.orderBy("query", "rank").collect():
+            found.setdefault(r["query"], []).append((r["neighbour"], r["cosine"]))
+        key = lambda x: (x[1] is None, -math.inf if x[1] is not None and math.isnan(x[1]) else -(x[1] or 0.0), x[0])
+        assert found.keys() == by_rows.keys()
+        for k, x in found.items():
+            want = sorted(by_rows[k], key=key)[:5]
+            assert [y[0] for y in x] == [y[0] for y in want]
+            assert [y[1] for y in x] == [y[1] if y[1] is None else pytest.approx(y[1], nan_ok=True) for y in want]
+    assert "Join" not in got._jdf.queryExecution().executedPlan().toString()
