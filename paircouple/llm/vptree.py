@@ -113,15 +113,19 @@ class Walk:
         lo, hi, _, _ = self.tree["nodes"][node]
         scores = self.q[who] @ self.tree["points"][lo:hi].T
         self.met[who] += hi - lo
-        better = scores.max(axis=1) > self.best[who, -1]
-        who, scores = who[better], scores[better]
-        if not len(who):
+        row, col = np.nonzero(scores > self.best[who, -1:])
+        if not len(row):
             return
-        every = np.concatenate([self.best[who], scores], axis=1)
-        place = np.concatenate([self.at[who], np.broadcast_to(np.arange(lo, hi), scores.shape)], axis=1)
-        part = np.argpartition(-every, self.k - 1, axis=1)[:, : self.k]
-        every, place = np.take_along_axis(every, part, 1), np.take_along_axis(place, part, 1)
-        by = np.argsort(-every, axis=1, kind="stable")
+        # Only products that beat a query's last are sorted in, which are few once it has met its own leaf.
+        mine, times = np.unique(row, return_counts=True)
+        line = np.repeat(np.arange(len(mine)), times)
+        nth = np.arange(len(row)) - np.repeat(np.cumsum(times) - times, times)
+        who, wide = who[mine], (len(mine), int(times.max()))
+        new, spot = np.full(wide, -np.inf), np.full(wide, -1, np.int64)
+        new[line, nth], spot[line, nth] = scores[row, col], lo + col
+        every = np.concatenate([self.best[who], new], axis=1)
+        place = np.concatenate([self.at[who], spot], axis=1)
+        by = np.argsort(-every, axis=1, kind="stable")[:, : self.k]
         self.best[who], self.at[who] = np.take_along_axis(every, by, 1), np.take_along_axis(place, by, 1)
         self.radius[who] = self.apart(self.best[who, self.kth], who)
 
@@ -148,14 +152,13 @@ class Walk:
             return
         d = self.distance(who, cut[0])
         near = d <= (cut[2] + cut[3]) / 2
-        for turn in (0, 1):
-            for half in (0, 1):
-                mine = near == (half == turn)
-                lo, hi = cut[1 + 2 * half], cut[2 + 2 * half]
-                gap = np.maximum(lo - d, d - hi)
-                go = who[mine & (gap <= self.factor * self.radius[who] + 1e-9 * self.far)]
-                if len(go):
-                    self.visit(kids[half], go)
+        # All that reach a half visit it together, that of most queries first: four groups at each node would part a pack into single queries.
+        start = int(near.sum() * 2 < len(who))
+        for half in (start, 1 - start):
+            gap = np.maximum(cut[1 + 2 * half] - d, d - cut[2 + 2 * half])
+            go = who[gap <= self.factor * self.radius[who] + 1e-9 * self.far]
+            if len(go):
+                self.visit(kids[half], go)
 
 
 def nearest(tree: dict, ids: np.ndarray, queries: np.ndarray, k: int = K, factor: float = FACTOR) -> list[tuple[int, np.ndarray, np.ndarray]]:

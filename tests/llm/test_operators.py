@@ -3,6 +3,7 @@
 import hashlib
 import random
 import zlib
+from collections import Counter
 
 import numpy as np
 from paircouple import _tokenizer_assets
@@ -518,3 +519,19 @@ def test_record_files_of_rows_that_share_an_id(spark):
     for r in rows:
         assert r["start"] == upto
         upto += r["n_tokens"]
+
+
+def test_a_pack_of_queries_walks_a_tree_together(monkeypatch):
+    """A leaf is met once by those whose nearest it is and once by all others that reach it, however many queries a pack has."""
+    rng = np.random.default_rng(8)
+    v = rng.normal(size=(2000, 8))
+    v /= np.linalg.norm(v, axis=1)[:, None]
+    tree = vptree.grown(np.arange(2000), v, 5, leaf=16)
+    met, own = [], vptree.Walk.meet
+    monkeypatch.setattr(vptree.Walk, "meet", lambda self, node, who: met.append(node) or own(self, node, who))
+    found = vptree.nearest(tree, np.arange(0, 2000, 20), v[::20], 5, 1.0)
+    assert max(Counter(met).values()) <= 2
+    for k, ids, scores in found:
+        s = v @ v[k]
+        s[k] = -9
+        assert ids.tolist() == np.argsort(-s, kind="stable")[:5].tolist() and np.allclose(scores, s[ids])
