@@ -485,3 +485,20 @@ def test_neighbours_by_blocks_equal_those_by_rows(spark):
             assert [y[0] for y in x] == [y[0] for y in want]
             assert [y[1] for y in x] == [y[1] if y[1] is None else pytest.approx(y[1], nan_ok=True) for y in want]
     assert "Join" not in got._jdf.queryExecution().executedPlan().toString()
+
+
+def test_draws_of_many_words_meet_few_ranges_and_send_none(spark, tmp_path, monkeypatch):
+    """The ranges are cut into as many bins as there are words, joined without a broadcast; the text is not encoded for them."""
+    from paircouple.operators import corpus
+    from paircouple.plans import catalogue
+
+    v = spark.range(3000).select(F.col("id").alias("word_id"), (F.lit(30000) / (F.col("id") + 1)).cast("long").alias("n"))
+    ranges = objective.noise_ranges(v)
+    got = objective.powered_negatives(spark.range(500).select(F.col("id").alias("inst_id"), F.col("id").alias("wt")), ranges)
+    assert "BroadcastHashJoin [bin" not in got._jdf.queryExecution().executedPlan().toString() and got.count() == 5000
+    held = ranges.toPandas().sort_values("word_id")
+    u = {(r["id"], r["j"]): r["u"] for r in spark.range(500).select("id", F.explode(F.sequence(F.lit(1), F.lit(10))).alias("j")).withColumn("u", objective.numbers.uniform(42, F.col("id"), F.col("j"))).collect()}
+    assert all(r["wr"] == np.searchsorted(held["hi"].to_numpy(), u[r["inst_id"], r["j"]], "right") for r in got.collect())
+    spark.createDataFrame([(k, "en", "a b c a b") for k in range(9)], "doc_id long, lang string, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    monkeypatch.setattr(corpus, "encoded", None)
+    assert catalogue.QUERIES["O3_negatives_powered_documents"](spark, str(tmp_path)).count() == 30
