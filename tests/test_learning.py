@@ -502,3 +502,22 @@ def test_draws_of_many_words_meet_few_ranges_and_send_none(spark, tmp_path, monk
     spark.createDataFrame([(k, "en", "a b c a b") for k in range(9)], "doc_id long, lang string, text string").write.parquet(str(tmp_path / "documents.parquet"))
     monkeypatch.setattr(corpus, "encoded", None)
     assert catalogue.QUERIES["O3_negatives_powered_documents"](spark, str(tmp_path)).count() == 30
+
+
+def test_ppmi_counts_pairs_once_and_stretch_by_stretch(spark, monkeypatch):
+    from paircouple.operators import contexts
+
+    rng = np.random.default_rng(4)
+    texts = [[int(x) for x in rng.integers(-1, 6, n)] for n in (40, 1, 0, 3, 25)]
+    text = spark.createDataFrame([(k, t) for k, t in enumerate(texts)], "doc_id long, ids array<long>")
+    monkeypatch.setattr(contexts, "COUNTED", 7)
+    met = Counter((t[i], t[j]) for t in texts for i in range(len(t)) for j in range(max(0, i - 4), min(len(t), i + 5)) if i != j)
+    counts = contexts.cooccurrence(text, 4)
+    assert "flatmap" not in counts._jdf.toString() and {(r["a"], r["b"]): r["n"] for r in counts.collect()} == met
+    total, by = sum(met.values()), Counter()
+    for (a, _), n in met.items():
+        by[a] += n
+    p = contexts.ppmi(counts)
+    assert "MapInArrow" not in p._jdf.queryExecution().executedPlan().toString()  # the text is not read again for each sum
+    want = {k: math.log2(n * total / by[k[0]] / by[k[1]]) for k, n in met.items()}
+    assert {(r["a"], r["b"]): r["ppmi"] for r in p.collect()} == {k: pytest.approx(x) for k, x in want.items() if x > 0}
