@@ -521,3 +521,18 @@ def test_ppmi_counts_pairs_once_and_stretch_by_stretch(spark, monkeypatch):
     assert "MapInArrow" not in p._jdf.queryExecution().executedPlan().toString()  # the text is not read again for each sum
     want = {k: math.log2(n * total / by[k[0]] / by[k[1]]) for k, n in met.items()}
     assert {(r["a"], r["b"]): r["ppmi"] for r in p.collect()} == {k: pytest.approx(x) for k, x in want.items() if x > 0}
+
+
+def test_a_sweep_ranks_all_rates_in_the_same_jobs(spark, monkeypatch):
+    """One ranking for a source; each part equals a ranking by itself, and a set without known pairs has a row."""
+    rng = np.random.default_rng(6)
+    models = {a: spark.createDataFrame([(f"w{k}", [float(x) for x in rng.normal(size=3)]) for k in range(20)], "word string, vec array<double>") for a in (0.0, 0.1)}
+    gold = spark.createDataFrame([(f"w{k}", f"w{(7 * k + 3) % 23}", float(k % 3)) for k in range(20)], "w1 string, w2 string, gold double")
+    golds, calls, own = {"all": gold, "none": gold.filter("w1 = 'x'")}, [], evaluate.spearman
+    want = {(a, g): (r["rho"], r["covered"]) for a, v in models.items() for g, x in golds.items() for r in evaluate.evaluate(v, x).collect()}
+    monkeypatch.setattr(evaluate, "spearman", lambda *x: calls.append(x) or own(*x))
+    got = evaluate.alpha_sweep(models.get, list(models), golds, "s").collect()
+    assert len(calls) == 1 and len(got) == 4
+    for r in got:
+        rho, covered = want[r["alpha"], r["gold_set"]]
+        assert r["covered"] == covered and (r["rho"] is None if rho is None else r["rho"] == pytest.approx(rho, abs=1e-12))
