@@ -536,3 +536,82 @@ def test_a_sweep_ranks_all_rates_in_the_same_jobs(spark, monkeypatch):
     for r in got:
         rho, covered = want[r["alpha"], r["gold_set"]]
         assert r["covered"] == covered and (r["rho"] is None if rho is None else r["rho"] == pytest.approx(rho, abs=1e-12))
+
+
+def _shard(arch, ids, **how):
+    from paircouple.operators import kernel
+
+    cfg = trainer.Config(dim=16, passes=1, arch=arch, **how)
+    rng = np.random.default_rng(0)
+    w, o = ((rng.random((400, 16)) - 0.5) / 16).astype(np.float32), np.zeros((400, 16), np.float32)
+    s = kernel.Shard(w, o, cfg, rng.integers(0, 400, cfg.pool), rng.integers(0, 400, cfg.pool), 0, 1, 0, sum(map(len, ids)), {}, {})
+    for d in ids:
+        s.take(d)
+    s.finish()
+    return s
+
+
+def test_skipgram_windows_give_each_pair_its_label_and_its_draws():
+    """Against each pair by itself, from one state; a pair that has no neighbour, or whose draw is the word, counts for nothing."""
+    rng = np.random.default_rng(5)
+    w, o = rng.normal(size=(40, 4)).astype(np.float32), rng.normal(size=(40, 4)).astype(np.float32)
+    ctx, target, noise = rng.permutation(40)[:12].reshape(3, 4), np.array([20, 21, 22]), np.array([[30, 31], [32, 21], [33, 34]])
+    has = np.array([[True] * 4, [True, False, True, True], [False] * 4])
+    noise[1, 1] = 21
+    a, b, lost = w.astype(np.float64), o.astype(np.float64), 0.0
+    for i in range(3):
+        for j in range(4):
+            for k, word in enumerate([target[i], *noise[i]]):
+                if has[i, j] and not (k and word == target[i]):
+                    x = float(w[ctx[i, j]].astype(np.float64) @ o[word])
+                    e = (k == 0) - 1 / (1 + math.exp(-x))
+                    lost += math.log1p(math.exp(-x if k == 0 else x))
+                    a[ctx[i, j]] += 0.1 * e * o[word]
+                    b[word] += 0.1 * e * w[ctx[i, j]]
+    loss = kernel.skipgram_step(w, o, ctx, has, target, noise, 0.1)
+    assert loss == pytest.approx(lost, rel=1e-5) and np.allclose(w, a, atol=1e-5) and np.allclose(o, b, atol=1e-5)
+
+
+def test_skipgram_takes_all_pairs_in_little_time():
+    """It took 13 times as long as cbow over the same text, as each pair had its rows read, sorted and changed by itself."""
+    import time
+
+    rng = np.random.default_rng(1)
+    docs = [rng.integers(0, 400, n) for n in (1, 2, 9, 30, 3000, 12_000)]
+    _shard("skipgram", docs[:4])
+    took = []
+    for arch in ("cbow", "skipgram"):
+        began = time.process_time()
+        s = _shard(arch, docs)
+        took.append(time.process_time() - began)
+    assert s.steps[""] == sum(min(n, k + 9) - max(0, k - 8) - 1 for n in map(len, docs) for k in range(n))
+    assert took[1] < 6 * took[0]
+
+
+def test_changes_are_summed_row_by_row_and_faster_than_by_sorting():
+    import time
+
+    rng = np.random.default_rng(2)
+    for dim, kind in ((16, np.float32), (5, np.float32), (16, np.float64)):
+        m, rows, change = rng.normal(size=(300, dim)).astype(kind), rng.integers(0, 300, 900), rng.normal(size=(900, dim)).astype(kind)
+        rows[:40] = 7
+        times = np.bincount(rows, minlength=300)
+        want = m.astype(np.float64)
+        np.add.at(want, rows, change.astype(np.float64) * np.minimum(1, kernel.STEPS / times[rows])[:, None])
+        kernel.scatter(m, rows, change)
+        assert np.allclose(m, want, atol=1e-4)
+
+    def by_sorting(m, rows, change):
+        order = np.argsort(rows, kind="stable")
+        at, first, times = np.unique(rows[order], return_index=True, return_counts=True)
+        m[at] += np.add.reduceat(change[order], first, axis=0) * np.minimum(1.0, kernel.STEPS / times)[:, None].astype(change.dtype)
+
+    m, rows, change = np.zeros((4000, 16), np.float32), rng.integers(0, 4000, 2048), rng.normal(size=(2048, 16)).astype(np.float32)
+    took = []
+    for f in (by_sorting, kernel.scatter):
+        f(m, rows, change)
+        began = time.process_time()
+        for _ in range(100):
+            f(m, rows, change)
+        took.append(time.process_time() - began)
+    assert took[1] < took[0] / 1.5
