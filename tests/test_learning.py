@@ -659,3 +659,57 @@ def test_neural_steps_in_place_follow_the_gradient_in_less_time():
     assert lost[1] == pytest.approx(lost[0], rel=1e-5)
     assert all(np.allclose(x, y, atol=1e-5) for x, y in zip(t.parameters(), q, strict=True))
     assert t.step(before[0, :3], word[0, :3], 0.0) > 0 and took[1] < took[0]
+
+
+def test_rows_of_counts_and_their_products_take_little_memory(spark, monkeypatch):
+    """Packed rows have the counts and values of the pairs, however often a share is added up; a product holds one row at a time."""
+    import tracemalloc
+
+    import pyarrow as pa
+
+    from paircouple.operators import contexts, spectral
+
+    rng = np.random.default_rng(5)
+    text = spark.createDataFrame([(k, [int(x) for x in rng.integers(0, 1500, n) % 1100]) for k, n in enumerate((400, 1, 0, 700, 90))], "doc_id long, ids array<long>")
+    want = {(r["a"], r["b"]): r["n"] for r in contexts.cooccurrence(text, 4).collect()}
+    monkeypatch.setattr(contexts, "COUNTED", 50)
+    monkeypatch.setattr(contexts, "WAITING", 9)
+    monkeypatch.setattr(contexts, "LAID", 30)
+    rows = contexts.cooccurrence(text, 4, rows=True)
+    got, met = {}, Counter()
+    for r in rows.collect():
+        words, first, at, n = contexts.read(*r)
+        each = np.repeat(words, np.diff(first, append=len(at)))
+        got |= {(int(a), int(b)): int(k) for a, b, k in zip(each, at, n, strict=True)}
+        met.update(dict(zip(words.tolist(), contexts.unpacked(r["totals"]).tolist(), strict=True)))
+        assert len(at) <= 30
+    assert got == want and all(met[a] == sum(n for (w, _), n in want.items() if w == a) for a in met)
+    values = {(r["a"], r["b"]): r["ppmi"] for r in contexts.ppmi(contexts.cooccurrence(text, 4)).collect()}
+    written, _, entries = contexts.ppmi(rows, rows=True)
+    mine = {(int(a), int(b)): float(x) for batch in written.toArrow().to_batches() for words, first, at, xs in entries(batch) for a, b, x in zip(np.repeat(words, np.diff(first, append=len(at))), at, xs, strict=True) if x > 0}
+    assert mine == {k: pytest.approx(x) for k, x in values.items()}
+    dense = np.zeros((1100, 1100))
+    for k, x in values.items():
+        dense[k] = x
+    v, s = spectral.right_vectors(written, 1100, 3, rounds=60, symmetric=entries)
+    assert np.allclose(s, np.linalg.svd(dense)[1][:3], rtol=1e-4) and np.allclose(v.T @ v, np.eye(3), atol=1e-9)
+    assert all((contexts.unpacked(contexts.packed(x)) == x).all() for x in (np.array([0, 255, 256, 1 << 51]), np.array([], np.int64)))
+    ids = np.arange(300 * 5000, dtype=np.int32) % 5000
+    batch = pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(np.arange(0, len(ids) + 1, 5000, dtype=np.int32), ids), pa.ListArray.from_arrays(np.arange(0, len(ids) + 1, 5000, dtype=np.int32), np.ones(len(ids)))], ["ids", "xs"])
+    tracemalloc.start()
+    total = spectral.product(iter([batch]), np.ones((5000, 16)))
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert (total == 300 * 5000).all() and most < 20 << 20  # the products of all entries of the batch are 192 MB
+    twice = pa.RecordBatch.from_arrays([pa.array([[1, 0, 1]], pa.list_(pa.int32())), pa.array([[1.0, 2.0, 3.0]])], ["ids", "xs"])
+    assert spectral.product(iter([twice]), np.eye(2)).tolist() == [[4, 8], [8, 16]]
+
+
+def test_text_is_looked_up_a_part_of_a_batch_at_a_time(monkeypatch):
+    import pyarrow as pa
+
+    from paircouple.operators import corpus
+
+    monkeypatch.setattr(corpus, "TOGETHER", 4)
+    b = pa.RecordBatch.from_arrays([pa.array(range(6)), pa.array([["a"] * n for n in (2, 2, 1, 9, 0, 3)])], ["doc_id", "words"])
+    assert [p.column("doc_id").to_pylist() for p in corpus._cut(b)] == [[0, 1], [2], [3], [4, 5]] and not list(corpus._cut(b.slice(0, 0)))
