@@ -713,3 +713,31 @@ def test_text_is_looked_up_a_part_of_a_batch_at_a_time(monkeypatch):
     monkeypatch.setattr(corpus, "TOGETHER", 4)
     b = pa.RecordBatch.from_arrays([pa.array(range(6)), pa.array([["a"] * n for n in (2, 2, 1, 9, 0, 3)])], ["doc_id", "words"])
     assert [p.column("doc_id").to_pylist() for p in corpus._cut(b)] == [[0, 1], [2], [3], [4, 5]] and not list(corpus._cut(b.slice(0, 0)))
+
+
+def test_a_sweep_of_one_source_trains_no_other(spark, monkeypatch):
+    from paircouple.plans import catalogue, learning
+
+    fits = []
+    monkeypatch.setattr(learning, "_SWEPT", {})
+    monkeypatch.setattr(learning, "_SHARED", {})
+    monkeypatch.setattr(learning, "RATES", (0.0, 0.02))
+    monkeypatch.setattr(learning, "BANDS", {"dev": (1, 9)})
+    monkeypatch.setattr(learning, "language_gold", lambda s, d, b: s.createDataFrame([("a", "b", 1.0), ("a", "c", 0.0), ("b", "c", 0.5)], "w1 string, w2 string, gold double"))
+
+    class Fake:
+        def __init__(self, s, d):
+            self.s = s
+
+        def fit(self, source, alpha):
+            fits.append((source, alpha))
+            v = self.s.createDataFrame([("a", [1.0, alpha]), ("b", [0.5, 1.0]), ("c", [0.1, 2.0])], "word string, vec array<double>")
+            return type("M", (), {"vectors": lambda self: v})()
+
+    monkeypatch.setattr(learning, "Experiment", Fake)
+    one = catalogue.QUERIES["E4_sweep_gloss_synonym"]
+    assert {(r["source"], r["alpha"]) for r in one(spark, "here").collect()} == {("gloss_synonym", 0.0), ("gloss_synonym", 0.02)}
+    assert fits == [("list", 0.0), ("gloss_synonym", 0.02)]
+    every = learning.sweep(spark, "here")
+    assert {(r["source"], r["alpha"]) for r in every.collect()} == {(x, a) for x in learning.SOURCES for a in (0.0, 0.02)}
+    assert len(fits) == 4
